@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from . import language, secrets
+from . import language, quality, secrets
 
 QUERIES = {
     "op1_secret_scan": secrets.op1_secret_scan,
+    "op2_quality_classifier": quality.op2_quality_classifier,
     "op8_language_id": language.op8_language_id,
 }
 ORACLES: dict[str, str] = {}
