@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from . import language, quality, secrets
+from . import language, quality, secrets, windows
 
 QUERIES = {
     "op1_secret_scan": secrets.op1_secret_scan,
     "op2_quality_classifier": quality.op2_quality_classifier,
+    "op5_substring_dedup": windows.op5_substring_dedup,
     "op8_language_id": language.op8_language_id,
 }
 ORACLES: dict[str, str] = {}
