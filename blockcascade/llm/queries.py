@@ -2,15 +2,17 @@
 
 from __future__ import annotations
 
-from . import language, neardup, quality, secrets, windows
+from . import contamination, language, neardup, quality, secrets, windows
 
 QUERIES = {
     "op1_secret_scan": secrets.op1_secret_scan,
     "op2_quality_classifier": quality.op2_quality_classifier,
     "op3_minhash_near_dedup": neardup.op3_minhash_near_dedup,
     "op5_substring_dedup": windows.op5_substring_dedup,
+    "op6_benchmark_decontamination": contamination.op6_benchmark_decontamination,
     "op8_language_id": language.op8_language_id,
 }
 ORACLES: dict[str, str] = {
     "op3_minhash_near_dedup": neardup.ORACLE,
+    "op6_benchmark_decontamination": contamination.ORACLE,
 }
