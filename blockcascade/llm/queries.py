@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import contamination, language, neardup, quality, secrets, windows
+from . import contamination, language, lines, neardup, quality, secrets, windows
 
 QUERIES = {
     "op1_secret_scan": secrets.op1_secret_scan,
@@ -10,6 +10,7 @@ QUERIES = {
     "op3_minhash_near_dedup": neardup.op3_minhash_near_dedup,
     "op5_substring_dedup": windows.op5_substring_dedup,
     "op6_benchmark_decontamination": contamination.op6_benchmark_decontamination,
+    "op7_line_dedup": lines.op7_line_dedup,
     "op8_language_id": language.op8_language_id,
 }
 ORACLES: dict[str, str] = {
