@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from . import contamination, language, lines, neardup, quality, secrets, windows
+from . import contamination, language, lines, neardup, quality, rules, secrets, windows
 
 QUERIES = {
     "op1_secret_scan": secrets.op1_secret_scan,
     "op2_quality_classifier": quality.op2_quality_classifier,
     "op3_minhash_near_dedup": neardup.op3_minhash_near_dedup,
+    "op4_quality_rules": rules.op4_quality_rules,
     "op5_substring_dedup": windows.op5_substring_dedup,
     "op6_benchmark_decontamination": contamination.op6_benchmark_decontamination,
     "op7_line_dedup": lines.op7_line_dedup,
@@ -15,5 +16,6 @@ QUERIES = {
 }
 ORACLES: dict[str, str] = {
     "op3_minhash_near_dedup": neardup.ORACLE,
+    "op4_quality_rules": rules.ORACLE,
     "op6_benchmark_decontamination": contamination.ORACLE,
 }
