@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import contamination, language, lines, neardup, quality, rules, secrets, windows
+from . import bpe, contamination, language, lines, neardup, quality, rules, secrets, windows
 
 QUERIES = {
     "op1_secret_scan": secrets.op1_secret_scan,
@@ -13,6 +13,7 @@ QUERIES = {
     "op6_benchmark_decontamination": contamination.op6_benchmark_decontamination,
     "op7_line_dedup": lines.op7_line_dedup,
     "op8_language_id": language.op8_language_id,
+    "op9_bpe_encoding": bpe.op9_bpe_encoding,
 }
 ORACLES: dict[str, str] = {
     "op3_minhash_near_dedup": neardup.ORACLE,
