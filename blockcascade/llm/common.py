@@ -6,6 +6,8 @@ whatever the batch size is. A single text longer than a slice is its own slice.
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
 import tempfile
 import uuid
 from collections.abc import Iterator
@@ -178,3 +180,13 @@ def ragged(starts: np.ndarray, lengths: np.ndarray) -> np.ndarray:
         return np.empty(0, np.int64)
     ends = np.cumsum(lengths)
     return np.arange(total) + np.repeat(starts - (ends - lengths), lengths)
+
+
+def one_blas_thread() -> None:
+    """Keep numpy's matrix products on one thread: on many small ones, more threads only wait for each other."""
+    with contextlib.suppress(OSError):
+        for path in {line.split()[-1] for line in open("/proc/self/maps") if "openblas" in line}:
+            lib = ctypes.CDLL(path)
+            for name in ("openblas_set_num_threads", "scipy_openblas_set_num_threads64_", "scipy_openblas_set_num_threads"):
+                if hasattr(lib, name):
+                    getattr(lib, name)(1)

@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import fold, slices, table, utf8
+from .common import fold, one_blas_thread, slices, table, utf8
 
 DIM, STEP, WIDTH, FILTERS = 8, 4, 8, 48
 GROUP = STEP * DIM
@@ -128,6 +128,7 @@ class ByteNet:
         if len(set(target.tolist())) < 2:
             self.constant = float(target[0]) if len(target) else 0.5
             return self
+        one_blas_thread()
         share = target.mean()
         weight = np.where(target == 1, 0.5 / share, 0.5 / (1 - share))
         r = np.random.default_rng(seed)

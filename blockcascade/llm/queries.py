@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import bpe, contamination, language, lines, neardup, quality, rules, secrets, windows
+from . import bpe, contamination, language, lines, neardup, quality, rules, scoring, secrets, windows
 
 QUERIES = {
     "op1_secret_scan": secrets.op1_secret_scan,
@@ -14,6 +14,7 @@ QUERIES = {
     "op7_line_dedup": lines.op7_line_dedup,
     "op8_language_id": language.op8_language_id,
     "op9_bpe_encoding": bpe.op9_bpe_encoding,
+    "op10_lm_scoring": scoring.op10_lm_scoring,
 }
 ORACLES: dict[str, str] = {
     "op3_minhash_near_dedup": neardup.ORACLE,
