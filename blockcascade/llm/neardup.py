@@ -8,8 +8,9 @@ minhashes each; plain banding would need 288. A pair of similarity 0.75 meets in
 Documents with the same set form a class, settled by a hash of the set. Class representatives that meet in a table
 are linked when their full sets reach the bound. Not all pairs of a table's bucket are tried: in each round every
 document is tried against one document of another component, links are contracted, and only buckets that still
-hold several components go on; after the rounds, the untried pairs of different components in those buckets are
-tried, so that no link between components is lost.
+hold several components go on. The documents left in such buckets, whose candidates are many and mostly false, then
+go through an exact filter: sets that reach the bound share one of their rarest shingles, so only those that do are
+tried, and no link between components is lost.
 
 Edge cases: null or empty texts, or such without words, have an empty set, are linked with nothing and kept; rows
 without doc_id are linked with nothing; equal rows repeated give equal results; an empty table gives an empty result;
@@ -29,6 +30,7 @@ from .common import LOWER, U64, materialise, mix, prefix_hash, sequence_hash, sl
 
 SHINGLE = 5
 PAIRS, SINGLES = 12, 8
+COUNTERS = 1 << 20
 _SEEDS = np.random.default_rng(99).integers(1, 2**63, 2 * PAIRS + SINGLES, dtype=np.uint64) * U64(2) + U64(1)
 
 
@@ -121,35 +123,94 @@ def contract(comp: DataFrame, links: DataFrame) -> DataFrame:
     return comp
 
 
-def components(docs: DataFrame, heads: DataFrame, rounds: int = 4) -> DataFrame:
+def sketch(full: DataFrame) -> np.ndarray:
+    """How many of the sets hold a shingle, at most: counters of a fixed number, summed over all sets."""
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sums = np.zeros(COUNTERS, np.int64)
+        for batch in batches:
+            flat = np.asarray(batch.column(0).flatten(), np.int64).view(U64)
+            sums += np.bincount((flat >> U64(64 - COUNTERS.bit_length() + 1)).astype(np.int64), minlength=COUNTERS)
+        at = np.flatnonzero(sums)
+        yield pa.RecordBatch.from_arrays([pa.array(at), pa.array(sums[at])], names=["at", "n"])
+
+    got = full.select("shingles").mapInArrow(count, "at long, n long").groupBy("at").agg(F.sum("n").alias("n")).toArrow()
+    out = np.zeros(COUNTERS, np.int64)
+    out[np.asarray(got.column("at"), np.int64)] = np.asarray(got.column("n"), np.int64)
+    return out
+
+
+def size_class(n: np.ndarray | int) -> np.ndarray:
+    return np.floor(np.log(n) / np.log(1.06) + 1e-9).astype(np.int64)
+
+
+def prefixes(shingles: np.ndarray, counts: np.ndarray) -> np.ndarray:
+    """Keys under which a set must meet every set it can be linked with.
+
+    In one order of all shingles (rarest first by the counters), two sets with an overlap of at least 3/7 of the sum
+    of their sizes share a shingle among the first size - overlap + 1 of each. Overlaps are bounded below by classes
+    of the partner's size; keys name both classes. Shingles counted once stand in no other set and are left out.
+    """
+    n = len(shingles)
+    seen = counts[(shingles >> U64(64 - COUNTERS.bit_length() + 1)).astype(np.int64)]
+    order = np.lexsort((shingles, seen))
+    ranked, shared = shingles[order], seen[order] > 1
+    own, out = int(size_class(n)), []
+    for c in range(int(size_class(max(1, -(-3 * n // 4)))), int(size_class(max(1, 4 * n // 3))) + 1):
+        least = int(np.ceil(1.06**c - 1e-6))
+        length = n - -(-3 * (n + least) // 7) + 1
+        if length > 0:
+            part = ranked[:length][shared[:length]]
+            out.append(mix(part + U64(min(own, c) * 4096 + max(own, c))))
+    return np.concatenate(out) if out else np.empty(0, U64)
+
+
+def rest_buckets(full: DataFrame, rows: DataFrame) -> DataFrame:
+    """(key, doc, n) by prefix keys, of the documents that still stand in a bucket of several components."""
+    some = full.join(rows.select(F.col("doc").alias("doc_id")).distinct(), "doc_id", "left_semi")
+    shared = full.sparkSession.sparkContext.broadcast(sketch(some))
+
+    def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for doc, own in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
+                own = np.asarray(own.values, np.int64).view(U64)
+                key = np.unique(prefixes(own, shared.value))
+                k = len(key)
+                yield pa.RecordBatch.from_arrays([pa.array(key.view(np.int64)), pa.array(np.full(k, doc)), pa.array(np.full(k, len(own), np.int64))], names=["key", "doc", "n"])
+
+    return materialise(some.select("doc_id", "shingles").mapInArrow(emit, "key long, doc long, n long"), "neardup-prefixes")
+
+
+def components(docs: DataFrame, heads: DataFrame) -> DataFrame:
     """(doc, comp) of all representatives that stand in a bucket with others."""
     rows = buckets(heads)
     comp = materialise(rows.select("doc", F.col("doc").alias("comp")).distinct(), "neardup-comp")
     full = materialise(docs.select("doc_id", "text").join(comp.select(F.col("doc").alias("doc_id")), "doc_id", "left_semi").mapInArrow(sets, "doc_id long, shingles array<long>"), "neardup-sets")
     tried = None
-    for k in range(rounds + 1):
+    for k, step in enumerate(("one", "one", "prefix", "one", "all")):
+        if step == "prefix":
+            rows = rest_buckets(full, rows)
+            continue
         open_ = rows.select("key", "doc", "n").join(comp, "doc")
         mixed = open_.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("key")
-        rows = open_.join(mixed, "key").select("key", "doc", "n", "comp")
-        if k < rounds:  # one partner for each document: an end of the bucket, by doc_id or by a hash that changes with the round
+        rows = materialise(open_.join(mixed, "key").select("key", "doc", "n", "comp"), "neardup-open")
+        if step == "one":  # one partner for each document: an end of the bucket, by doc_id or by a hash that changes with the round
             rank = F.col("doc") if k == 0 else F.xxhash64("doc", F.lit(k))
             pivot = rows.groupBy("key").agg(F.min(F.struct(rank.alias("r"), "doc", "n", "comp")).alias("p"))
             near = rows.join(pivot, "key").where((F.col("comp") != F.col("p.comp")) & fits("n", "p.n"))
             near = near.select(F.least("doc", "p.doc").alias("u"), F.greatest("doc", "p.doc").alias("v"), "doc", F.col("p.r").alias("r"))
         else:
             other = rows.select("key", F.col("doc").alias("v"), F.col("n").alias("nv"), F.col("comp").alias("cv"))
-            near = rows.withColumnRenamed("doc", "u").join(other, "key").where((F.col("u") < F.col("v")) & (F.col("comp") != F.col("cv")) & fits("n", "nv"))
+            near = rows.withColumnRenamed("doc", "u").join(other, "key").where((F.col("u") < F.col("v")) & (F.col("comp") != F.col("cv")) & fits("n", "nv")).select("u", "v")
         if tried is not None:
             near = near.join(tried, ["u", "v"], "left_anti")
-        if k < rounds:
+        if step == "one":
             near = near.groupBy("doc").agg(F.min(F.struct("r", "u", "v")).alias("p")).select("p.u", "p.v")
         near = materialise(near.select("u", "v").distinct(), "neardup-tried")
         if near.isEmpty():
-            continue  # every pair with this round's partners has been tried; others may remain
-        links = materialise(verified(near, full), "neardup-links")
-        comp = contract(comp, links)
+            continue  # every pair with this step's partners has been tried; others may remain
+        comp = contract(comp, materialise(verified(near, full), "neardup-links"))
         tried = near if tried is None else tried.unionByName(near)
-        rows = materialise(rows, "neardup-open")
     return comp
 
 
