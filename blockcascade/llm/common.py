@@ -8,6 +8,7 @@ from __future__ import annotations
 
 import contextlib
 import ctypes
+import gc
 import tempfile
 import uuid
 from collections.abc import Iterator
@@ -52,6 +53,12 @@ def release(df: DataFrame) -> None:
         path.getFileSystem(conf).delete(path, True)
 
 
+def free_shuffles(spark: SparkSession) -> None:
+    """Let Spark's cleaner drop the shuffle files of finished jobs now instead of at some later collection of garbage."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
 def fold(df: DataFrame, modulus: int) -> DataFrame:
     """crc32 of the decimal text of doc_id, modulo a number: the fold that decides who may be learned from."""
     return df.withColumn("_fold", F.crc32(F.col("doc_id").cast("string").cast("binary")) % modulus)

@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import U64, _powers, materialise, mix, prefix_hash, ragged, slices, spans_hash, table, utf8, word_hashes, words
+from .common import U64, _powers, free_shuffles, materialise, mix, prefix_hash, ragged, release, slices, spans_hash, table, utf8, word_hashes, words
 
 MIN_WORDS = 8
 _A, _B = 0xC2B2AE3D27D4EB4F, 0x9FB21C651E98DF25
@@ -69,7 +69,7 @@ _PROFILE = "doc_id long, line int, n int, h1 long, h2 long, halves array<long>"
 
 
 def variants(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Deletion neighbourhoods of the lines named: (doc_id, line, whole, k1, k2), and the text of each line once."""
+    """Deletion neighbourhoods of the lines named: (doc_id, line, kind, k1, k2), and the line's text where kind is 0."""
     for batch in batches:
         data, offsets = utf8(batch.column(1))
         asked = batch.column(2).to_pylist()
@@ -82,6 +82,9 @@ def variants(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             if not len(take):
                 continue
             row, number, head, size = row[take], number[take], head[take], size[take]
+            starts, ends, _ = words(part, offsets[a : b + 1] - offsets[a])
+            raw = part.tobytes()
+            texts = [raw[x:y].decode() for x, y in zip(starts[head].tolist(), ends[head + size - 1].tolist(), strict=True)]
             owner = np.repeat(np.arange(len(head)), size)
             gone = ragged(head, size)  # the word left out
             start, end = head[owner], head[owner] + size[owner]
@@ -95,7 +98,7 @@ def variants(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                 keys.append(np.concatenate([spans_hash(p, head, head + size, base), without, place]))
             line_of = np.concatenate([np.arange(len(head)), owner, owner])
             kind = np.concatenate([np.zeros(len(head), np.int32), np.full(len(owner), 1, np.int32), np.full(len(owner), 2, np.int32)])
-            yield pa.RecordBatch.from_arrays([pa.array(ids[a:b][row[line_of]]), pa.array(number[line_of].astype(np.int32)), pa.array(kind), *(pa.array(k.view(np.int64)) for k in keys)], names=["doc_id", "line", "kind", "k1", "k2"])
+            yield pa.RecordBatch.from_arrays([pa.array(ids[a:b][row[line_of]]), pa.array(number[line_of].astype(np.int32)), pa.array(kind), *(pa.array(k.view(np.int64)) for k in keys), pa.array(texts + [None] * (2 * len(owner)), pa.string())], names=["doc_id", "line", "kind", "k1", "k2", "text"])
 
 
 def one_edit(a: list[bytes], b: list[bytes]) -> bool:
@@ -111,19 +114,6 @@ def one_edit(a: list[bytes], b: list[bytes]) -> bool:
     return max(len(a), len(b)) - i - j <= 1
 
 
-def _texts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """(doc_id, line, text) of the lines named."""
-    for batch in batches:
-        ids, lines, texts = [], [], []
-        for doc, text, asked in zip(batch.column(0).to_pylist(), batch.column(1), batch.column(2).to_pylist(), strict=True):
-            own = text.as_py().split("\n")
-            for k in asked:
-                ids.append(doc)
-                lines.append(k)
-                texts.append(own[k])
-        yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(lines, pa.int32()), pa.array(texts, pa.string())], names=["doc_id", "line", "text"])
-
-
 def _verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         ok = [one_edit(x.encode().split(), y.encode().split()) for x, y in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True)]
@@ -131,18 +121,24 @@ def _verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def repeated(docs: DataFrame) -> DataFrame:
-    """(doc_id, line) of every line that goes."""
+    """(doc_id, gone): the numbers of the lines that go, for documents that lose some."""
+    spark = docs.sparkSession
     flat = docs.where("doc_id is not null and text is not null").select("doc_id", "text").mapInArrow(profile, _PROFILE)
     flat = materialise(flat, "lines-all")
     known = flat.groupBy("h1", "h2").agg(F.min(F.struct("doc_id", "line", "halves")).alias("e"), F.count("*").alias("m"))
     known = materialise(known.select("h1", "h2", "m", F.col("e.doc_id").alias("doc0"), F.col("e.line").alias("line0"), F.col("e.halves").alias("halves")), "lines-distinct")
+    free_shuffles(spark)
     many = known.where("m > 1").select("h1", "h2", "doc0", "line0")
-    exact = flat.select("doc_id", "line", "h1", "h2").join(many, ["h1", "h2"]).where("doc_id > doc0 or doc_id = doc0 and line > line0").select("doc_id", "line")
+    exact = materialise(flat.select("doc_id", "line", "h1", "h2").join(many, ["h1", "h2"]).where("doc_id > doc0 or doc_id = doc0 and line > line0").select("doc_id", "line"), "lines-exact")
+    release(flat)
     half = known.select(F.col("doc0").alias("doc_id"), F.col("line0").alias("line"), F.explode(F.array_distinct("halves")).alias("half"))
     shared = half.groupBy("half").agg(F.count("*").alias("m")).where("m > 1").select("half")
-    alive = half.join(shared, "half").groupBy("doc_id").agg(F.collect_set("line").alias("asked"))
-    emitted = docs.select("doc_id", "text").join(alive, "doc_id").mapInArrow(variants, "doc_id long, line int, kind int, k1 long, k2 long")
+    alive = materialise(half.join(shared, "half").groupBy("doc_id").agg(F.collect_set("line").alias("asked")), "lines-alive")
+    release(known)
+    free_shuffles(spark)
+    emitted = docs.select("doc_id", "text").join(alive, "doc_id").mapInArrow(variants, "doc_id long, line int, kind int, k1 long, k2 long, text string")
     emitted = materialise(emitted, "lines-variants")
+    free_shuffles(spark)
     # kind 0 meets kind 1 (one word more or less), kind 2 meets kind 2 (one word replaced)
     keyed = emitted.select("doc_id", "line", "kind", "k1", "k2", (F.col("kind") == 2).alias("same"))
     at = F.struct("doc_id", "line")
@@ -150,13 +146,14 @@ def repeated(docs: DataFrame) -> DataFrame:
     partner = keyed.join(met, ["same", "k1", "k2"]).select("doc_id", "line", F.when(F.col("kind") == 0, F.col("part")).otherwise(F.col("whole")).alias("p"))
     partner = partner.where("p is not null and (p.doc_id < doc_id or p.doc_id = doc_id and p.line < line)").groupBy("doc_id", "line").agg(F.min("p").alias("p"))
     pairs = materialise(partner.select("doc_id", "line", F.col("p.doc_id").alias("doc0"), F.col("p.line").alias("line0")), "lines-pairs")
-    ends = pairs.select("doc_id", "line").unionByName(pairs.select(F.col("doc0").alias("doc_id"), F.col("line0").alias("line")))
-    ends = ends.groupBy("doc_id").agg(F.collect_set("line").alias("asked"))
-    texts = materialise(docs.select("doc_id", "text").join(ends, "doc_id").mapInArrow(_texts, "doc_id long, line int, text string"), "lines-texts")
+    texts = emitted.where("kind = 0").select("doc_id", "line", "text").dropDuplicates(["doc_id", "line"])
     left = pairs.join(texts.withColumnRenamed("text", "x"), ["doc_id", "line"])
     both = left.join(texts.select(F.col("doc_id").alias("doc0"), F.col("line").alias("line0"), F.col("text").alias("y")), ["doc0", "line0"])
     near = both.select("doc_id", "line", "x", "y").mapInArrow(_verify, "doc_id long, line int")
-    return exact.unionByName(near)
+    gone = materialise(exact.unionByName(near).groupBy("doc_id").agg(F.collect_set("line").alias("gone")), "lines-gone")
+    release(emitted)
+    free_shuffles(spark)
+    return gone
 
 
 def _keep(batches: Iterator[pa.RecordBatch], want_text: bool) -> Iterator[pa.RecordBatch]:
@@ -174,7 +171,7 @@ def _keep(batches: Iterator[pa.RecordBatch], want_text: bool) -> Iterator[pa.Rec
 
 def dedup(docs: DataFrame, *keep: str, want_text: bool = True) -> DataFrame:
     """The columns named (doc_id at least), n_lines, n_removed, and the kept lines (their text, or its SHA-256)."""
-    gone = repeated(docs).groupBy("doc_id").agg(F.collect_set("line").alias("gone"))
+    gone = repeated(docs)
     names = [c for c in keep if c != "text"]
     rows = docs.select(*names, "text").join(gone, "doc_id", "left").select(*names, "text", "gone")
     schema = ", ".join(f"`{c}` {rows.schema[c].dataType.simpleString()}" for c in names)
