@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import U64, mix, prefix_hash, ragged, sequence_hash, slices, spans_hash, table, utf8, window_hashes, word_hashes, materialise
+from .common import U64, free_shuffles, mix, prefix_hash, ragged, release, sequence_hash, slices, spans_hash, table, utf8, window_hashes, word_hashes, materialise
 
 WIDTH, GRAM = 50, 8
 _OTHER = 0xC2B2AE3D27D4EB4F  # base of the second hash
@@ -107,7 +107,10 @@ def removals(docs: DataFrame) -> DataFrame:
     heads = parts.groupBy("h1", "h2").agg(F.min("doc_id").alias("head"))
     marked = parts.join(heads, ["h1", "h2"])
     copies = marked.where("doc_id > head").select("doc_id", F.lit(0).alias("start"), F.col("n_words").cast("int").alias("end"))
+    copies = materialise(copies, "window-copies")
     flat = materialise(marked.where("doc_id = head").select("doc_id", F.inline(F.arrays_zip("gram", "run", "start", "size"))), "window-flat")
+    release(parts)
+    free_shuffles(spark)
     kinds = flat.groupBy("gram", "run").agg(F.min("doc_id").alias("head"), F.max("doc_id").alias("last"))
     kinds = materialise(kinds.withColumnRenamed("head", "first_doc"), "window-kinds")
     whole = flat.join(kinds.where("last > first_doc"), ["gram", "run"]).where("doc_id > first_doc").select("doc_id", "start", (F.col("start") + F.col("size") - 1 + WIDTH).alias("end"))
@@ -116,10 +119,16 @@ def removals(docs: DataFrame) -> DataFrame:
     asked = asked.groupBy("doc_id").agg(F.collect_list(F.struct("gram", "start", "size")).alias("asked"))
     single = docs.select("doc_id", "text").join(asked, "doc_id").mapInArrow(open_runs, "gram long, window long, doc_id long, start int")
     single = materialise(single, "windows")
+    free_shuffles(spark)
     least = single.groupBy("gram", "window").agg(F.min("doc_id").alias("first_doc"), F.max("doc_id").alias("last")).where("last > first_doc").drop("last")
     some = single.join(least, ["gram", "window"]).where("doc_id > first_doc").select("doc_id", "start", (F.col("start") + WIDTH).alias("end"))
     every = copies.unionByName(whole).unionByName(some)
-    return every.groupBy("doc_id").agg(F.collect_list(F.struct("start", "end")).alias("cut")).select("doc_id", F.col("cut.start").alias("cut_start"), F.col("cut.end").alias("cut_end"))
+    cuts = every.groupBy("doc_id").agg(F.collect_list(F.struct("start", "end")).alias("cut")).select("doc_id", F.col("cut.start").alias("cut_start"), F.col("cut.end").alias("cut_end"))
+    cuts = materialise(cuts, "window-cuts")
+    for done in (flat, kinds, single):
+        release(done)
+    free_shuffles(spark)
+    return cuts
 
 
 def _flags(n: int, starts: list[int] | None, ends: list[int] | None) -> np.ndarray:
