@@ -99,7 +99,7 @@ def ranked_terms(docs: DataFrame, wins: DataFrame, key: str) -> DataFrame:
     """(key, term, offset, n, r): each window's distinct terms from the rarest on, ties by term."""
     spread = wins.select(key, "terms").distinct().select(key, F.posexplode("terms").alias("offset", "term"))
     spread = spread.groupBy(key, "term").agg(F.min("offset").alias("offset"))
-    counted = frequencies(docs, materialise(spread.select("term").distinct(), "contamination-terms"))
+    counted = materialise(frequencies(docs, materialise(spread.select("term").distinct(), "contamination-terms")), "contamination-counts")
     return spread.join(counted, "term").select(key, F.struct("n", "term", "offset").alias("t"))
 
 
