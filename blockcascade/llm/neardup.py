@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import LOWER, U64, materialise, mix, prefix_hash, sequence_hash, slices, spans_hash, table, utf8, window_hashes, word_hashes
+from .common import LOWER, U64, free_shuffles, materialise, mix, prefix_hash, sequence_hash, slices, spans_hash, table, utf8, window_hashes, word_hashes
 
 SHINGLE = 5
 PAIRS, SINGLES = 12, 8
@@ -188,6 +188,7 @@ def components(docs: DataFrame, heads: DataFrame) -> DataFrame:
     full = materialise(docs.select("doc_id", "text").join(comp.select(F.col("doc").alias("doc_id")), "doc_id", "left_semi").mapInArrow(sets, "doc_id long, shingles array<long>"), "neardup-sets")
     tried = None
     for k, step in enumerate(("one", "one", "prefix", "one", "all")):
+        free_shuffles(docs.sparkSession)
         if step == "prefix":
             rows = rest_buckets(full, rows)
             continue
