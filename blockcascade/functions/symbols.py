@@ -130,6 +130,8 @@ def train(data: np.ndarray, rounds: int = 5) -> SymbolTable:
         data = np.concatenate([data[a : a + piece] for a in np.linspace(0, len(data) - piece, 16).astype(int)])
     raw = data.tobytes()
     table = SymbolTable([])
+    if not len(data):
+        return table
     for _ in range(rounds):
         spots, code = table.parse(data)
         ends = np.append(spots[1:], len(data))
