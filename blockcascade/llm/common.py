@@ -15,7 +15,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 SLICE_BYTES = 1 << 20
@@ -64,6 +64,15 @@ def fold(df: DataFrame, modulus: int) -> DataFrame:
     return df.withColumn("_fold", F.crc32(F.col("doc_id").cast("string").cast("binary")) % modulus)
 
 
+def in_sample(key: str, n: int, want: int) -> Column:
+    """A predicate that keeps about 1.3 * want of n rows by a hash of the key, or all of them if n is not much larger.
+
+    An ordered limit alone makes every partition send `want` rows to the driver; after this it gets about as many in all.
+    """
+    cut = min(1.0, 1.3 * (want + 100) / max(n, 1))
+    return F.pmod(F.xxhash64(F.lit(17), key), F.lit(1 << 30)) < F.lit(int(cut * (1 << 30)))
+
+
 # ---------------------------------------------------------------- bytes of an Arrow column
 
 

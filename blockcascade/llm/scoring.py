@@ -26,13 +26,13 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .bpe import Bpe, default_file
-from .common import LOWER, fold, materialise, one_blas_thread, ragged, slices, table, utf8, word_hashes, words
+from .common import LOWER, fold, in_sample, materialise, one_blas_thread, ragged, slices, table, utf8, word_hashes, words
 
 HEAD = 1 << 17
 END_WORD = np.int64(-0x5EED5EED5EED5EED)
 WINDOW, STEP, DIM, HIDDEN, CLASSES = 24, 18, 16, 32, 32
 TOP = np.float32(60)  # activations are cut here, so that no exponential overflows
-SLICE = 1 << 21
+SLICE = 3 << 19
 
 
 def subwords(bpe: Bpe, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
@@ -189,7 +189,8 @@ def joined(texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
 
 def fit(docs: DataFrame, bpe: Bpe, docs_limit: int = 1500, train_chars: int = 8192) -> Attention:
     """A model from a bounded sample of the training documents."""
-    picked = docs.select("doc_id", F.xxhash64("doc_id").alias("_order"), F.substring(F.coalesce("text", F.lit("")), 1, train_chars).alias("text"))
+    some = docs.where(in_sample("doc_id", docs.count(), docs_limit))
+    picked = some.select("doc_id", F.xxhash64("doc_id").alias("_order"), F.substring(F.coalesce("text", F.lit("")), 1, train_chars).alias("text"))
     rows = picked.orderBy("_order", "doc_id").limit(docs_limit).collect()
     model = Attention(bpe.size, bpe.added.get("<|endoftext|>", 0))
     if rows:
@@ -198,10 +199,22 @@ def fit(docs: DataFrame, bpe: Bpe, docs_limit: int = 1500, train_chars: int = 81
     return model
 
 
+def head_bound(counts: DataFrame) -> int:
+    """The least power of two that at most HEAD words reach in number."""
+    rows = counts.groupBy(F.floor(F.log2("n")).cast("int").alias("k")).agg(F.count("*").alias("m")).collect()  # 64 rows at most
+    bound, above = 1 << 62, 0
+    for k, m in sorted(((r.k, r.m) for r in rows), reverse=True):
+        above += m
+        if above > HEAD:
+            break
+        bound = 1 << k
+    return bound
+
+
 def count_words(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         data, offsets = utf8(batch.column(0))
-        for a, b in slices(offsets, 4 * SLICE):
+        for a, b in slices(offsets, SLICE):
             hashes, _ = word_hashes(LOWER[data[offsets[a] : offsets[b]]], offsets[a : b + 1] - offsets[a])
             word, n = np.unique(hashes.view(np.int64), return_counts=True)
             yield pa.RecordBatch.from_arrays([pa.array(np.append(word, END_WORD)), pa.array(np.append(n, b - a))], names=["word", "n"])
@@ -218,7 +231,7 @@ def score(docs: DataFrame, file: str | None = None) -> DataFrame:
     model = fit(training, bpe)
     counts = materialise(training.select("text").mapInArrow(count_words, "word long, n long").groupBy("word").agg(F.sum("n").alias("n")), "scoring-counts")
     total = counts.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n"), F.count("*").alias("v")).first()
-    top = counts.orderBy(F.desc("n"), "word").limit(HEAD).toArrow()
+    top = counts.where(F.col("n") >= F.lit(head_bound(counts))).toArrow()  # at most HEAD rows
     head_word, head_n = (np.asarray(top.column(c), np.int64) for c in ("word", "n"))
     order = np.argsort(head_word)
     shared = spark.sparkContext.broadcast((bpe, model, head_word[order], np.log10(head_n[order] + 1.0)))
