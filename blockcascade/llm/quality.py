@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import fold, one_blas_thread, slices, table, utf8
+from .common import fold, in_sample, one_blas_thread, slices, table, utf8
 
 DIM, STEP, WIDTH, FILTERS = 8, 4, 8, 48
 GROUP = STEP * DIM
@@ -156,9 +156,10 @@ def sample(docs: DataFrame, labels: DataFrame, per_class: int, train_chars: int)
     """At most per_class rows of each class, by a hash of doc_id: a bounded number of bounded texts."""
     known = labels.where(F.col("quality").isin(0, 1)).groupBy("doc_id").agg(F.min("quality").cast("int").alias("quality"))
     known = fold(known, 5).where("_fold <> 0").select("doc_id", "quality", F.xxhash64("doc_id").alias("_order"))
+    sizes = {r.quality: r["count"] for r in known.groupBy("quality").count().collect()}
     picked = None
     for q in (0, 1):
-        one = known.where(F.col("quality") == q).orderBy("_order", "doc_id").limit(2 * per_class)
+        one = known.where(F.col("quality") == q).where(in_sample("doc_id", sizes.get(q, 0), 2 * per_class)).orderBy("_order", "doc_id").limit(2 * per_class)
         picked = one if picked is None else picked.union(one)
     texts = docs.select("doc_id", F.substring(F.coalesce("text", F.lit("")), 1, train_chars).alias("text"))
     got = texts.join(F.broadcast(picked), "doc_id").select("doc_id", "quality", "_order", "text")
