@@ -66,23 +66,25 @@ class ByteNet:
     def params(self) -> list[np.ndarray]:
         return [self.embed, self.filters, self.bias, self.out, self.shift]
 
-    def conv(self, codes: np.ndarray) -> np.ndarray:
-        """Responses (positions x filters); position i sees bytes 4i to 4i + 7."""
+    def conv(self, codes: np.ndarray, last: np.ndarray) -> np.ndarray:
+        """Responses (positions x filters); position i sees bytes 4i to 4i + 7, a text's last one no byte of the next text."""
         x = self.embed[codes].reshape(-1, GROUP)
-        y = x[:-1] @ self.filters[:GROUP]
-        y += x[1:] @ self.filters[GROUP:]
+        y = x[1:] @ self.filters[GROUP:]
+        y[last] = 0
+        y += x[:-1] @ self.filters[:GROUP]
         return y
 
     def features(self, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, tuple]:
         codes, bounds = padded(data, offsets)
-        y = self.conv(codes).reshape(-1, BLOCK, FILTERS)
+        last = bounds[1:] * BLOCK - 1
+        y = self.conv(codes, last).reshape(-1, BLOCK, FILTERS)
         half = y.max(1)
         a, b, first = halves_to_chunks(bounds)
         chunk = np.maximum(np.maximum(half[a], half[b]) + self.bias, 0)
         mean = np.add.reduceat(chunk, first[:-1], axis=0) / np.diff(first)[:, None]
         top = np.maximum.reduceat(chunk, first[:-1], axis=0)
         low = np.minimum.reduceat(chunk, first[:-1], axis=0)
-        return np.concatenate([mean, top, low], 1), (codes, y, half, a, b, first, chunk, top, low)
+        return np.concatenate([mean, top, low], 1), (codes, last, y, half, a, b, first, chunk, top, low)
 
     def predict(self, data: np.ndarray, offsets: np.ndarray) -> np.ndarray:
         if self.constant is not None:
@@ -91,19 +93,24 @@ class ByteNet:
         return 1 / (1 + np.exp(-np.clip(logit, -40, 40)))
 
     def gradient(self, data: np.ndarray, offsets: np.ndarray, target: np.ndarray, weight: np.ndarray) -> list[np.ndarray]:
-        feats, (codes, y, half, a, b, first, chunk, top, low) = self.features(data, offsets)
+        feats, (codes, last, y, half, a, b, first, chunk, top, low) = self.features(data, offsets)
         p = 1 / (1 + np.exp(-np.clip(feats @ self.out + self.shift, -40, 40)))
         d = ((p - target) * weight / len(target)).astype(np.float32)
         g_out, g_shift = feats.T @ d, d.sum(keepdims=True)
         doc = np.repeat(np.arange(len(target)), np.diff(first))
         by_mean, by_top, by_low = self.out.reshape(3, FILTERS)
-        g = d[doc, None] * (by_mean / np.diff(first)[doc, None] + by_top * (chunk == top[doc]) + by_low * (chunk == low[doc])) * (chunk > 0)
+
+        def shared(hit: np.ndarray) -> np.ndarray:  # overlapping chunks often tie: they share the gradient
+            return hit / np.add.reduceat(hit, first[:-1], axis=0, dtype=np.float32)[doc]
+
+        g = d[doc, None] * (by_mean / np.diff(first)[doc, None] + by_top * shared(chunk == top[doc]) + by_low * shared(chunk == low[doc])) * (chunk > 0)
         g_bias = g.sum(0)
         winner = np.where((half[a] >= half[b]), a[:, None], b[:, None])  # half chunk that holds the maximum
         c, f = np.nonzero(g)
         block, value = winner[c, f], g[c, f].astype(np.float32)
         where = y.argmax(1)[block, f] + block * BLOCK  # conv position
         bytes_at = codes[where[:, None] * STEP + np.arange(WIDTH)]
+        bytes_at[np.isin(where, last), STEP:] = PAD
         seen = self.embed[bytes_at].reshape(len(where), -1)
         g_filters = np.zeros_like(self.filters)
         for k in range(FILTERS):
@@ -174,8 +181,8 @@ def train(docs: DataFrame, labels: DataFrame, per_class: int = 1500, train_chars
     return ByteNet().fit([r.text.encode() for r in rows], np.array([r.quality for r in rows], float))
 
 
-def score(docs: DataFrame, net: ByteNet, *keep: str) -> DataFrame:
-    """Adds score and predicted to the columns named; texts are read whole."""
+def score(docs: DataFrame, net: ByteNet, *keep: str, names: tuple[str, str] = ("score", "predicted")) -> DataFrame:
+    """Adds score and predicted (under other names if asked) to the columns named; texts are read whole."""
     model = docs.sparkSession.sparkContext.broadcast(net)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -183,10 +190,10 @@ def score(docs: DataFrame, net: ByteNet, *keep: str) -> DataFrame:
             data, offsets = utf8(batch.column(len(keep)))
             got = [model.value.predict(data[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a]) for a, b in slices(offsets)]
             p = np.concatenate(got) if got else np.empty(0)
-            yield pa.RecordBatch.from_arrays([*batch.columns[: len(keep)], pa.array(p, pa.float64()), pa.array((p >= THRESHOLD).astype(np.int32))], names=[*keep, "score", "predicted"])
+            yield pa.RecordBatch.from_arrays([*batch.columns[: len(keep)], pa.array(p, pa.float64()), pa.array((p >= THRESHOLD).astype(np.int32))], names=[*keep, *names])
 
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.select(*keep).schema)
-    return docs.select(*keep, F.col("text").alias("_text")).mapInArrow(run, f"{schema}, score double, predicted int")
+    return docs.select(*keep, F.col("text").alias("__text")).mapInArrow(run, f"{schema}, `{names[0]}` double, `{names[1]}` int")
 
 
 def op2_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -199,4 +206,5 @@ def op2_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
 def stage_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the classifier rejects go; all columns of the others stay."""
     net = train(docs, table(spark, sf_dir, "labels"))
-    return score(docs, net, *docs.columns).where("predicted = 1").select(*docs.columns)
+    own = [f"`{c}`" for c in docs.columns]
+    return score(docs, net, *docs.columns, names=("__score", "__predicted")).where("__predicted = 1").select(*own)
