@@ -136,9 +136,10 @@ def repeated(docs: DataFrame) -> DataFrame:
     alive = materialise(half.join(shared, "half").groupBy("doc_id").agg(F.collect_set("line").alias("asked")), "lines-alive")
     release(known)
     free_shuffles(spark)
-    emitted = docs.select("doc_id", "text").join(alive, "doc_id").mapInArrow(variants, "doc_id long, line int, kind int, k1 long, k2 long, text string")
+    emitted = docs.select("doc_id", "text").join(alive.hint("merge"), "doc_id").mapInArrow(variants, "doc_id long, line int, kind int, k1 long, k2 long, text string")
     emitted = materialise(emitted, "lines-variants")
     free_shuffles(spark)
+    # texts meet line numbers in a sort-merge join at every size: the plan does not change with the input
     # kind 0 meets kind 1 (one word more or less), kind 2 meets kind 2 (one word replaced)
     keyed = emitted.select("doc_id", "line", "kind", "k1", "k2", (F.col("kind") == 2).alias("same"))
     at = F.struct("doc_id", "line")
@@ -156,35 +157,41 @@ def repeated(docs: DataFrame) -> DataFrame:
     return gone
 
 
+OUTPUT = ("__n_lines", "__n_removed", "__kept")  # names that no input column has
+
+
 def _keep(batches: Iterator[pa.RecordBatch], want_text: bool) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         rows = []
-        for text, gone in zip(batch.column("text"), batch.column("gone"), strict=True):
+        for text, gone in zip(*batch.columns[-2:], strict=True):
             text, out = text.as_py(), set(gone.as_py() or ())
             lines = text.split("\n") if text is not None else []
             kept = "\n".join(x for i, x in enumerate(lines) if i not in out) if out else (text or "")
             rows.append((len(lines), len(out), kept if want_text else hashlib.sha256(kept.encode()).hexdigest()))
         n, k, kept = zip(*rows, strict=True) if rows else ((), (), ())
         own = batch.columns[: batch.num_columns - 2]
-        yield pa.RecordBatch.from_arrays([*own, pa.array(n, pa.int64()), pa.array(k, pa.int64()), pa.array(kept, pa.string())], names=[*batch.schema.names[: batch.num_columns - 2], "n_lines", "n_removed", "kept"])
+        yield pa.RecordBatch.from_arrays([*own, pa.array(n, pa.int64()), pa.array(k, pa.int64()), pa.array(kept, pa.string())], names=[*batch.schema.names[: batch.num_columns - 2], *OUTPUT])
 
 
 def dedup(docs: DataFrame, *keep: str, want_text: bool = True) -> DataFrame:
-    """The columns named (doc_id at least), n_lines, n_removed, and the kept lines (their text, or its SHA-256)."""
+    """The columns named (doc_id at least), and OUTPUT: lines, lines that go, and the kept ones (their text, or its SHA-256)."""
     gone = repeated(docs)
     names = [c for c in keep if c != "text"]
-    rows = docs.select(*names, "text").join(gone, "doc_id", "left").select(*names, "text", "gone")
+    gone = gone.select("doc_id", F.col("gone").alias("__gone"))
+    rows = docs.select(*names, F.col("text").alias("__text")).join(gone.hint("merge"), "doc_id", "left").select(*names, "__text", "__gone")
     schema = ", ".join(f"`{c}` {rows.schema[c].dataType.simpleString()}" for c in names)
-    return rows.mapInArrow(lambda it: _keep(it, want_text), f"{schema}, n_lines long, n_removed long, kept string")
+    return rows.mapInArrow(lambda it: _keep(it, want_text), f"{schema}, {OUTPUT[0]} long, {OUTPUT[1]} long, {OUTPUT[2]} string")
 
 
 def op7_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return dedup(table(spark, sf_dir, "documents"), "doc_id", want_text=False).withColumnRenamed("kept", "kept_sha256")
+    return dedup(table(spark, sf_dir, "documents"), "doc_id", want_text=False).toDF("doc_id", "n_lines", "n_removed", "kept_sha256")
 
 
 def stage_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Texts without their repeated lines; documents that lose all their words go."""
-    out = dedup(docs, *docs.columns)
-    out = out.where(r"n_removed = 0 or kept rlike '[^\\x20\\x09-\\x0D]'")
-    changed = F.when(F.col("n_lines") > 0, F.col("kept")).alias("text")
-    return out.select(*(changed if c == "text" else F.length("kept").cast(docs.schema[c].dataType).alias(c) if c == "n_chars" else F.col(c) for c in docs.columns))
+    n, removed, kept = OUTPUT
+    out = dedup(docs, *docs.columns).where(f"{removed} = 0 or {kept} rlike '[^\\\\x20\\\\x09-\\\\x0D]'")
+    new = {"text": F.when(F.col(n) > 0, F.col(kept)).alias("text")}
+    if "n_chars" in docs.columns:
+        new["n_chars"] = F.when(F.col(removed) > 0, F.length(kept)).otherwise(F.col("n_chars")).cast(docs.schema["n_chars"].dataType).alias("n_chars")
+    return out.select(*(new.get(c, F.col(f"`{c}`")) for c in docs.columns))
