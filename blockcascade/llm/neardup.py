@@ -185,7 +185,7 @@ def components(docs: DataFrame, heads: DataFrame) -> DataFrame:
     """(doc, comp) of all representatives that stand in a bucket with others."""
     rows = buckets(heads)
     comp = materialise(rows.select("doc", F.col("doc").alias("comp")).distinct(), "neardup-comp")
-    full = materialise(docs.select("doc_id", "text").join(comp.select(F.col("doc").alias("doc_id")), "doc_id", "left_semi").mapInArrow(sets, "doc_id long, shingles array<long>"), "neardup-sets")
+    full = materialise(docs.select("doc_id", "text").join(comp.select(F.col("doc").alias("doc_id")).hint("merge"), "doc_id", "left_semi").mapInArrow(sets, "doc_id long, shingles array<long>"), "neardup-sets")
     tried = None
     for k, step in enumerate(("one", "one", "prefix", "one", "all")):
         free_shuffles(docs.sparkSession)
@@ -236,7 +236,7 @@ def op3_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 def stage_neardup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group stays, the one with the least doc_id."""
     gone = group(docs).where("not kept").select("doc_id").distinct()
-    return docs.join(gone, "doc_id", "left_anti").select(*docs.columns)
+    return docs.join(gone.hint("merge"), "doc_id", "left_anti").select(*docs.columns)
 
 
 ORACLE = r"""
