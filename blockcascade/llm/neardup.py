@@ -7,7 +7,7 @@ minhashes each; plain banding would need 288. A pair of similarity 0.75 meets in
 
 Documents with the same set form a class, settled by a hash of the set. Class representatives that meet in a table
 are linked when their full sets reach the bound. Not all pairs of a table's bucket are tried: in each round every
-document is tried against one document of another component, links are contracted, and only buckets that still
+document is tried against one of the most central documents of another component, links are contracted, and only buckets that still
 hold several components go on. The documents left in such buckets, whose candidates are many and mostly false, then
 go through an exact filter: sets that reach the bound share one of their rarest shingles, so only those that do are
 tried, and no link between components is lost.
@@ -23,6 +23,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+from pyspark import Broadcast
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -165,10 +166,26 @@ def prefixes(shingles: np.ndarray, counts: np.ndarray) -> np.ndarray:
     return np.concatenate(out) if out else np.empty(0, U64)
 
 
-def rest_buckets(full: DataFrame, rows: DataFrame) -> DataFrame:
-    """(key, doc, n) by prefix keys, of the documents that still stand in a bucket of several components."""
+def lonely(shingles: np.ndarray, counts: np.ndarray) -> int:
+    """Twentieths of a set's shingles that no other set holds: small for the middle of a group of edited copies."""
+    seen = counts[(shingles >> U64(64 - COUNTERS.bit_length() + 1)).astype(np.int64)]
+    return int(20 * np.mean(seen <= 1))
+
+
+def centrality(full: DataFrame, shared: Broadcast) -> DataFrame:
+    """(doc, r): how far from the middle of its group a document is."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            r = [lonely(np.asarray(own.values, np.int64).view(U64), shared.value) for own in batch.column(1)]
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(r, pa.int32())], names=["doc", "r"])
+
+    return full.select("doc_id", "shingles").mapInArrow(run, "doc long, r int")
+
+
+def rest_buckets(full: DataFrame, rows: DataFrame, shared: Broadcast) -> DataFrame:
+    """(key, doc, n, r) by prefix keys, of the documents that still stand in a bucket of several components."""
     some = full.join(rows.select(F.col("doc").alias("doc_id")).distinct(), "doc_id", "left_semi")
-    shared = full.sparkSession.sparkContext.broadcast(sketch(some))
 
     def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -176,9 +193,9 @@ def rest_buckets(full: DataFrame, rows: DataFrame) -> DataFrame:
                 own = np.asarray(own.values, np.int64).view(U64)
                 key = np.unique(prefixes(own, shared.value))
                 k = len(key)
-                yield pa.RecordBatch.from_arrays([pa.array(key.view(np.int64)), pa.array(np.full(k, doc)), pa.array(np.full(k, len(own), np.int64))], names=["key", "doc", "n"])
+                yield pa.RecordBatch.from_arrays([pa.array(key.view(np.int64)), pa.array(np.full(k, doc)), pa.array(np.full(k, len(own), np.int64)), pa.array(np.full(k, lonely(own, shared.value), np.int32))], names=["key", "doc", "n", "r"])
 
-    return materialise(some.select("doc_id", "shingles").mapInArrow(emit, "key long, doc long, n long"), "neardup-prefixes")
+    return materialise(some.select("doc_id", "shingles").mapInArrow(emit, "key long, doc long, n long, r int"), "neardup-prefixes")
 
 
 def components(docs: DataFrame, heads: DataFrame) -> DataFrame:
@@ -186,17 +203,19 @@ def components(docs: DataFrame, heads: DataFrame) -> DataFrame:
     rows = buckets(heads)
     comp = materialise(rows.select("doc", F.col("doc").alias("comp")).distinct(), "neardup-comp")
     full = materialise(docs.select("doc_id", "text").join(comp.select(F.col("doc").alias("doc_id")).hint("merge"), "doc_id", "left_semi").mapInArrow(sets, "doc_id long, shingles array<long>"), "neardup-sets")
+    shared = docs.sparkSession.sparkContext.broadcast(sketch(full))
+    rows = materialise(rows.join(centrality(full, shared), "doc"), "neardup-ranked")
     tried = None
-    for k, step in enumerate(("one", "one", "prefix", "one", "all")):
+    for k, step in enumerate(("one", "one", "one", "prefix", "one", "one", "all")):
         free_shuffles(docs.sparkSession)
         if step == "prefix":
-            rows = rest_buckets(full, rows)
+            rows = rest_buckets(full, rows, shared)
             continue
-        open_ = rows.select("key", "doc", "n").join(comp, "doc")
+        open_ = rows.select("key", "doc", "n", "r").join(comp, "doc")
         mixed = open_.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("key")
-        rows = materialise(open_.join(mixed, "key").select("key", "doc", "n", "comp"), "neardup-open")
-        if step == "one":  # one partner for each document: an end of the bucket, by doc_id or by a hash that changes with the round
-            rank = F.col("doc") if k == 0 else F.xxhash64("doc", F.lit(k))
+        rows = materialise(open_.join(mixed, "key").select("key", "doc", "n", "r", "comp"), "neardup-open")
+        if step == "one":  # one partner for each document: of the bucket's most central ones, by a hash that changes with the round
+            rank = F.struct("r", F.xxhash64("doc", F.lit(k)).alias("h"))
             pivot = rows.groupBy("key").agg(F.min(F.struct(rank.alias("r"), "doc", "n", "comp")).alias("p"))
             near = rows.join(pivot, "key").where((F.col("comp") != F.col("p.comp")) & fits("n", "p.n"))
             near = near.select(F.least("doc", "p.doc").alias("u"), F.greatest("doc", "p.doc").alias("v"), "doc", F.col("p.r").alias("r"))
