@@ -4,11 +4,15 @@ Unigram part: counts of all words of all training texts are summed in Spark by a
 frequent words (a fixed number) go to the executors; the other words of each document meet their counts in a join.
 
 Attention part: words become subword ids of the public byte-level vocabulary. One attention layer and one dense layer
-give the probability of the next id's class, and the id's share of its class (from the sample's counts) the rest; ids
-are dealt into classes by falling count, so that classes weigh about the same. A text is cut into windows of `WINDOW`
+give the probability of the next id's class, and the id's share of its class the rest; ids are dealt into classes by
+falling count over all training texts, so that classes weigh about the same. A text is cut into windows of `WINDOW`
 ids that step by `STEP`: each id is scored once, in the first window that reaches it, under a causal mask; the text's
-score adds up log10 probabilities of all ids and of the end. The model is fitted on the driver on a bounded sample:
-at most `docs_limit` training documents in the order of a hash of doc_id, each cut to `train_chars` characters.
+score adds up log10 probabilities of all ids and of the end.
+
+Fitting: the ids of all whole texts are written once. Training texts are dealt into `ROUNDS` by a hash of their ids; in
+a round each task starts from the same weights and learns from all its texts of that round, every id being asked for
+once in a pass, and the changes are averaged in Spark, weighted by use. Sums are of integers, so that their order does
+not matter. Corpora of fewer than `FEW` ids are passed several times. The driver holds weights and counts by id only.
 
 Edge cases: a null text counts as empty, and an empty one is its end alone; without training documents all counts are
 0 and the model keeps its first weights; rows are told apart by their own number, so that repeated rows or rows
@@ -17,6 +21,10 @@ without doc_id get results of their own; an empty table gives an empty result; o
 
 from __future__ import annotations
 
+import contextlib
+import copy
+import ctypes
+import gc
 from collections.abc import Iterator
 
 import numpy as np
@@ -26,13 +34,16 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .bpe import Bpe, default_file
-from .common import LOWER, fold, in_sample, materialise, one_blas_thread, ragged, slices, table, utf8, word_hashes, words
+from .common import LOWER, fold, materialise, one_blas_thread, ragged, slices, table, utf8, word_hashes, words
 
 HEAD = 1 << 17
 END_WORD = np.int64(-0x5EED5EED5EED5EED)
 WINDOW, STEP, DIM, HIDDEN, CLASSES = 24, 18, 16, 32, 32
 TOP = np.float32(60)  # activations are cut here, so that no exponential overflows
 SLICE = 3 << 19
+ROUNDS, FEW, MOST_PASSES = 4, 1 << 22, 16
+CHUNK = 1 << 18  # bytes of ids whose windows are shuffled together
+UNIT = float(1 << 20)  # changes of weights are summed in steps of 1 / UNIT
 
 
 def subwords(bpe: Bpe, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
@@ -76,8 +87,20 @@ class Attention:
         self.cls[order] = np.minimum(before / weight.sum() * CLASSES, CLASSES - 1).astype(np.int64)
         self.share = np.log(weight / np.bincount(self.cls, weight, CLASSES)[self.cls])
 
+    NAMES = ("place", "q", "k", "v", "o", "up", "up_b", "down", "out", "out_b")
+
     def weights(self) -> list[np.ndarray]:
-        return [self.place, self.q, self.k, self.v, self.o, self.up, self.up_b, self.down, self.out, self.out_b]
+        return [getattr(self, name) for name in self.NAMES]
+
+    def packed(self) -> np.ndarray:
+        """All weights but the embeddings, in rows of DIM."""
+        return np.concatenate([w.reshape(-1, DIM) for w in self.weights()])
+
+    def unpack(self, rows: np.ndarray) -> None:
+        at = 0
+        for name, w in zip(self.NAMES, self.weights(), strict=True):
+            setattr(self, name, rows[at : at + w.size // DIM].reshape(w.shape).copy())
+            at += w.size // DIM
 
     def attend(self, t: np.ndarray) -> tuple[np.ndarray, ...]:
         """Embeddings, queries, keys, values, attention and its outcome for a batch of windows."""
@@ -124,31 +147,32 @@ class Attention:
         grads = [dx.reshape(n, WINDOW, DIM).sum(0), flat.T @ dq, flat.T @ dk, flat.T @ dv, o.T @ dh, h.T @ du, du.sum(0), u.T @ dg, g.T @ d, d.sum(0)]
         return grads, dx, loss
 
-    def fit(self, flat: np.ndarray, bounds: np.ndarray, steps: int = 1500, batch: int = 96, rate: float = 8e-3, seed: int = 5) -> list[float]:
-        """Adam on random windows; returns the losses."""
+    def fit(self, chunks: Iterator[tuple[np.ndarray, np.ndarray]], passes: int = 1, batch: int = 96, rate: float = 8e-3, seed: int = 5) -> tuple[int, np.ndarray]:
+        """Adam over all windows of every chunk (flat ids, bounds) in random order; windows seen, and how often each id was."""
         one_blas_thread()
-        t, nxt, real, _, _ = windows(flat, bounds, self.end)
-        self.set_classes(np.bincount(nxt[real], minlength=len(self.embed)).astype(float))
         r = np.random.default_rng(seed)
         first, second = [np.zeros_like(w) for w in self.weights()], [np.zeros_like(w) for w in self.weights()]
         squares = np.full(len(self.embed), 1e-8, np.float32)  # of embeddings, by row
-        losses = []
-        for step in range(1, steps + 1):
-            rows = r.integers(0, len(t), batch)
-            grads, dx, loss = self.gradient(t[rows], nxt[rows], real[rows])
-            losses.append(loss)
-            now = rate * (1 - (step - 1) / steps)
-            for w, g, m, s in zip(self.weights(), grads, first, second, strict=True):
-                m += 0.1 * (g - m)
-                s += 0.01 * (g * g - s)
-                w -= (now * (m / (1 - 0.9**step)) / (np.sqrt(s / (1 - 0.99**step)) + 1e-8)).astype(np.float32)
-            used = t[rows].reshape(-1)
-            order = np.argsort(used, kind="stable")
-            ids, head = np.unique(used[order], return_index=True)
-            g = np.add.reduceat(dx[order], head, axis=0)
-            squares[ids] += (g * g).mean(1)
-            self.embed[ids] -= 8 * now * g / np.sqrt(squares[ids])[:, None]
-        return losses
+        uses, seen, step = np.zeros(len(self.embed), np.int64), 0, 0
+        for flat, bounds in chunks:
+            t, nxt, real, _, _ = windows(flat, bounds, self.end, WINDOW)
+            order = np.concatenate([r.permutation(len(t)) for _ in range(passes)])
+            for rows in (order[lo : lo + batch] for lo in range(0, len(order), batch)):
+                step += 1
+                grads, dx, _ = self.gradient(t[rows], nxt[rows], real[rows])
+                for w, g, m, s in zip(self.weights(), grads, first, second, strict=True):
+                    m += 0.1 * (g - m)
+                    s += 0.01 * (g * g - s)
+                    w -= (rate * (m / (1 - 0.9**step)) / (np.sqrt(s / (1 - 0.99**step)) + 1e-8)).astype(np.float32)
+                used = t[rows].reshape(-1)
+                by_id = np.argsort(used, kind="stable")
+                ids, head = np.unique(used[by_id], return_index=True)
+                g = np.add.reduceat(dx[by_id], head, axis=0)
+                squares[ids] += (g * g).mean(1)
+                self.embed[ids] -= 8 * rate * g / np.sqrt(squares[ids])[:, None]
+                uses[ids] += np.diff(np.append(head, len(used)))
+                seen += len(rows)
+        return seen, uses
 
     def score(self, flat: np.ndarray, bounds: np.ndarray, batch: int = 256) -> np.ndarray:
         """log10 probability of each row: its ids and the end."""
@@ -165,37 +189,114 @@ class Attention:
         return sums / np.log(10)
 
 
-def windows(flat: np.ndarray, bounds: np.ndarray, end: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+def windows(flat: np.ndarray, bounds: np.ndarray, end: int, step: int = STEP) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """Windows over end + ids + end of each row: ids, next ids, which are real, which are scored here, and the row."""
     size = np.diff(bounds) + 1  # predictions of a row
     rows = len(size)
     seq = np.full(int(size.sum()) + rows, end, np.int64)
     starts = bounds[:-1] + 2 * np.arange(rows)
     seq[np.arange(len(flat)) + np.repeat(starts + 1 - bounds[:-1], np.diff(bounds))] = flat
-    count = 1 + -(-np.maximum(size - WINDOW, 0) // STEP)
+    count = 1 + -(-np.maximum(size - WINDOW, 0) // step)
     row = np.repeat(np.arange(rows), count)
     k = np.arange(len(row)) - np.repeat(np.cumsum(count) - count, count)
-    inner = k[:, None] * STEP + np.arange(WINDOW)  # position among the row's predictions
+    inner = k[:, None] * step + np.arange(WINDOW)  # position among the row's predictions
     real = inner < size[row][:, None]
     at = starts[row][:, None] + np.minimum(inner, (size[row] - 1)[:, None])
-    fresh = (k[:, None] == 0) | (np.arange(WINDOW) >= WINDOW - STEP)
+    fresh = (k[:, None] == 0) | (np.arange(WINDOW) >= WINDOW - step)
     return seq[at], seq[at + 1], real, fresh, row
 
 
-def joined(texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
-    raw = [(t or "").encode() for t in texts]
-    return LOWER[np.frombuffer(b"".join(raw), np.uint8)], np.concatenate([[0], np.cumsum([len(x) for x in raw])]).astype(np.int64)
+def trim() -> None:
+    """Give memory that earlier tasks of this worker have freed back to the system."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):
+        ctypes.CDLL(None).malloc_trim(0)
+
+
+def id_type(size: int) -> np.dtype:
+    return np.dtype(np.uint16 if size <= 1 << 16 else np.int32)
+
+
+def encode(batches: Iterator[pa.RecordBatch], bpe: Bpe) -> Iterator[pa.RecordBatch]:
+    """(doc_id, held_out, text, ids): the subword ids of whole texts, two bytes each if the vocabulary allows, or four."""
+    kind = id_type(bpe.size)
+    for batch in batches:
+        data, offsets = utf8(batch.column(2))
+        for a, b in slices(offsets, SLICE):
+            _, _, flat, bounds = subwords(bpe, LOWER[data[offsets[a] : offsets[b]]], offsets[a : b + 1] - offsets[a])
+            ids = pa.Array.from_buffers(pa.binary(), b - a, [None, pa.py_buffer((bounds * kind.itemsize).astype(np.int32)), pa.py_buffer(flat.astype(kind))])
+            yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a).cast(pa.int64()), *(c.slice(a, b - a) for c in batch.columns[1:]), ids], names=["doc_id", "held_out", "text", "ids"])
+
+
+def decode(column: pa.Array, kind: np.dtype, limit: int = SLICE // 2) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
+    """Slices of rows of a column of ids: first and last row, flat ids, and each row's first one."""
+    offsets = np.frombuffer(column.buffers()[1], np.int32)[column.offset : column.offset + len(column) + 1].astype(np.int64)
+    raw = column.buffers()[2]
+    ids = np.frombuffer(raw, np.uint8)[offsets[0] : offsets[-1]] if raw is not None and raw.size else np.empty(0, np.uint8)
+    offsets = offsets - offsets[0]
+    for a, b in slices(offsets, limit):
+        yield a, b, np.frombuffer(ids[offsets[a] : offsets[b]].tobytes(), kind).astype(np.int64), (offsets[a : b + 1] - offsets[a]) // kind.itemsize
 
 
-def fit(docs: DataFrame, bpe: Bpe, docs_limit: int = 1500, train_chars: int = 8192) -> Attention:
-    """A model from a bounded sample of the training documents."""
-    some = docs.where(in_sample("doc_id", docs.count(), docs_limit))
-    picked = some.select("doc_id", F.xxhash64("doc_id").alias("_order"), F.substring(F.coalesce("text", F.lit("")), 1, train_chars).alias("text"))
-    rows = picked.orderBy("_order", "doc_id").limit(docs_limit).collect()
-    model = Attention(bpe.size, bpe.added.get("<|endoftext|>", 0))
-    if rows:
-        _, _, flat, bounds = subwords(bpe, *joined([r.text for r in rows]))
-        model.fit(flat, bounds)
+def count_ids(batches: Iterator[pa.RecordBatch], size: int, end: int) -> Iterator[pa.RecordBatch]:
+    """(id, n) over all rows of a task, ends included."""
+    counts = np.zeros(size, np.int64)
+    for batch in batches:
+        for a, b, flat, _ in decode(batch.column(0), id_type(size)):
+            counts += np.bincount(flat, minlength=size)
+            counts[end] += b - a
+    (ids,) = np.nonzero(counts)
+    yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(counts[ids])], names=["id", "n"])
+
+
+def learn(batches: Iterator[pa.RecordBatch], model: Attention, passes: int, rate: float, seed: int) -> Iterator[pa.RecordBatch]:
+    """(key, uses, d0, d1, ...): what a task changes in each row of DIM weights, times its uses; ids first, then the rest."""
+    trim()
+    start, old = model.embed, model.packed()
+    model.embed = start.copy()
+    for name in model.NAMES:
+        setattr(model, name, getattr(model, name).copy())
+    seen, uses = model.fit(((flat, bounds) for batch in batches for _, _, flat, bounds in decode(batch.column(0), id_type(len(start)), CHUNK)), passes, rate=rate, seed=seed)
+    (ids,) = np.nonzero(uses)
+    change = np.concatenate([model.embed[ids] - start[ids], model.packed() - old]).astype(float)
+    weight = np.concatenate([uses[ids], np.full(len(old), seen)])
+    key = np.concatenate([ids, len(start) + np.arange(len(old))])[weight > 0]
+    change, weight = np.rint(change * weight[:, None] * UNIT).astype(np.int64)[weight > 0], weight[weight > 0]
+    yield pa.RecordBatch.from_arrays([pa.array(key), pa.array(weight), *(pa.array(c) for c in change.T)], names=["key", "uses", *_CHANGES])
+
+
+_CHANGES = [f"d{i}" for i in range(DIM)]
+
+
+def fit(ids: DataFrame, size: int, end: int) -> Attention:
+    """A model of all ids of all rows of a table with a column ids."""
+    model = Attention(size, end)
+    context = ids.sparkSession.sparkContext
+    rows = ids.mapInArrow(lambda it: count_ids(it, size, end), "id long, n long").groupBy("id").agg(F.sum("n").alias("n")).toArrow()  # at most size rows
+    counts = np.zeros(size)
+    counts[np.asarray(rows.column("id"), np.int64)] = np.asarray(rows.column("n"))
+    if not counts.sum():
+        return model
+    model.set_classes(counts)
+    passes = int(min(MOST_PASSES, max(1, -(-FEW // counts.sum()))))
+    for k in range(ROUNDS):
+        shared, rate = context.broadcast(model), 8e-3 * (1 - k / ROUNDS)
+
+        def run(batches: Iterator[pa.RecordBatch], shared=shared, rate=rate, k=k) -> Iterator[pa.RecordBatch]:
+            return learn(batches, copy.copy(shared.value), passes, rate, TaskContext.get().partitionId() * ROUNDS + k)
+
+        some = ids.where(F.pmod(F.xxhash64("ids"), F.lit(ROUNDS)) == k)
+        changed = some.mapInArrow(run, ", ".join(f"{c} long" for c in ("key", "uses", *_CHANGES)))
+        rows = changed.groupBy("key").agg(F.sum("uses").alias("uses"), *(F.sum(c).alias(c) for c in _CHANGES)).toArrow()  # a row for each DIM weights
+        key = np.asarray(rows.column("key"), np.int64)
+        change = np.stack([np.asarray(rows.column(c), float) for c in _CHANGES], 1) / UNIT / np.asarray(rows.column("uses"), float)[:, None]
+        own = key < size
+        model.embed[key[own]] += change[own].astype(np.float32)
+        rest = model.packed()
+        rest[key[~own] - size] += change[~own].astype(np.float32)
+        model.unpack(rest)
+        shared.unpersist()
     return model
 
 
@@ -226,23 +327,28 @@ _SCHEMA = "row long, doc_id long, held_out boolean, n_tokens long, known long, l
 def score(docs: DataFrame, file: str | None = None) -> DataFrame:
     """All columns of the contract, from (doc_id, held_out, text)."""
     spark = docs.sparkSession
-    training = docs.where(~F.col("held_out"))
     bpe = Bpe(file or default_file())
-    model = fit(training, bpe)
+    coder = spark.sparkContext.broadcast(bpe)
+    docs = docs.select("doc_id", "held_out", "text").mapInArrow(lambda it: encode(it, coder.value), "doc_id long, held_out boolean, text string, ids binary")
+    docs = materialise(docs, "scoring-ids")
+    training = docs.where(~F.col("held_out"))
+    model = fit(training.select("ids"), bpe.size, bpe.added.get("<|endoftext|>", 0))
     counts = materialise(training.select("text").mapInArrow(count_words, "word long, n long").groupBy("word").agg(F.sum("n").alias("n")), "scoring-counts")
     total = counts.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n"), F.count("*").alias("v")).first()
     top = counts.where(F.col("n") >= F.lit(head_bound(counts))).toArrow()  # at most HEAD rows
     head_word, head_n = (np.asarray(top.column(c), np.int64) for c in ("word", "n"))
     order = np.argsort(head_word)
-    shared = spark.sparkContext.broadcast((bpe, model, head_word[order], np.log10(head_n[order] + 1.0)))
+    shared = spark.sparkContext.broadcast((model, head_word[order], np.log10(head_n[order] + 1.0)))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        bpe, model, heads, logs = shared.value
+        model, heads, logs = shared.value
+        one_blas_thread()
+        trim()
         next_row = TaskContext.get().partitionId() << 36
         for batch in batches:
             data, offsets = utf8(batch.column(2))
-            for a, b in slices(offsets, SLICE):
-                hashes, first, flat, bounds = subwords(bpe, LOWER[data[offsets[a] : offsets[b]]], offsets[a : b + 1] - offsets[a])
+            for a, b, flat, bounds in decode(batch.column(3), id_type(len(model.embed))):
+                hashes, first = word_hashes(LOWER[data[offsets[a] : offsets[b]]], offsets[a : b + 1] - offsets[a])
                 n = b - a
                 size = np.diff(first)
                 word = np.append(hashes.view(np.int64), np.full(n, END_WORD))
@@ -261,7 +367,7 @@ def score(docs: DataFrame, file: str | None = None) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([pa.array(np.arange(next_row, next_row + n)), batch.column(0).slice(a, n).cast(pa.int64()), batch.column(1).slice(a, n), pa.array(size + 1), pa.array(known.astype(np.int64)), pa.array(sums), pa.array(model.score(flat, bounds)), *lists], names=[x.split()[0] for x in _SCHEMA.split(", ")])
                 next_row += n
 
-    rows = materialise(docs.select("doc_id", "held_out", "text").mapInArrow(run, _SCHEMA), "scoring-rows")
+    rows = materialise(docs.select("doc_id", "held_out", "text", "ids").mapInArrow(run, _SCHEMA), "scoring-rows")
     rare = rows.select("row", F.inline(F.arrays_zip("word", "times"))).join(counts, "word")
     rare = rare.groupBy("row").agg(F.sum("times").alias("more"), F.sum(F.col("times") * F.log10(F.col("n") + 1.0)).alias("more_logs"))
     floor = float(np.log10(1.0 / (total.n + total.v + 1)))

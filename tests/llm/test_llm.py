@@ -398,6 +398,31 @@ def test_attention_scores_each_id_once_under_the_mask():
     assert np.allclose(shares[shares > 0], 1)
 
 
+def test_scoring_learns_from_all_of_every_training_text(spark, tmp_path):
+    r = np.random.default_rng(3)
+    n = 1600  # more documents than any fixed sample held, and one that goes on for long
+    texts = [" ".join(r.choice(BASE[:40], 6)) for _ in range(n)]
+    texts[0] = "w1 " * 4000 + "zebra quagga " * 50
+    df = pd.DataFrame({"doc_id": range(n), "held_out": [False] * n, "text": texts})
+    docs = spark.createDataFrame(df, "doc_id long, held_out boolean, text string")
+    coder = bpe.Bpe(bpe.default_file())
+    ids = docs.mapInArrow(lambda it: scoring.encode(it, coder), "doc_id long, held_out boolean, text string, ids binary")
+    got = {x.id: x.n for x in ids.select("ids").mapInArrow(lambda it: scoring.count_ids(it, coder.size, 50256), "id long, n long").groupBy("id").sum("n").toDF("id", "n").collect()}
+    flat, bounds = coder.merge([b" " + w.encode() for t in texts for w in t.split()])
+    want = Counter(flat.tolist())
+    want[50256] += n
+    assert got == dict(want)
+    for width in (1, 23, 24, 60):  # in a pass each id is asked for once
+        _, nxt, real, _, _ = scoring.windows(np.arange(width), np.array([0, width]), 99, scoring.WINDOW)
+        assert sorted(nxt[real].tolist()) == [*range(width), 99]
+    start = scoring.Attention(coder.size, 50256)
+    model = scoring.fit(ids.select("ids"), coder.size, 50256)
+    known = [i for i in want if i != 50256]
+    assert (model.embed[known] != start.embed[known]).any(1).all()
+    start.set_classes(np.bincount(flat, minlength=coder.size).astype(float))
+    assert model.score(flat, np.array([0, len(flat)]))[0] > start.score(flat, np.array([0, len(flat)]))[0]
+
+
 # ---------------------------------------------------------------- pipeline
 
 
