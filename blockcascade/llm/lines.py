@@ -1,8 +1,9 @@
 """Line dedup by a deletion-neighbourhood join.
 
-Texts are cut at line feeds; a line is the sequence of its words. A line of at least `MIN_WORDS` words goes when a
-line that stands earlier (smaller doc_id, then smaller line number) has the same words or is one word edit away
-(one word replaced, put in or left out). Lines are judged on the input; shorter lines always stay.
+Texts are cut at line feeds; a line is the sequence of its words. A line with words goes when a line that stands
+earlier (smaller doc_id, then smaller line number) has the same words; a line of at least `MIN_WORDS` words goes also
+when such an earlier one is one word edit away (one word replaced, put in or left out). Lines are judged on the input.
+The floor is one word more than the edits: below it, all lines are one edit apart, whatever they say.
 
 Equal lines are settled by a 128-bit hash, and the earliest of them stands for all. Of two lines one edit apart, the
 first or the last half of the words is the same, so only lines that share a half with another go on to emit their
@@ -27,12 +28,13 @@ from pyspark.sql import functions as F
 
 from .common import U64, _powers, free_shuffles, materialise, mix, prefix_hash, ragged, release, slices, spans_hash, table, utf8, word_hashes, words
 
-MIN_WORDS = 8
+EDITS = 1
+MIN_WORDS = EDITS + 1
 _A, _B = 0xC2B2AE3D27D4EB4F, 0x9FB21C651E98DF25
 
 
 def cut(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Words' hashes, and for each line with enough words: its row, its number in the row, its first word and word count."""
+    """Words' hashes, and for each line with words: its row, its number in the row, its first word and word count."""
     starts, _, first = words(data, offsets)
     word, _ = word_hashes(data, offsets)
     feeds = np.flatnonzero(data == 10)
@@ -42,13 +44,12 @@ def cut(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray,
     new[1:] = (line[1:] != line[:-1]) | (row[1:] != row[:-1])
     head = np.flatnonzero(new)
     size = np.diff(np.append(head, len(starts)))
-    head, size = head[size >= MIN_WORDS], size[size >= MIN_WORDS]
     number = line[head] - np.searchsorted(feeds, offsets[:-1])[row[head]] if len(head) else head
     return word, row[head] if len(head) else head, number, head, size
 
 
 def profile(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """(doc_id, line, n, h1, h2, halves) of every line with enough words."""
+    """(doc_id, line, n, h1, h2, halves) of every line with words; lines below the floor have no halves."""
     for batch in batches:
         data, offsets = utf8(batch.column(1))
         ids = batch.column(0).cast(pa.int64())
@@ -59,9 +60,10 @@ def profile(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             pa_, pb = prefix_hash(word, _A), prefix_hash(word, _B)
             tail = head + size
             halves = []
-            for h in (size // 2, (size - 1) // 2):  # the half of the shorter line of a pair
+            for h in (size // 2, np.maximum((size - 1) // 2, 1)):  # the half of the shorter line of a pair, which has one word at least
                 halves += [mix(spans_hash(pa_, head, head + h, _A) + U64(1)), mix(spans_hash(pa_, tail - h, tail, _A) + U64(2))]
-            lists = pa.FixedSizeListArray.from_arrays(pa.array(np.stack(halves, 1).reshape(-1).view(np.int64)), 4).cast(pa.list_(pa.int64()))
+            enough = size >= MIN_WORDS
+            lists = pa.ListArray.from_arrays(pa.array(np.append(0, np.cumsum(4 * enough)).astype(np.int32)), pa.array(np.stack(halves, 1)[enough].reshape(-1).view(np.int64)))
             yield pa.RecordBatch.from_arrays([ids.slice(a, b - a).take(pa.array(row)), pa.array(number.astype(np.int32)), pa.array(size.astype(np.int32)), pa.array(spans_hash(pa_, head, tail, _A).view(np.int64)), pa.array(spans_hash(pb, head, tail, _B).view(np.int64)), lists], names=["doc_id", "line", "n", "h1", "h2", "halves"])
 
 

@@ -336,6 +336,13 @@ def test_lines(spark, world):
     assert got.n_removed.sum() >= 3
 
 
+def test_short_repeated_lines_go(spark, tmp_path):
+    texts = ["Home\nContact us today\n\nother", "Home\n\nContact us today\nnew", "Home\nContact us now\nAbout", "us\nContact all us today\nAbout x y z"]
+    pd.DataFrame({"doc_id": range(4), "text": texts}).to_parquet(tmp_path / "documents.parquet", index=False)
+    kept = {r.doc_id: r.text for r in lines.stage_lines(spark, spark.read.parquet(str(tmp_path / "documents.parquet")), "").collect()}
+    assert kept == {0: texts[0], 1: "\nnew", 2: "About", 3: "us\nAbout x y z"}
+
+
 def test_one_edit():
     r = np.random.default_rng(2)
     for _ in range(300):
