@@ -2,7 +2,10 @@
 
 The guess count of a value that stands in a credential context is the least over all ways to cut the value into
 known words, dates, repeats, keyboard walks and brute-force spans (dynamic programming over positions, cost in
-log10 guesses). Values that take more than `min_log10` guesses are reported; guessable ones ("password123") are not.
+log10 guesses). Known words are the fixed ones, whole words of the public byte-level vocabulary by rank, and the words
+of the corpus by the number of documents that hold them outside of credential values (two documents at least; only the
+`HEAD` most frequent go to the executors). Any name that ends in a key word opens a context (DB_PASSWORD, dbPassword,
+my-token). Values that take more than `min_log10` guesses are reported; guessable ones ("password123") are not.
 
 Edge cases: a null or empty text has no span; repeated rows give repeated results; an empty table gives an empty
 result; other columns of the input are ignored. Positions are code points, ends exclusive.
@@ -13,11 +16,14 @@ from __future__ import annotations
 import hashlib
 import math
 import re
+from collections import Counter
 from collections.abc import Iterator
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
+from .bpe import Bpe, default_file
 from .common import table
 
 KINDS = ("assign", "access", "hex", "guess")
@@ -29,7 +35,7 @@ HEX = re.compile(r"[0-9a-f]{24,}")
 _NAMES = ("password", "passwd", "secret", "token", "apikey", "api_key")
 _CUES = ("pass", "pwd", "pin", "secret", "token", "credential", "auth", "bearer", "login", "key", "://")
 CONTEXT = re.compile(
-    r"""(?:\b(?:pass(?:word|wd|phrase|code)?|pwd|pin|secret|token|credentials?|auth(?:orization)?|login|(?:api|access|private|secret)[_-]?key)["'`]?"""
+    r"""(?:(?:pass(?:word|wd|phrase|code)?|pwd|pin|secret|token|credentials?|auth(?:orization)?|login|(?:api|access|private|secret)[_-]?key)["'`]?"""
     r"""(?:\x20{0,8}(?:[:=]{1,2}>?|->)|\x20{1,8}(?:is|was))\x20{0,8}(?:bearer\x20)?|\bbearer\x20{1,8}|://[A-Za-z0-9._-]{1,64}:)["'`]?(?P<value>[^\s"'`<>]{4,})""",
     re.I | re.A,
 )
@@ -47,6 +53,8 @@ WORDS = (
 ).split()
 _RANK = {w: math.log10(r + 2) for r, w in reversed(list(enumerate(WORDS)))}
 _LONGEST = max(map(len, WORDS))
+HEAD, LONGEST_WORD = 1 << 17, 24
+PROSE = re.compile(r"""(?<![^\s"'(])[^\W\d_]{4,24}(?=[\s.,;:!?)"']|\Z)""")
 _LEET = str.maketrans("0134@57$!", "oieaastsi")
 _ROWS = ("`1234567890-=", "qwertyuiop[]", "asdfghjkl;'", "zxcvbnm,./", "abcdefghijklmnopqrstuvwxyz", "9876543210", "0123456789")
 _NEXT = {(a, b) for row in _ROWS for x, y in zip(row, row[1:], strict=False) for a, b in ((x, y), (y, x))} | {
@@ -68,11 +76,11 @@ def _alphabet(c: str) -> float:
     return 2.0
 
 
-def _word_cost(part: str) -> float | None:
+def _word_cost(part: str, known: dict[str, float]) -> float | None:
     low = part.lower()
-    rank, extra = _RANK.get(low), 0.0
+    rank, extra = known.get(low), 0.0
     if rank is None:
-        rank, extra = _RANK.get(low.translate(_LEET)), math.log10(2 ** min(8, sum(c in "0134@57$!" for c in low)) or 1)
+        rank, extra = known.get(low.translate(_LEET)), math.log10(2 ** min(8, sum(c in "0134@57$!" for c in low)) or 1)
         if rank is None:
             return None
     upper = sum(c.isupper() for c in part)
@@ -83,9 +91,10 @@ def _word_cost(part: str) -> float | None:
     return rank + extra
 
 
-def _segments(value: str) -> list[list[tuple[int, float]]]:
+def _segments(value: str, known: dict[str, float] = _RANK) -> list[list[tuple[int, float]]]:
     """For each position, the segments that start there: (end, log10 of guesses)."""
     n, low = len(value), value.lower()
+    longest = _LONGEST if known is _RANK else LONGEST_WORD
     out: list[list[tuple[int, float]]] = [[] for _ in range(n)]
     i = 0
     while i < n:  # keyboard walks and runs of the alphabet or digits
@@ -99,8 +108,8 @@ def _segments(value: str) -> list[list[tuple[int, float]]]:
                     out[a].append((b, math.log10(47 * (b - a)) + turns * math.log10(4) * (b - a) / (j - i)))
         i = max(j - 1, i + 1)
     for i in range(n):
-        for j in range(i + 1, min(n, i + _LONGEST) + 1):
-            if (cost := _word_cost(value[i:j])) is not None:
+        for j in range(i + 1, min(n, i + longest) + 1):
+            if (cost := _word_cost(value[i:j], known)) is not None:
                 out[i].append((j, cost))
         if value[i].isdigit() and (m := _DATE.match(value, i)):
             out[i].append((m.end(), math.log10(130 * 365 if m.end() - i > 6 else 130 * 12 if m.end() - i > 4 else 130)))
@@ -113,13 +122,13 @@ def _segments(value: str) -> list[list[tuple[int, float]]]:
     return out
 
 
-def guess_cost(value: str) -> float:
+def guess_cost(value: str, known: dict[str, float] = _RANK) -> float:
     """log10 of the guesses for the cheapest segmentation of the value; 0 for an empty one."""
     n = len(value)
     # best[i] = (cost of the prefix that ends in a brute-force span, cost of one that ends in another segment)
     brute, other = [math.inf] * (n + 1), [math.inf] * (n + 1)
     other[0] = 0.0
-    segments = _segments(value)
+    segments = _segments(value, known)
     for i in range(n):
         here = min(brute[i], other[i])
         step = _alphabet(value[i])
@@ -143,7 +152,7 @@ def base_spans(text: str) -> list[tuple[int, int, int]]:
     return sorted(found)
 
 
-def guess_spans(text: str, base: list[tuple[int, int, int]], min_log10: float) -> list[tuple[int, int, int]]:
+def guess_spans(text: str, base: list[tuple[int, int, int]], min_log10: float, known: dict[str, float] = _RANK) -> list[tuple[int, int, int]]:
     """Values in a credential context that take at least 10^min_log10 guesses and lie in no fixed span."""
     low = text.lower()
     if not any(x in low for x in _CUES):
@@ -154,11 +163,39 @@ def guess_spans(text: str, base: list[tuple[int, int, int]], min_log10: float) -
         value = value.split("@", 1)[0] if text.startswith("://", m.start()) else value
         value = value.rstrip(".,;:!?)]}")
         end = start + len(value)
-        if len(value) >= 4 and not any(a <= start and end <= b for a, _, b in base) and guess_cost(value) >= min_log10:
+        if len(value) >= 4 and not any(a <= start and end <= b for a, _, b in base) and guess_cost(value, known) >= min_log10:
             found.append((start, 3, end))
     return found
 
 
+def _words_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(word, n): documents that hold each word outside of credential values, by batch."""
+    for batch in batches:
+        counts: Counter[str] = Counter()
+        for text in batch.column(0):
+            low = (text.as_py() or "").lower()
+            if any(x in low for x in _CUES):
+                low = CONTEXT.sub(" ", low)
+            counts.update(set(PROSE.findall(low)))
+        yield pa.RecordBatch.from_arrays([pa.array(list(counts), pa.string()), pa.array(list(counts.values()), pa.int64())], names=["word", "n"])
+
+
+def known_words(docs: DataFrame) -> dict[str, float]:
+    """log10 of the guesses for each known word."""
+    public = Bpe(default_file())
+    raw, cuts = public.pieces.tobytes(), public.piece_bounds.tolist()
+    tokens = (raw[a:b] for a, b in zip(cuts, cuts[1:], strict=False))
+    whole = [t[1:].decode() for t in tokens if re.fullmatch(rb" [A-Za-z]{4,24}", t)]
+    counts = docs.select("text").mapInArrow(_words_of, "word string, n long").groupBy("word").agg(F.sum("n").alias("n")).where("n > 1")
+    top = [r.word for r in counts.orderBy(F.desc("n"), "word").limit(HEAD).select("word").collect()]
+    known = dict(_RANK)
+    for ranked in (whole, top):
+        for rank, word in enumerate(ranked):
+            word, cost = word.lower(), math.log10(rank + 2)
+            known[word] = min(cost, known.get(word, cost))
+    return known
+
+
 def render(spans: list[tuple[int, int, int]]) -> str:
     return ",".join(f"{KINDS[k]}:{a}:{b}" for a, k, b in spans)
 
@@ -168,6 +205,7 @@ SCHEMA = "doc_id long, n_assign long, n_access long, n_hex long, base_sha256 str
 
 def scan(docs: DataFrame, min_log10: float = MIN_LOG10) -> DataFrame:
     """All secret spans of every whole text, one row a document."""
+    shared = docs.sparkSession.sparkContext.broadcast(known_words(docs))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -175,7 +213,7 @@ def scan(docs: DataFrame, min_log10: float = MIN_LOG10) -> DataFrame:
             for text in batch.column(1):
                 text = text.as_py() or ""
                 base = base_spans(text)
-                extra = guess_spans(text, base, min_log10)
+                extra = guess_spans(text, base, min_log10, shared.value)
                 kinds = [k for _, k, _ in base]
                 rows.append((*(kinds.count(k) for k in range(3)), hashlib.sha256(render(base).encode()).hexdigest(), render(sorted(base + extra)), len(extra)))
             cols = list(zip(*rows, strict=True)) or [()] * 6

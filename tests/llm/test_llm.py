@@ -93,6 +93,14 @@ def test_secrets(spark, world):
     assert not secrets.base_spans("ſecret = abcdefgh") and not secrets.base_spans("toKen = abcdefgh")
 
 
+def test_secrets_under_longer_names_and_prose(spark):
+    texts = ["DB_PASSWORD: Tr0ub4dor&3", "db_password=Xq9!vRt2#mLp", 'my_password = "k9#Qz!vT"', "export API_TOKEN=zx!9-qq@@@", "dbPassword=q!8Zr#2vK"]
+    texts += ["The secret is patience", "the password was forgotten", "Das passwd is Gewitterwolken", "Gewitterwolken ziehen auf", "schwarze Gewitterwolken"]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {r.doc_id: r.n_guess for r in secrets.scan(docs).collect()}
+    assert [got[i] for i in range(10)] == [1] * 5 + [0] * 5
+
+
 def test_guess_costs():
     cost = secrets.guess_cost
     assert cost("") == 0 and cost("password") < cost("p4ssw0rd") < cost("kD93#mQz!7Lw")
