@@ -106,8 +106,9 @@ _SEP = np.zeros(256, bool)
 _SEP[[0x20, 0x09, 0x0A, 0x0B, 0x0C, 0x0D]] = True
 LOWER = np.arange(256, dtype=np.uint8)
 LOWER[65:91] += 32
-_BYTE = np.random.default_rng(20240607).integers(1, 2**63, 256, dtype=np.uint64) * U64(2) + U64(1)
-_R, _Q = 0x9E3779B97F4A7C15, 0xD6E8FEB86659FD93
+_Q = 0xD6E8FEB86659FD93
+_FAMILY = ((0x9E3779B97F4A7C15, 0xA0761D6478BD642F), (0xE7037ED1A0B428DB, 0x8EBC6AF09C88C6E3))  # odd numbers of two hash families
+_MASK = np.array([(1 << 8 * k) - 1 for k in range(9)], U64)
 _tables: dict[int, tuple[np.ndarray, np.ndarray]] = {}
 
 
@@ -166,12 +167,47 @@ def words(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray
     return starts, ends, np.searchsorted(starts, offsets)
 
 
-def word_hashes(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+def span_bytes_hashes(data: np.ndarray, starts: np.ndarray, ends: np.ndarray, family: int = 0) -> np.ndarray:
+    """A 64-bit hash of every byte span: a sum over its 8-byte pieces of a mixed function of the piece and its place.
+
+    The function is no polynomial, so that no pattern of letters cancels out. Two families are independent of each
+    other: both together make a key of 128 bits.
+    """
+    if not len(starts):
+        return np.empty(0, U64)
+    size = ends - starts
+    pieces = (size + 7) >> 3
+    head = np.cumsum(pieces) - pieces
+    place = np.arange(int(pieces.sum())) - np.repeat(head, pieces)
+    padded = np.append(data, np.zeros(8, np.uint8))
+    lanes = np.ndarray((len(data) + 1,), np.dtype("<u8"), padded, strides=(1,))
+    piece = lanes[np.repeat(starts, pieces) + 8 * place] & _MASK[np.minimum(np.repeat(size, pieces) - 8 * place, 8)]
+    mixed = mix(piece * U64(_FAMILY[family][0]) ^ ((place.astype(U64) + U64(1)) * U64(_FAMILY[family][1])))
+    return mix(np.add.reduceat(mixed, head) + size.astype(U64))
+
+
+def word_hashes(data: np.ndarray, offsets: np.ndarray, family: int = 0) -> tuple[np.ndarray, np.ndarray]:
     """A 64-bit hash for every word of all rows, and each row's first word (n + 1 entries)."""
     starts, ends, first = words(data, offsets)
-    if not len(starts):
-        return np.empty(0, U64), first
-    return spans_hash(prefix_hash(_BYTE[data], _R), starts, ends, _R), first
+    return span_bytes_hashes(data, starts, ends, family), first
+
+
+def _run_sums(values: np.ndarray, bounds: np.ndarray) -> np.ndarray:
+    total = np.zeros(len(values) + 1, U64)
+    np.cumsum(values, out=total[1:])
+    return total[bounds[1:]] - total[bounds[:-1]]
+
+
+def ordered_hash(word: np.ndarray, first: np.ndarray, family: int = 0) -> np.ndarray:
+    """One hash for each row's words in their order; any length, no pattern of words cancels out."""
+    place = (np.arange(len(word)) - np.repeat(first[:-1], np.diff(first))).astype(U64)
+    salted = word ^ mix(place * U64(_FAMILY[family][1]) + U64(_FAMILY[family][0]))
+    return mix(_run_sums(mix(salted), first) + np.diff(first).astype(U64))
+
+
+def set_hash(flat: np.ndarray, bounds: np.ndarray, family: int = 0) -> np.ndarray:
+    """One hash for each row's set of values, whatever their order."""
+    return mix(_run_sums(mix(flat ^ U64(_FAMILY[family][0])), bounds) + np.diff(bounds).astype(U64))
 
 
 def window_hashes(word: np.ndarray, first: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:

@@ -5,7 +5,7 @@ earlier (smaller doc_id, then smaller line number) has the same words; a line of
 when such an earlier one is one word edit away (one word replaced, put in or left out). Lines are judged on the input.
 The floor is one word more than the edits: below it, all lines are one edit apart, whatever they say.
 
-Equal lines are settled by a 128-bit hash, and the earliest of them stands for all. Of two lines one edit apart, the
+Equal lines are settled by two independent 64-bit hashes, and the earliest of them stands for all. Of two lines one edit apart, the
 first or the last half of the words is the same, so only lines that share a half with another go on to emit their
 deletion variants: the line itself and all forms with one word left out, as hashed keys (with the place of the
 missing word where lengths are equal). Lines that meet in a key are a pair with the earliest one there; each pair's
@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import U64, _powers, free_shuffles, materialise, mix, prefix_hash, ragged, release, slices, spans_hash, table, utf8, word_hashes, words
+from .common import U64, _powers, free_shuffles, materialise, mix, ordered_hash, prefix_hash, ragged, release, slices, spans_hash, table, utf8, word_hashes, words
 
 EDITS = 1
 MIN_WORDS = EDITS + 1
@@ -57,14 +57,16 @@ def profile(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             word, row, number, head, size = cut(data[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a])
             if not len(head):
                 continue
-            pa_, pb = prefix_hash(word, _A), prefix_hash(word, _B)
+            pa_ = prefix_hash(word, _A)
+            second = word_hashes(data[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a], 1)[0]
+            whole = [ordered_hash(own, np.append(head, len(word)), family) for family, own in enumerate((word, second))]
             tail = head + size
             halves = []
             for h in (size // 2, np.maximum((size - 1) // 2, 1)):  # the half of the shorter line of a pair, which has one word at least
                 halves += [mix(spans_hash(pa_, head, head + h, _A) + U64(1)), mix(spans_hash(pa_, tail - h, tail, _A) + U64(2))]
             enough = size >= MIN_WORDS
             lists = pa.ListArray.from_arrays(pa.array(np.append(0, np.cumsum(4 * enough)).astype(np.int32)), pa.array(np.stack(halves, 1)[enough].reshape(-1).view(np.int64)))
-            yield pa.RecordBatch.from_arrays([ids.slice(a, b - a).take(pa.array(row)), pa.array(number.astype(np.int32)), pa.array(size.astype(np.int32)), pa.array(spans_hash(pa_, head, tail, _A).view(np.int64)), pa.array(spans_hash(pb, head, tail, _B).view(np.int64)), lists], names=["doc_id", "line", "n", "h1", "h2", "halves"])
+            yield pa.RecordBatch.from_arrays([ids.slice(a, b - a).take(pa.array(row)), pa.array(number.astype(np.int32)), pa.array(size.astype(np.int32)), *(pa.array(x.view(np.int64)) for x in whole), lists], names=["doc_id", "line", "n", "h1", "h2", "halves"])
 
 
 _PROFILE = "doc_id long, line int, n int, h1 long, h2 long, halves array<long>"

@@ -5,12 +5,18 @@ half keys are computed: 12 pairs of minhashes and 8 single minhashes, 32 minhash
 of the first collection with one of the second forms the key of one table, so 32 minhashes serve 96 tables of three
 minhashes each; plain banding would need 288. A pair of similarity 0.75 meets in no table with a chance of 6e-5.
 
-Documents with the same set form a class, settled by a hash of the set. Class representatives that meet in a table
-are linked when their full sets reach the bound. Not all pairs of a table's bucket are tried: in each round every
-document is tried against one of the most central documents of another component, links are contracted, and only buckets that still
-hold several components go on. The documents left in such buckets, whose candidates are many and mostly false, then
-go through an exact filter: sets that reach the bound share one of their rarest shingles, so only those that do are
-tried, and no link between components is lost.
+Documents with the same set form a class, settled by two independent hashes of the set. Class representatives that
+meet in a table are linked when their full sets reach the bound:
+
+* Rounds: every document of a bucket is tried against one document of it, the same one as far as possible in all
+  buckets; links are contracted, and only buckets that still hold several components go on. Candidates are at most as
+  many as bucket rows.
+* Rest: the documents left in such buckets are mostly false candidates. Their shingles are counted exactly. Of two
+  sets that reach the bound, the first common shingle (in one order of all shingles, those that only one component
+  holds first, then rare ones) stands among the first seventh of the smaller set and the first quarter of the larger
+  one. Documents whose first shingles meet no other component are settled, the others are counted again among
+  themselves. Pairs are then admitted by place, size and by bitmaps of both sets, all of which are exact bounds, so
+  that nearly all that leaves the join is a link; no link between components is lost.
 
 Edge cases: null or empty texts, or such without words, have an empty set, are linked with nothing and kept; rows
 without doc_id are linked with nothing; equal rows repeated give equal results; an empty table gives an empty result;
@@ -23,26 +29,25 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark import Broadcast
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import LOWER, U64, free_shuffles, materialise, mix, prefix_hash, sequence_hash, slices, spans_hash, table, utf8, window_hashes, word_hashes
+from .common import LOWER, U64, free_shuffles, materialise, mix, ordered_hash, release, set_hash, slices, table, utf8, window_hashes, word_hashes
 
 SHINGLE = 5
 PAIRS, SINGLES = 12, 8
-COUNTERS = 1 << 20
+ROUNDS, PEELS = 2, 2
+LANES = 16  # 64-bit columns of a set's bitmap
 _SEEDS = np.random.default_rng(99).integers(1, 2**63, 2 * PAIRS + SINGLES, dtype=np.uint64) * U64(2) + U64(1)
 
 
-def shingle_sets(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+def shingle_sets(data: np.ndarray, offsets: np.ndarray, family: int = 0) -> tuple[np.ndarray, np.ndarray]:
     """Sorted distinct shingle hashes of each row, flat, and each row's first one (n + 1 entries)."""
-    word, first = word_hashes(LOWER[data], offsets)
+    word, first = word_hashes(LOWER[data], offsets, family)
     hashes, bounds, _ = window_hashes(word, first, SHINGLE)
     short = np.flatnonzero((np.diff(first) > 0) & (np.diff(first) < SHINGLE))
-    whole = sequence_hash(word, first[:-1][short], first[1:][short]) if len(short) else np.empty(0, U64)
+    few = dict(zip(short.tolist(), ordered_hash(word, first, family)[short], strict=True)) if len(short) else {}
     parts, sizes = [], np.zeros(len(first), np.int64)
-    few = dict(zip(short.tolist(), whole, strict=True))
     for i in range(len(first) - 1):
         own = np.unique(hashes[bounds[i] : bounds[i + 1]]) if i not in few else np.array([few[i]], U64)
         parts.append(own)
@@ -62,24 +67,41 @@ def minhashes(flat: np.ndarray, bounds: np.ndarray) -> np.ndarray:
 
 
 def profile(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(doc_id, n, h1, h2, pairs, singles): the set's size, its two hashes (one of each family), the half keys."""
     for batch in batches:
         data, offsets = utf8(batch.column(1))
         for a, b in slices(offsets):
-            flat, bounds = shingle_sets(data[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a])
+            part, cut = data[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a]
+            flat, bounds = shingle_sets(part, cut)
             m = minhashes(flat, bounds)
             pairs = mix(m[0 : 2 * PAIRS : 2] + mix(m[1 : 2 * PAIRS : 2]) * U64(3) + np.arange(PAIRS, dtype=np.uint64)[:, None])
             singles = mix(m[2 * PAIRS :] + np.arange(100, 100 + SINGLES, dtype=np.uint64)[:, None])
-            whole = [spans_hash(prefix_hash(flat, base), bounds[:-1], bounds[1:], base) for base in (0xC2B2AE3D27D4EB4F, 0x9FB21C651E98DF25)]
+            whole = [set_hash(flat, bounds), set_hash(*shingle_sets(part, cut, 1), 1)]
             lists = [pa.FixedSizeListArray.from_arrays(pa.array(x.T.reshape(-1).view(np.int64)), len(x)).cast(pa.list_(pa.int64())) for x in (pairs, singles)]
             yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a).cast(pa.int64()), pa.array(np.diff(bounds)), *(pa.array(w.view(np.int64)) for w in whole), *lists], names=["doc_id", "n", "h1", "h2", "pairs", "singles"])
 
 
+def bitmaps(flat: np.ndarray, bounds: np.ndarray) -> np.ndarray:
+    """(LANES x rows): for each row, one bit for each of 64 * LANES bins, set where an odd number of shingles falls."""
+    rows, bits = len(bounds) - 1, 64 * LANES
+    bins = (mix(flat.copy()) % U64(bits)).astype(np.int64) + np.repeat(np.arange(rows), np.diff(bounds)) * bits
+    odd = (np.bincount(bins, minlength=rows * bits) & 1).astype(np.uint8)
+    return np.packbits(odd.reshape(rows, LANES, 64), axis=2).view(np.int64).reshape(rows, LANES).T
+
+
 def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(doc, n, shingles, b0, b1, ...): full sets by the second family, which the table keys do not use, and bitmaps."""
     for batch in batches:
         data, offsets = utf8(batch.column(1))
         for a, b in slices(offsets):
-            flat, bounds = shingle_sets(data[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a])
-            yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a).cast(pa.int64()), pa.ListArray.from_arrays(pa.array(bounds.astype(np.int32)), pa.array(flat.view(np.int64)))], names=["doc_id", "shingles"])
+            flat, bounds = shingle_sets(data[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a], 1)
+            parts = [bitmaps(flat[bounds[i] : bounds[j]], bounds[i : j + 1] - bounds[i]) for i, j in slices(np.arange(b - a + 1), 512)]
+            lanes = np.concatenate(parts, 1)
+            yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a).cast(pa.int64()), pa.array(np.diff(bounds)), pa.ListArray.from_arrays(pa.array(bounds.astype(np.int32)), pa.array(flat.view(np.int64))), *(pa.array(x) for x in lanes)], names=["doc", "n", "shingles", *_LANES])
+
+
+_LANES = [f"b{i}" for i in range(LANES)]
+_SETS = ", ".join(["doc long", "n long", "shingles array<long>", *(f"{b} long" for b in _LANES)])
 
 
 def buckets(heads: DataFrame) -> DataFrame:
@@ -91,7 +113,9 @@ def buckets(heads: DataFrame) -> DataFrame:
     keyed = keyed.select("doc", "n", "singles", F.explode("alive").alias("pair")).select("doc", "n", "pair", F.explode("singles").alias("single"))
     keyed = materialise(keyed.select(F.xxhash64("pair", "single").alias("key"), "doc", "n"), "neardup-keys")
     full = keyed.groupBy("key").agg(F.count("*").alias("m")).where("m > 1").select("key")
-    return materialise(keyed.join(full, "key"), "neardup-buckets")
+    out = materialise(keyed.join(full, "key"), "neardup-buckets")
+    release(keyed)
+    return out
 
 
 def fits(a: str, b: str) -> Column:
@@ -101,8 +125,8 @@ def fits(a: str, b: str) -> Column:
 
 def verified(pairs: DataFrame, full: DataFrame) -> DataFrame:
     """The pairs (u, v) whose full sets reach the bound."""
-    a = full.select(F.col("doc_id").alias("u"), F.col("shingles").alias("su"))
-    b = full.select(F.col("doc_id").alias("v"), F.col("shingles").alias("sv"))
+    a = full.select(F.col("doc").alias("u"), F.col("shingles").alias("su"))
+    b = full.select(F.col("doc").alias("v"), F.col("shingles").alias("sv"))
     both = pairs.select("u", "v").join(a, "u").join(b, "v")
     inter = F.size(F.array_intersect("su", "sv"))
     sized = both.select("u", "v", inter.alias("i"), (F.size("su") + F.size("sv")).alias("s"))
@@ -118,119 +142,84 @@ def contract(comp: DataFrame, links: DataFrame) -> DataFrame:
         to = both.groupBy("a").agg(F.least("a", F.min("b")).alias("m"))
         step = to.select(F.col("a").alias("x"), F.col("m").alias("y"))
         to = materialise(to.join(step, F.col("m") == F.col("x"), "left").select("a", F.coalesce("y", "m").alias("m")), "neardup-to")
-        comp = materialise(comp.join(to, F.col("comp") == F.col("a"), "left").select("doc", F.coalesce("m", "comp").alias("comp")), "neardup-comp")
-        edges = edges.join(to.select("a", F.col("m").alias("x")), "a").join(to.select(F.col("a").alias("b"), F.col("m").alias("y")), "b")
-        edges = materialise(edges.where("x <> y").select(F.col("x").alias("a"), F.col("y").alias("b")).distinct(), "neardup-edges")
+        moved = materialise(comp.join(to, F.col("comp") == F.col("a"), "left").select("doc", F.coalesce("m", "comp").alias("comp")), "neardup-comp")
+        left = edges.join(to.select("a", F.col("m").alias("x")), "a").join(to.select(F.col("a").alias("b"), F.col("m").alias("y")), "b")
+        left = materialise(left.where("x <> y").select(F.col("x").alias("a"), F.col("y").alias("b")).distinct(), "neardup-edges")
+        for done in (edges, to, comp):
+            release(done)
+        comp, edges = moved, left
+    release(edges)
     return comp
 
 
-def sketch(full: DataFrame) -> np.ndarray:
-    """How many of the sets hold a shingle, at most: counters of a fixed number, summed over all sets."""
-
-    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        sums = np.zeros(COUNTERS, np.int64)
-        for batch in batches:
-            flat = np.asarray(batch.column(0).flatten(), np.int64).view(U64)
-            sums += np.bincount((flat >> U64(64 - COUNTERS.bit_length() + 1)).astype(np.int64), minlength=COUNTERS)
-        at = np.flatnonzero(sums)
-        yield pa.RecordBatch.from_arrays([pa.array(at), pa.array(sums[at])], names=["at", "n"])
-
-    got = full.select("shingles").mapInArrow(count, "at long, n long").groupBy("at").agg(F.sum("n").alias("n")).toArrow()
-    out = np.zeros(COUNTERS, np.int64)
-    out[np.asarray(got.column("at"), np.int64)] = np.asarray(got.column("n"), np.int64)
-    return out
-
-
-def size_class(n: np.ndarray | int) -> np.ndarray:
-    return np.floor(np.log(n) / np.log(1.06) + 1e-9).astype(np.int64)
-
-
-def prefixes(shingles: np.ndarray, counts: np.ndarray) -> np.ndarray:
-    """Keys under which a set must meet every set it can be linked with.
-
-    In one order of all shingles (rarest first by the counters), two sets with an overlap of at least 3/7 of the sum
-    of their sizes share a shingle among the first size - overlap + 1 of each. Overlaps are bounded below by classes
-    of the partner's size; keys name both classes. Shingles counted once stand in no other set and are left out.
-    """
-    n = len(shingles)
-    seen = counts[(shingles >> U64(64 - COUNTERS.bit_length() + 1)).astype(np.int64)]
-    order = np.lexsort((shingles, seen))
-    ranked, shared = shingles[order], seen[order] > 1
-    own, out = int(size_class(n)), []
-    for c in range(int(size_class(max(1, -(-3 * n // 4)))), int(size_class(max(1, 4 * n // 3))) + 1):
-        least = int(np.ceil(1.06**c - 1e-6))
-        length = n - -(-3 * (n + least) // 7) + 1
-        if length > 0:
-            part = ranked[:length][shared[:length]]
-            out.append(mix(part + U64(min(own, c) * 4096 + max(own, c))))
-    return np.concatenate(out) if out else np.empty(0, U64)
-
-
-def lonely(shingles: np.ndarray, counts: np.ndarray) -> int:
-    """Twentieths of a set's shingles that no other set holds: small for the middle of a group of edited copies."""
-    seen = counts[(shingles >> U64(64 - COUNTERS.bit_length() + 1)).astype(np.int64)]
-    return int(20 * np.mean(seen <= 1))
-
-
-def centrality(full: DataFrame, shared: Broadcast) -> DataFrame:
-    """(doc, r): how far from the middle of its group a document is."""
+def star(rows: DataFrame, comp: DataFrame, salt: int) -> DataFrame:
+    """Distinct pairs (u, v): each document with one of its bucket's that stands in another component."""
+    open_ = rows.join(comp, "doc")
+    pivot = open_.groupBy("key").agg(F.min(F.struct(F.xxhash64("doc", F.lit(salt)).alias("h"), "doc", "n", "comp")).alias("p"), F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("key", "p")
+    near = open_.join(pivot, "key").where((F.col("comp") != F.col("p.comp")) & fits("n", "p.n"))
+    return near.select(F.least("doc", "p.doc").alias("u"), F.greatest("doc", "p.doc").alias("v")).distinct()
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            r = [lonely(np.asarray(own.values, np.int64).view(U64), shared.value) for own in batch.column(1)]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(r, pa.int32())], names=["doc", "r"])
 
-    return full.select("doc_id", "shingles").mapInArrow(run, "doc long, r int")
+def unsettled(rows: DataFrame, comp: DataFrame) -> DataFrame:
+    """(doc, comp) of the documents in buckets of several components."""
+    open_ = rows.join(comp, "doc")
+    mixed = open_.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("key")
+    return open_.join(mixed, "key", "left_semi").select("doc", "comp").distinct()
 
 
-def rest_buckets(full: DataFrame, rows: DataFrame, shared: Broadcast) -> DataFrame:
-    """(key, doc, n, r) by prefix keys, of the documents that still stand in a bucket of several components."""
-    some = full.join(rows.select(F.col("doc").alias("doc_id")).distinct(), "doc_id", "left_semi")
+def postings(some: DataFrame, full: DataFrame) -> DataFrame:
+    """(key, place, doc, n, comp): the first shingles, up to a quarter of the set, that more than one component holds."""
+    flat = full.select("doc", "n", "shingles").join(some, "doc").select("doc", "n", "comp", F.explode("shingles").alias("key"))
+    stats = flat.groupBy("key").agg(F.count("*").alias("df"), F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("key", "df")
+    ranked = flat.join(stats, "key").groupBy("doc", "n", "comp").agg(F.sort_array(F.collect_set(F.struct("df", "key"))).alias("ranked"))
+    alone = F.col("n") - F.size("ranked")  # shingles of one component stand before all others
+    first = F.slice("ranked", 1, F.greatest(F.lit(0), F.floor(F.col("n") / 4) + 1 - alone).cast("int"))
+    return ranked.select("doc", "n", "comp", alone.alias("alone"), F.posexplode(first).alias("i", "r")).select(F.col("r.key").alias("key"), (F.col("alone") + F.col("i")).alias("place"), "doc", "n", "comp")
 
-    def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for doc, own in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-                own = np.asarray(own.values, np.int64).view(U64)
-                key = np.unique(prefixes(own, shared.value))
-                k = len(key)
-                yield pa.RecordBatch.from_arrays([pa.array(key.view(np.int64)), pa.array(np.full(k, doc)), pa.array(np.full(k, len(own), np.int64)), pa.array(np.full(k, lonely(own, shared.value), np.int32))], names=["key", "doc", "n", "r"])
 
-    return materialise(some.select("doc_id", "shingles").mapInArrow(emit, "key long, doc long, n long, r int"), "neardup-prefixes")
+def admitted(posts: DataFrame, full: DataFrame) -> DataFrame:
+    """Distinct pairs (u, v) of different components that size, place and bitmaps allow to reach the bound."""
+    rows = posts.join(full.select("doc", *_LANES), "doc")
+    left = rows.where(7 * F.col("place") <= F.col("n")).select("key", *(F.col(c).alias(f"l_{c}") for c in ("place", "doc", "n", "comp", *_LANES)))
+    total = F.col("l_n") + F.col("n")
+    apart = sum((F.bit_count(F.col(f"l_{b}").bitwiseXOR(F.col(b))) for b in _LANES[1:]), F.bit_count(F.col("l_b0").bitwiseXOR(F.col("b0"))))
+    smaller = (F.col("l_n") < F.col("n")) | ((F.col("l_n") == F.col("n")) & (F.col("l_doc") < F.col("doc")))
+    after = F.least(F.col("l_n") - F.col("l_place"), F.col("n") - F.col("place"))  # common shingles from this one on, at most
+    near = left.join(rows, "key").where((F.col("l_comp") != F.col("comp")) & smaller & fits("l_n", "n") & (7 * after >= 3 * total) & (7 * apart <= total))
+    return near.select(F.least("l_doc", "doc").alias("u"), F.greatest("l_doc", "doc").alias("v")).distinct()
 
 
 def components(docs: DataFrame, heads: DataFrame) -> DataFrame:
     """(doc, comp) of all representatives that stand in a bucket with others."""
+    spark = docs.sparkSession
     rows = buckets(heads)
     comp = materialise(rows.select("doc", F.col("doc").alias("comp")).distinct(), "neardup-comp")
-    full = materialise(docs.select("doc_id", "text").join(comp.select(F.col("doc").alias("doc_id")).hint("merge"), "doc_id", "left_semi").mapInArrow(sets, "doc_id long, shingles array<long>"), "neardup-sets")
-    shared = docs.sparkSession.sparkContext.broadcast(sketch(full))
-    rows = materialise(rows.join(centrality(full, shared), "doc"), "neardup-ranked")
-    tried = None
-    for k, step in enumerate(("one", "one", "one", "prefix", "one", "one", "all")):
-        free_shuffles(docs.sparkSession)
-        if step == "prefix":
-            rows = rest_buckets(full, rows, shared)
-            continue
-        open_ = rows.select("key", "doc", "n", "r").join(comp, "doc")
-        mixed = open_.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("key")
-        rows = materialise(open_.join(mixed, "key").select("key", "doc", "n", "r", "comp"), "neardup-open")
-        if step == "one":  # one partner for each document: of the bucket's most central ones, by a hash that changes with the round
-            rank = F.struct("r", F.xxhash64("doc", F.lit(k)).alias("h"))
-            pivot = rows.groupBy("key").agg(F.min(F.struct(rank.alias("r"), "doc", "n", "comp")).alias("p"))
-            near = rows.join(pivot, "key").where((F.col("comp") != F.col("p.comp")) & fits("n", "p.n"))
-            near = near.select(F.least("doc", "p.doc").alias("u"), F.greatest("doc", "p.doc").alias("v"), "doc", F.col("p.r").alias("r"))
-        else:
-            other = rows.select("key", F.col("doc").alias("v"), F.col("n").alias("nv"), F.col("comp").alias("cv"))
-            near = rows.withColumnRenamed("doc", "u").join(other, "key").where((F.col("u") < F.col("v")) & (F.col("comp") != F.col("cv")) & fits("n", "nv")).select("u", "v")
-        if tried is not None:
-            near = near.join(tried, ["u", "v"], "left_anti")
-        if step == "one":
-            near = near.groupBy("doc").agg(F.min(F.struct("r", "u", "v")).alias("p")).select("p.u", "p.v")
-        near = materialise(near.select("u", "v").distinct(), "neardup-tried")
-        if near.isEmpty():
-            continue  # every pair with this step's partners has been tried; others may remain
-        comp = contract(comp, materialise(verified(near, full), "neardup-links"))
-        tried = near if tried is None else tried.unionByName(near)
+    full = materialise(docs.select("doc_id", "text").join(comp.select(F.col("doc").alias("doc_id")).hint("merge"), "doc_id", "left_semi").mapInArrow(sets, _SETS), "neardup-sets")
+    free_shuffles(spark)
+
+    def link(comp: DataFrame, pairs: DataFrame) -> DataFrame:
+        found = materialise(verified(pairs, full), "neardup-links")
+        comp = contract(comp, found)
+        release(found)
+        free_shuffles(spark)
+        return comp
+
+    for k in range(ROUNDS):
+        comp = link(comp, star(rows, comp, k))
+    some = unsettled(rows, comp)
+    posts = materialise(postings(some, full), "neardup-first")
+    release(rows)
+    for _ in range(PEELS):
+        free_shuffles(spark)
+        live = posts.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.min(F.expr("7 * place - n")).alias("least")).where("lo < hi and least <= 0").select("key")
+        fewer = materialise(postings(posts.join(live, "key", "left_semi").select("doc", "comp").distinct(), full), "neardup-first")
+        release(posts)
+        posts = fewer
+    comp = link(comp, star(posts.drop("comp", "place"), comp, ROUNDS))
+    left = posts.drop("comp").join(comp, "doc")
+    comp = link(comp, admitted(left, full))
+    release(posts)
+    release(full)
     return comp
 
 

@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import U64, free_shuffles, mix, prefix_hash, ragged, release, sequence_hash, slices, spans_hash, table, utf8, window_hashes, word_hashes, materialise
+from .common import U64, free_shuffles, materialise, mix, ordered_hash, prefix_hash, ragged, release, sequence_hash, slices, span_bytes_hashes, spans_hash, table, utf8, window_hashes, word_hashes, words
 
 WIDTH, GRAM = 50, 8
 _OTHER = 0xC2B2AE3D27D4EB4F  # base of the second hash
@@ -45,8 +45,11 @@ def sliding_argmin(h: np.ndarray, width: int) -> np.ndarray:
     return at[:n]
 
 
-def runs(word: np.ndarray, first: np.ndarray) -> tuple[np.ndarray, ...]:
-    """Runs of windows with the same least gram: (row, gram hash, run hash, first window, number of windows), words of the row."""
+def runs(word: np.ndarray, second: np.ndarray, first: np.ndarray) -> tuple[np.ndarray, ...]:
+    """Runs of windows with the same least gram: (row, gram hash, run hash, first window, number of windows), words of the row.
+
+    Grams are hashed from one family of word hashes and runs from the other, so that (gram, run) holds both.
+    """
     if len(word) < WIDTH:
         e = np.empty(0, np.int64)
         return e, e.astype(U64), e.astype(U64), e, e
@@ -64,18 +67,19 @@ def runs(word: np.ndarray, first: np.ndarray) -> tuple[np.ndarray, ...]:
     head = np.flatnonzero(new)
     size = np.diff(np.append(head, len(window)))
     start = window[head]
-    return row[head], gram[at[head]], mix(sequence_hash(word, start, start + size + WIDTH - 1) ^ size.astype(U64)), start - first[row[head]], size
+    return row[head], gram[at[head]], mix(sequence_hash(second, start, start + size + WIDTH - 1) ^ size.astype(U64)), start - first[row[head]], size
 
 
 def profile(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         data, offsets = utf8(batch.column(1))
         for a, b in slices(offsets):
-            word, first = word_hashes(data[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a])
-            row, gram, run, start, size = runs(word, first)
+            starts, ends, first = words(part := data[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a])
+            word, second = (span_bytes_hashes(part, starts, ends, family) for family in (0, 1))
+            row, gram, run, start, size = runs(word, second, first)
             bounds = np.searchsorted(row, np.arange(b - a + 1)).astype(np.int32)
             lists = [pa.ListArray.from_arrays(pa.array(bounds), pa.array(x)) for x in (gram.view(np.int64), run.view(np.int64), start.astype(np.int32), size.astype(np.int32))]
-            whole = [pa.array(spans_hash(prefix_hash(word, base), first[:-1], first[1:], base).view(np.int64)) for base in (_OTHER, 0x9FB21C651E98DF25)]
+            whole = [pa.array(ordered_hash(own, first, family).view(np.int64)) for family, own in enumerate((word, second))]
             yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a).cast(pa.int64()), pa.array(np.diff(first)), *whole, *lists], names=["doc_id", "n_words", "h1", "h2", "gram", "run", "start", "size"])
 
 
@@ -88,8 +92,8 @@ def open_runs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         data, offsets = utf8(batch.column(1))
         asked = batch.column(2).to_pylist()
         for a, b in slices(offsets):
-            word, first = word_hashes(data[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a])
-            hashes, bounds, _ = window_hashes(word, first, WIDTH)
+            second, first = word_hashes(data[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a], 1)
+            hashes, bounds, _ = window_hashes(second, first, WIDTH)
             doc = np.array([i - a for i in range(a, b) for _ in asked[i]], np.int64)
             if not len(doc):
                 continue

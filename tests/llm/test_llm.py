@@ -11,9 +11,10 @@ import pandas as pd
 import pyarrow as pa
 import pyarrow.parquet as pq
 import pytest
+from pyspark.sql import functions as F
 
 import corpus_pipeline
-from blockcascade.llm import bpe, contamination, language, lines, neardup, quality, rules, scoring, secrets, windows
+from blockcascade.llm import bpe, common, contamination, language, lines, neardup, quality, rules, scoring, secrets, windows
 from blockcascade.llm.queries import ORACLES, QUERIES
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
@@ -220,16 +221,50 @@ def test_near_dedup_of_many_edited_copies(spark, tmp_path):
     assert list(zip(got.doc_id, got.n_shingles, got.component_id, strict=True)) == grouped(df)
 
 
-def test_prefix_filter_loses_no_link():
+def test_filters_lose_no_link(spark):
+    """Every pair of sets that reaches the bound passes places, sizes and bitmaps, whatever the other sets are."""
     r = np.random.default_rng(3)
-    counts = np.full(neardup.COUNTERS, 2)
-    for _ in range(200):
-        n = int(r.integers(1, 120))
-        x = np.unique(r.integers(0, 2**63, n).astype(np.uint64))
-        y = np.unique(np.concatenate([x[r.random(len(x)) < r.uniform(0.75, 1)], r.integers(0, 2**63, int(r.integers(0, 1 + n // 6))).astype(np.uint64)]))
-        i = len(np.intersect1d(x, y))
-        if len(y) and 100 * i >= 75 * (len(x) + len(y) - i):
-            assert set(neardup.prefixes(x, counts).tolist()) & set(neardup.prefixes(y, counts).tolist())
+    pool, rows = r.integers(0, 2**62, 300), []
+    for k in range(120):
+        own = set(r.choice(pool, int(r.integers(1, 90)), replace=False).tolist())
+        rows.append(sorted(own))
+        rows.append(sorted({x for x in own if r.random() < r.uniform(0.8, 1)} | set(r.integers(0, 2**62, int(r.integers(0, 1 + len(own) // 8))).tolist())) or [k])
+    flat = np.concatenate([np.array(x, np.uint64) for x in rows])
+    lanes = neardup.bitmaps(flat, np.concatenate([[0], np.cumsum([len(x) for x in rows])]))
+    full = spark.createDataFrame([(i, len(x), x, *map(int, lanes[:, i])) for i, x in enumerate(rows)], neardup._SETS).cache()
+    some = full.select("doc", F.col("doc").alias("comp"))
+    got = {(p.u, p.v) for p in neardup.admitted(neardup.postings(some, full), full).collect()}
+    want = {(i, j) for i, x in enumerate(rows) for j, y in enumerate(rows) if i < j and 100 * len({*x} & {*y}) >= 75 * len({*x} | {*y})}
+    assert len(want) > 50 and want <= got and len(got) < 3 * len(want)
+
+
+def test_recall_at_the_bound(spark):
+    """Pairs between 0.75 and 0.80 that stand alone meet in a table."""
+    r = np.random.default_rng(5)
+    texts, n = [], 600
+    for k in range(n):
+        w = [f"r{k}x{i}" for i in range(124)]
+        texts.append(" ".join(w))
+        for i in (20, 60, 100):  # 15 of 120 shingles differ: 105 / 135
+            w[i] = "other"
+        texts.append(" ".join(w))
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(4)
+    found = neardup.group(docs).where("not kept").count()
+    assert found >= 0.998 * n
+
+
+def test_hashes_hold_on_patterned_words(spark):
+    """Two words of 1,024 letters in a pattern that cancels out in polynomials modulo 2^64 are different words."""
+    bits = [bin(i).count("1") & 1 for i in range(1024)]
+    one, two = ("".join("ab"[b ^ flip] for b in bits) for flip in (0, 1))
+    rest = " ".join(f"q{i}" for i in range(59))
+    docs = spark.createDataFrame([(1, f"{one} {rest}"), (2, f"{two} {rest}")], "doc_id long, text string")
+    assert {r.doc_id: r.n_removed for r in windows.remove(docs).collect()} == {1: 0, 2: 59}
+    sequences = [" ".join("ab"[b ^ flip] for b in bits) for flip in (0, 1)]
+    column = pa.array([f"{one} {rest}", f"{two} {rest}", *sequences])
+    for family in (0, 1):
+        word, first = common.word_hashes(*common.utf8(column), family)
+        assert len(set(common.ordered_hash(word, first, family).tolist())) == 4
 
 
 # ---------------------------------------------------------------- 4
