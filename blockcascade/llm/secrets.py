@@ -6,6 +6,7 @@ log10 guesses). Known words are the fixed ones, whole words of the public byte-l
 of the corpus by the number of documents that hold them outside of credential values (two documents at least; only the
 `HEAD` most frequent go to the executors). Any name that ends in a key word opens a context (DB_PASSWORD, dbPassword,
 my-token). Values that take more than `min_log10` guesses are reported; guessable ones ("password123") are not.
+Time and memory are linear in the length of a value.
 
 Edge cases: a null or empty text has no span; repeated rows give repeated results; an empty table gives an empty
 result; other columns of the input are ignored. Positions are code points, ends exclusive.
@@ -16,9 +17,12 @@ from __future__ import annotations
 import hashlib
 import math
 import re
+from bisect import bisect_right
 from collections import Counter
 from collections.abc import Iterator
+from itertools import accumulate
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -52,8 +56,7 @@ WORDS = (
     "passwort hallo schatz geheim motdepasse bonjour soleil amour contrasena hola amor estrella"
 ).split()
 _RANK = {w: math.log10(r + 2) for r, w in reversed(list(enumerate(WORDS)))}
-_LONGEST = max(map(len, WORDS))
-HEAD, LONGEST_WORD = 1 << 17, 24
+HEAD = 1 << 17
 PROSE = re.compile(r"""(?<![^\s"'(])[^\W\d_]{4,24}(?=[\s.,;:!?)"']|\Z)""")
 _LEET = str.maketrans("0134@57$!", "oieaastsi")
 _ROWS = ("`1234567890-=", "qwertyuiop[]", "asdfghjkl;'", "zxcvbnm,./", "abcdefghijklmnopqrstuvwxyz", "9876543210", "0123456789")
@@ -65,7 +68,7 @@ _DATE = re.compile(
     r"|(?:0?[1-9]|[12]\d|3[01])[-/._](?:0?[1-9]|1[0-2])[-/._](?:19|20)?\d\d)"
 )
 _CUT = math.log10(2)  # each further segment doubles the orders to try
-_MAX_UNIT = 16
+_MAX_UNIT, _MAX_WALK = 16, 16
 
 
 def _alphabet(c: str) -> float:
@@ -76,53 +79,113 @@ def _alphabet(c: str) -> float:
     return 2.0
 
 
-def _word_cost(part: str, known: dict[str, float]) -> float | None:
-    low = part.lower()
-    rank, extra = known.get(low), 0.0
-    if rank is None:
-        rank, extra = known.get(low.translate(_LEET)), math.log10(2 ** min(8, sum(c in "0134@57$!" for c in low)) or 1)
-        if rank is None:
-            return None
+class Known:
+    """Known words with the log10 of their guesses, and the lengths of those that begin with the same three letters."""
+
+    def __init__(self, cost: dict[str, float]):
+        self.cost = cost
+        self.lengths: dict[str, tuple[int, ...]] = {}
+        grouped: dict[str, set[int]] = {}
+        for word in cost:
+            grouped.setdefault(word[:3], set()).add(len(word))
+        self.lengths = {k: tuple(sorted(v)) for k, v in grouped.items()}
+
+
+_FIXED = Known(_RANK)
+
+
+def _case_cost(part: str) -> float:
+    """log10 of the ways to set the capitals of a word."""
     upper = sum(c.isupper() for c in part)
-    if upper and not (part[0].isupper() and upper == 1 or upper == len(part)):
-        extra += math.log10(sum(math.comb(len(part), k) for k in range(1, min(upper, len(part) - upper) + 1)) or 2)
-    elif upper:
-        extra += _CUT
-    return rank + extra
+    if not upper:
+        return 0.0
+    if part[0].isupper() and upper == 1 or upper == len(part):
+        return _CUT
+    return math.log10(sum(math.comb(len(part), k) for k in range(1, min(upper, len(part) - upper) + 1)) or 2)
 
 
-def _segments(value: str, known: dict[str, float] = _RANK) -> list[list[tuple[int, float]]]:
-    """For each position, the segments that start there: (end, log10 of guesses)."""
-    n, low = len(value), value.lower()
-    longest = _LONGEST if known is _RANK else LONGEST_WORD
-    out: list[list[tuple[int, float]]] = [[] for _ in range(n)]
-    i = 0
-    while i < n:  # keyboard walks and runs of the alphabet or digits
+def _words_at(value: str, low: str, plain: str, i: int, known: Known) -> Iterator[tuple[int, float]]:
+    """Known words that begin at i, as they stand or with digits and signs for letters."""
+    for text in (low,) if low is plain else (low, plain):
+        for size in known.lengths.get(text[i : i + 3], ()):
+            cost = known.cost.get(text[i : i + size])
+            if cost is not None and i + size <= len(value):
+                signs = sum(x != y for x, y in zip(low[i : i + size], text[i : i + size], strict=True))
+                yield i + size, cost + math.log10(2 ** min(8, signs)) + _case_cost(value[i : i + size])
+
+
+def _repeats(value: str) -> Iterator[tuple[int, int, float]]:
+    """(start, end, log10 of guesses) of a unit that stands twice or more: the longest stretch for each start and unit.
+
+    Units of up to `_MAX_UNIT` characters are compared at every place. Longer ones are found where `_MAX_UNIT` + 1
+    characters stand again: the distance to their last occurrence is the unit. All is linear in the length.
+    """
+    n = len(value)
+    code = np.frombuffer(value.encode("utf-32-le", "surrogatepass"), np.uint32)
+    weight = np.concatenate([[0.0], np.cumsum([_alphabet(c) for c in value])])
+    best = np.zeros(n, np.int64)
+    for unit in range(1, min(_MAX_UNIT, n // 2) + 1):
+        differ = np.flatnonzero(np.append(code[:-unit] != code[unit:], True))
+        at = np.arange(n - unit + 1)
+        same = differ[np.searchsorted(differ, at)] - at  # characters from each place on that stand again a unit later
+        count = same // unit + 1
+        end = at + count * unit
+        found = np.flatnonzero((count > 1) & (end - at >= 3) & (end > best[at]))  # a longer unit only where it reaches further
+        best[found] = end[found]
+        cost = weight[found + unit] - weight[found] + np.log10(count[found])
+        yield from zip(found.tolist(), end[found].tolist(), cost.tolist(), strict=True)
+    last: dict[str, int] = {}
+    gram, begin, unit = _MAX_UNIT + 1, 0, 0
+    for i in range(n - gram + 2):
+        here = value[i : i + gram]
+        now = i - last.get(here, i) if i <= n - gram else -1
+        if now != unit:  # a stretch with one distance has ended: from begin - unit on, text stands again a unit later
+            again = i - begin + gram - 1
+            if unit > _MAX_UNIT and again >= unit:
+                for start in range(begin - unit, begin + again - 2 * unit + 1):
+                    count = (begin + again - start) // unit
+                    yield start, start + count * unit, float(weight[start + unit] - weight[start] + math.log10(count))
+            begin, unit = i, now
+        last[here] = i
+
+
+def _walks(low: str) -> Iterator[tuple[int, int, float]]:
+    """(start, end, log10 of guesses) of keyboard walks and runs of the alphabet or digits.
+
+    Of a maximal walk: all parts of up to `_MAX_WALK` characters, and all that begin or end where it does.
+    """
+    n, i = len(low), 0
+    while i < n:
         j, turns = i + 1, 1
         while j < n and (low[j - 1], low[j]) in _NEXT:
             turns += j > i + 1 and (ord(low[j]) - ord(low[j - 1])) != (ord(low[j - 1]) - ord(low[j - 2]))
             j += 1
         if j - i >= 3:
+            per = turns * math.log10(4) / (j - i)
             for a in range(i, j - 2):
-                for b in range(a + 3, min(j, a + 3 * _MAX_UNIT) + 1):
-                    out[a].append((b, math.log10(47 * (b - a)) + turns * math.log10(4) * (b - a) / (j - i)))
+                near = min(j, a + _MAX_WALK)
+                for b in (*range(a + 3, near + 1), *(range(near + 1, j + 1) if a == i else (j,) if near < j else ())):
+                    yield a, b, math.log10(47 * (b - a)) + per * (b - a)
         i = max(j - 1, i + 1)
+
+
+def _segments(value: str, known: Known = _FIXED) -> list[list[tuple[int, float]]]:
+    """For each position, the segments that start there: (end, log10 of guesses)."""
+    n = len(value)
+    low = "".join(c.lower() if len(c.lower()) == 1 else c for c in value)
+    plain = low.translate(_LEET)
+    plain = low if plain == low else plain
+    out: list[list[tuple[int, float]]] = [[] for _ in range(n)]
+    for start, end, cost in (*_walks(low), *_repeats(value)):
+        out[start].append((end, cost))
     for i in range(n):
-        for j in range(i + 1, min(n, i + longest) + 1):
-            if (cost := _word_cost(value[i:j], known)) is not None:
-                out[i].append((j, cost))
+        out[i] += _words_at(value, low, plain, i, known)
         if value[i].isdigit() and (m := _DATE.match(value, i)):
             out[i].append((m.end(), math.log10(130 * 365 if m.end() - i > 6 else 130 * 12 if m.end() - i > 4 else 130)))
-        for unit in range(1, min(_MAX_UNIT, (n - i) // 2) + 1):  # repeats of a short unit
-            block, j = value[i : i + unit], i + unit
-            while value.startswith(block, j):
-                j += unit
-            if (count := (j - i) // unit) >= 2 and count * unit >= 3:
-                out[i].append((j, sum(map(_alphabet, block)) + math.log10(count)))
     return out
 
 
-def guess_cost(value: str, known: dict[str, float] = _RANK) -> float:
+def guess_cost(value: str, known: Known = _FIXED) -> float:
     """log10 of the guesses for the cheapest segmentation of the value; 0 for an empty one."""
     n = len(value)
     # best[i] = (cost of the prefix that ends in a brute-force span, cost of one that ends in another segment)
@@ -152,18 +215,20 @@ def base_spans(text: str) -> list[tuple[int, int, int]]:
     return sorted(found)
 
 
-def guess_spans(text: str, base: list[tuple[int, int, int]], min_log10: float, known: dict[str, float] = _RANK) -> list[tuple[int, int, int]]:
+def guess_spans(text: str, base: list[tuple[int, int, int]], min_log10: float, known: Known = _FIXED) -> list[tuple[int, int, int]]:
     """Values in a credential context that take at least 10^min_log10 guesses and lie in no fixed span."""
     low = text.lower()
     if not any(x in low for x in _CUES):
         return []
     found = []
+    starts, reach = [a for a, _, _ in base], list(accumulate((b for _, _, b in base), max))
     for m in CONTEXT.finditer(text):
         start, value = m.start("value"), m["value"]
         value = value.split("@", 1)[0] if text.startswith("://", m.start()) else value
         value = value.rstrip(".,;:!?)]}")
         end = start + len(value)
-        if len(value) >= 4 and not any(a <= start and end <= b for a, _, b in base) and guess_cost(value, known) >= min_log10:
+        before = bisect_right(starts, start)
+        if len(value) >= 4 and not (before and reach[before - 1] >= end) and guess_cost(value, known) >= min_log10:
             found.append((start, 3, end))
     return found
 
@@ -180,8 +245,8 @@ def _words_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([pa.array(list(counts), pa.string()), pa.array(list(counts.values()), pa.int64())], names=["word", "n"])
 
 
-def known_words(docs: DataFrame) -> dict[str, float]:
-    """log10 of the guesses for each known word."""
+def known_words(docs: DataFrame) -> Known:
+    """The fixed words, those of the public vocabulary and those of the corpus, each at its lowest cost."""
     public = Bpe(default_file())
     raw, cuts = public.pieces.tobytes(), public.piece_bounds.tolist()
     tokens = (raw[a:b] for a, b in zip(cuts, cuts[1:], strict=False))
@@ -193,7 +258,7 @@ def known_words(docs: DataFrame) -> dict[str, float]:
         for rank, word in enumerate(ranked):
             word, cost = word.lower(), math.log10(rank + 2)
             known[word] = min(cost, known.get(word, cost))
-    return known
+    return Known(known)
 
 
 def render(spans: list[tuple[int, int, int]]) -> str:

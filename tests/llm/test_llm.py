@@ -3,6 +3,7 @@
 import hashlib
 import math
 import re
+import time
 import zlib
 from collections import Counter
 
@@ -122,6 +123,41 @@ def test_guess_costs():
     for v in ("abc123xx", "Passw0rd!", "qwe2020zz", "ababab1", "monkey"):
         assert math.isclose(cost(v), slow(v), abs_tol=1e-9)
     assert cost("x" * 20000) < 10
+    unit = "kD93#mQz!7LwPx-2Vb%tY&ue8"  # longer than the units that are compared at every place
+    assert cost(unit * 3) < cost(unit) + 1 and cost("zz" + unit * 3 + "9") < cost(unit) + 6
+    there = "abcdefghijklmnopqrstuvwxyz"
+    assert cost(there + there[-2::-1]) < 6 and cost(there + there[-2::-1] + "#") < 9
+
+
+def test_guess_cost_is_linear():
+    began = time.perf_counter()
+    assert secrets.guess_cost("x" * 10**6) < 10
+    assert secrets.guess_cost("ab" * 10**4 + "kD93#mQz!7Lw") > secrets.MIN_LOG10
+    assert time.perf_counter() - began < 8
+
+
+def test_added_spans_against_all_cuts(spark):
+    """The values in context that the operator reports are those whose cheapest cut, among all of them, takes enough guesses."""
+    values = ["monkey12", "Tr0ub4dor&3", "qwe2020zz", "kD93#mQz!", "aaaabbbb", "7Lw!", "dragon!!", "20240131", "xk9$Wq", "zxcvbnm1"]
+    docs = spark.createDataFrame([(i, f"we note pwd: {v} here") for i, v in enumerate(values)], "doc_id long, text string")
+    known = secrets.known_words(docs)
+
+    def cheapest(v):
+        seg, n = secrets._segments(v, known), len(v)
+
+        def rest(i, was_brute):
+            if i == n:
+                return 0.0
+            cut = secrets._CUT if i else 0.0
+            return min([secrets._alphabet(v[i]) + rest(i + 1, True) + (0.0 if was_brute else cut), *(c + cut + rest(e, False) for e, c in seg[i])])
+
+        return rest(0, False)
+
+    got = {r.doc_id: r.spans for r in secrets.scan(docs).collect()}
+    for i, v in enumerate(values):
+        shown = v.rstrip(".,;:!?)]}")
+        assert got[i] == (f"guess:13:{13 + len(shown)}" if cheapest(shown) >= secrets.MIN_LOG10 else ""), v
+    assert {bool(x) for x in got.values()} == {True, False}
 
 
 # ---------------------------------------------------------------- 2, 8
