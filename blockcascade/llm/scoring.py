@@ -34,30 +34,55 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .bpe import Bpe, default_file
-from .common import LOWER, fold, materialise, one_blas_thread, ragged, slices, table, utf8, word_hashes, words
+from .common import LOWER, U64, fold, materialise, one_blas_thread, ragged, release, slices, span_bytes_hashes, table, utf8, word_hashes, words
 
 HEAD = 1 << 17
 END_WORD = np.int64(-0x5EED5EED5EED5EED)
 WINDOW, STEP, DIM, HIDDEN, CLASSES = 24, 18, 16, 32, 32
 TOP = np.float32(60)  # activations are cut here, so that no exponential overflows
 SLICE = 3 << 19
+KEPT = 1 << 18  # words whose ids a task keeps
 ROUNDS, FEW, MOST_PASSES = 4, 1 << 22, 16
+_ONES = np.ones((64, 1), np.float32)  # row sums by a product: faster than sums over short rows
 CHUNK = 1 << 18  # bytes of ids whose windows are shuffled together
 UNIT = float(1 << 20)  # changes of weights are summed in steps of 1 / UNIT
 
 
-def subwords(bpe: Bpe, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Word hashes and each row's first one; subword ids of all rows and each row's first one (n + 1 entries each)."""
-    starts, ends, first = words(data, offsets)
-    hashes, _ = word_hashes(data, offsets)
-    if not len(hashes):
-        return hashes, first, np.empty(0, np.int64), np.zeros(len(first), np.int64)
-    _, where, use = np.unique(hashes, return_index=True, return_inverse=True)
-    raw = data.tobytes()
-    ids, bounds = bpe.merge([b" " + raw[a:b] for a, b in zip(starts[where].tolist(), ends[where].tolist(), strict=True)])
-    size = np.diff(bounds)
-    flat = ids[ragged(bounds[:-1][use], size[use])]
-    return hashes, first, flat, np.concatenate([[0], np.cumsum(size[use])])[first]
+class Subwords:
+    """Subword ids of words, keeping those of words met before (at most KEPT) by a hash of the word."""
+
+    def __init__(self, bpe: Bpe):
+        self.bpe = bpe
+        self.forget()
+
+    def forget(self) -> None:
+        self.known, self.at, self.size, self.ids = np.empty(0, U64), np.empty(0, np.int64), np.empty(0, np.int64), np.empty(0, np.int64)
+
+    def __call__(self, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Flat ids of all rows, each word under a leading blank, and each row's first one (n + 1 entries)."""
+        starts, ends, first = words(data, offsets)
+        if not len(starts):
+            return np.empty(0, np.int64), np.zeros(len(first), np.int64)
+        hashes = span_bytes_hashes(data, starts, ends)
+        order = np.argsort(hashes)
+        ranked = hashes[order]
+        head = np.flatnonzero(np.concatenate([[True], ranked[1:] != ranked[:-1]]))
+        use = np.empty(len(order), np.int64)  # each word's number among the distinct ones
+        use[order] = np.repeat(np.arange(len(head)), np.diff(np.append(head, len(order))))
+        own, where = ranked[head], order[head]
+        if len(self.known) > KEPT:
+            self.forget()
+        at = np.searchsorted(self.known, own)
+        old = at < len(self.known)
+        old[old] = self.known[at[old]] == own[old]
+        new = where[~old]
+        raw = data.tobytes()
+        ids, bounds = self.bpe.merge([b" " + raw[a:b] for a, b in zip(starts[new].tolist(), ends[new].tolist(), strict=True)])
+        self.at, self.size = np.insert(self.at, at[~old], len(self.ids) + bounds[:-1]), np.insert(self.size, at[~old], np.diff(bounds))
+        self.known, self.ids = np.insert(self.known, at[~old], own[~old]), np.concatenate([self.ids, ids])
+        at = np.searchsorted(self.known, own)[use]
+        size = self.size[at]
+        return self.ids[ragged(self.at[at], size)], np.concatenate([[0], np.cumsum(size)])[first]
 
 
 class Attention:
@@ -103,89 +128,120 @@ class Attention:
             at += w.size // DIM
 
     def attend(self, t: np.ndarray) -> tuple[np.ndarray, ...]:
-        """Embeddings, queries, keys, values, attention and its outcome for a batch of windows."""
+        """For a batch of windows: embeddings, queries, keys, values with a column of ones, attention and its sums, outcome.
+
+        Attention is left as it is before division by its row sums, which come out of the product with the ones.
+        """
         n = len(t)
         flat = (self.embed[t] + self.place).reshape(-1, DIM)
-        q, k, v = ((flat @ w).reshape(n, WINDOW, DIM) for w in (self.q * np.float32(DIM**-0.5), self.k, self.v))
+        qkv = flat @ np.concatenate([self.q * np.float32(DIM**-0.5), self.k, self.v], 1)
+        q, k = (np.ascontiguousarray(qkv[:, i * DIM : (i + 1) * DIM]).reshape(n, WINDOW, DIM) for i in range(2))
+        v = np.ones((n * WINDOW, DIM + 1), np.float32)
+        v[:, :DIM] = qkv[:, 2 * DIM :]
+        v = v.reshape(n, WINDOW, DIM + 1)
         a = q @ k.transpose(0, 2, 1)
         np.minimum(a, TOP, out=a)
         np.exp(a, out=a)
         a *= self.mask
-        a /= a.sum(2, keepdims=True)
-        o = (a @ v).reshape(-1, DIM)
-        return flat, q, k, v, a, o
+        o = (a @ v).reshape(-1, DIM + 1)
+        sums = o[:, DIM:].copy()
+        return flat, q, k, v, a, sums, o[:, :DIM] / sums
 
     def dense(self, flat: np.ndarray, o: np.ndarray) -> tuple[np.ndarray, ...]:
         """Class activations of single positions, and what led to them."""
         h = flat + o @ self.o
-        u = np.maximum(h @ self.up + self.up_b, 0)
-        g = h + u @ self.down
-        return np.minimum(g @ self.out + self.out_b, TOP), h, u, g
+        u = h @ self.up
+        u += self.up_b
+        np.maximum(u, 0, out=u)
+        g = u @ self.down
+        g += h
+        z = g @ self.out
+        z += self.out_b
+        np.minimum(z, TOP, out=z)
+        return z, h, u, g
 
     def gradient(self, t: np.ndarray, nxt: np.ndarray, real: np.ndarray) -> tuple[list[np.ndarray], np.ndarray, float]:
-        flat, q, k, v, a, o = self.attend(t)
+        """Gradients of all weights but the embeddings, that of each position's embedding, and the loss."""
+        flat, q, k, v, a, sums, o = self.attend(t)
         z, h, u, g = self.dense(flat, o)
-        n = len(t)
+        n, total = len(t), max(1, int(real.sum()))
         want, at = self.cls[nxt].reshape(-1), np.arange(n * WINDOW)
-        total = max(1, real.sum())
-        d = np.exp(z)
-        z -= np.log(d.sum(1, keepdims=True))
-        d /= d.sum(1, keepdims=True)
-        d[at, want] -= 1
-        d *= (real.reshape(-1, 1) / total).astype(np.float32)
-        loss = float(-(z[at, want] * real.reshape(-1)).sum() / total)
+        hit = z[at, want]
+        d = np.exp(z, out=z)
+        norm = d @ _ONES[:CLASSES]
+        weight = real.reshape(-1, 1).astype(np.float32) / np.float32(total)
+        loss = float(((np.log(norm[:, 0]) - hit) * weight[:, 0]).sum())
+        d *= weight / norm
+        d[at, want] -= weight[:, 0]
         dg = d @ self.out.T
-        du = (dg @ self.down.T) * (u > 0)
+        du = dg @ self.down.T
+        du *= u > 0
         dh = dg + du @ self.up.T
-        do = (dh @ self.o.T).reshape(n, WINDOW, DIM)
-        da = do @ v.transpose(0, 2, 1)
-        dv = a.transpose(0, 2, 1) @ do
-        ds = a * (da - (da * a).sum(2, keepdims=True))
-        dq, dk = ds @ k * np.float32(DIM**-0.5), ds.transpose(0, 2, 1) @ q
-        dq, dk, dv = (y.reshape(-1, DIM) for y in (dq, dk, dv))
-        dx = dh + dq @ self.q.T + dk @ self.k.T + dv @ self.v.T
-        grads = [dx.reshape(n, WINDOW, DIM).sum(0), flat.T @ dq, flat.T @ dk, flat.T @ dv, o.T @ dh, h.T @ du, du.sum(0), u.T @ dg, g.T @ d, d.sum(0)]
+        do = dh @ self.o.T
+        back = np.empty((n * WINDOW, DIM + 1), np.float32)  # the last column takes away what the division brings in
+        np.divide(do, sums, out=back[:, :DIM])
+        back[:, DIM:] = -(back[:, :DIM] * o) @ _ONES[:DIM]
+        back = back.reshape(n, WINDOW, DIM + 1)
+        ds = back @ v.transpose(0, 2, 1)
+        ds *= a
+        dqkv = np.empty((n, WINDOW, 3 * DIM), np.float32)
+        np.matmul(ds, k, out=dqkv[:, :, :DIM])
+        np.matmul(ds.transpose(0, 2, 1), q, out=dqkv[:, :, DIM : 2 * DIM])  # q is scaled already
+        np.matmul(a.transpose(0, 2, 1), back[:, :, :DIM], out=dqkv[:, :, 2 * DIM :])
+        dqkv[:, :, :DIM] *= np.float32(DIM**-0.5)
+        dqkv = dqkv.reshape(-1, 3 * DIM)
+        dx = dqkv @ np.concatenate([self.q, self.k, self.v], 1).T
+        dx += dh
+        into = flat.T @ dqkv
+        parts = [into[:, i * DIM : (i + 1) * DIM] for i in range(3)]
+        grads = [dx.reshape(n, -1).sum(0).reshape(WINDOW, DIM), *parts, o.T @ dh, h.T @ du, du.sum(0), u.T @ dg, g.T @ d, d.sum(0)]
         return grads, dx, loss
 
-    def fit(self, chunks: Iterator[tuple[np.ndarray, np.ndarray]], passes: int = 1, batch: int = 96, rate: float = 8e-3, seed: int = 5) -> tuple[int, np.ndarray]:
+    def fit(self, chunks: Iterator[tuple[np.ndarray, np.ndarray]], passes: int = 1, batch: int = 128, rate: float = 8e-3, seed: int = 5) -> tuple[int, np.ndarray]:
         """Adam over all windows of every chunk (flat ids, bounds) in random order; windows seen, and how often each id was."""
         one_blas_thread()
         r = np.random.default_rng(seed)
-        first, second = [np.zeros_like(w) for w in self.weights()], [np.zeros_like(w) for w in self.weights()]
+        now = self.packed()
+        first, second = np.zeros_like(now), np.zeros_like(now)
         squares = np.full(len(self.embed), 1e-8, np.float32)  # of embeddings, by row
         uses, seen, step = np.zeros(len(self.embed), np.int64), 0, 0
+        kind = id_type(len(self.embed))
         for flat, bounds in chunks:
             t, nxt, real, _, _ = windows(flat, bounds, self.end, WINDOW)
             order = np.concatenate([r.permutation(len(t)) for _ in range(passes)])
             for rows in (order[lo : lo + batch] for lo in range(0, len(order), batch)):
                 step += 1
-                grads, dx, _ = self.gradient(t[rows], nxt[rows], real[rows])
-                for w, g, m, s in zip(self.weights(), grads, first, second, strict=True):
-                    m += 0.1 * (g - m)
-                    s += 0.01 * (g * g - s)
-                    w -= (rate * (m / (1 - 0.9**step)) / (np.sqrt(s / (1 - 0.99**step)) + 1e-8)).astype(np.float32)
-                used = t[rows].reshape(-1)
-                by_id = np.argsort(used, kind="stable")
-                ids, head = np.unique(used[by_id], return_index=True)
+                own = t[rows]
+                grads, dx, _ = self.gradient(own, nxt[rows], real[rows])
+                g = np.concatenate([x.reshape(-1, DIM) for x in grads])
+                first += np.float32(0.1) * (g - first)
+                second += np.float32(0.01) * (g * g - second)
+                now -= np.float32(rate / (1 - 0.9**step)) * first / (np.sqrt(second * np.float32(1 / (1 - 0.99**step))) + np.float32(1e-8))
+                self.unpack(now)
+                used = own.reshape(-1).astype(kind)
+                by_id = np.argsort(used, kind="stable")  # two bytes each: sorted by their digits
+                used = used[by_id]
+                head = np.flatnonzero(np.concatenate([[True], used[1:] != used[:-1]]))
+                ids = used[head]
                 g = np.add.reduceat(dx[by_id], head, axis=0)
-                squares[ids] += (g * g).mean(1)
-                self.embed[ids] -= 8 * rate * g / np.sqrt(squares[ids])[:, None]
+                squares[ids] += (g * g) @ _ONES[:DIM, 0] / np.float32(DIM)
+                self.embed[ids] -= np.float32(8 * rate) * g / np.sqrt(squares[ids])[:, None]
                 uses[ids] += np.diff(np.append(head, len(used)))
                 seen += len(rows)
         return seen, uses
 
-    def score(self, flat: np.ndarray, bounds: np.ndarray, batch: int = 256) -> np.ndarray:
+    def score(self, flat: np.ndarray, bounds: np.ndarray, batch: int = 128) -> np.ndarray:
         """log10 probability of each row: its ids and the end."""
         t, nxt, real, fresh, row = windows(flat, bounds, self.end)
         sums = np.zeros(len(bounds) - 1)
         for lo in range(0, len(t), batch):
             flat_, *_, o = self.attend(t[lo : lo + batch])
-            own, place = np.nonzero(real[lo : lo + batch] & fresh[lo : lo + batch])
-            at = own * WINDOW + place
+            at = np.flatnonzero(real[lo : lo + batch] & fresh[lo : lo + batch])
             z = self.dense(flat_[at], o[at])[0]
             target = nxt[lo : lo + batch].reshape(-1)[at]
-            p = z[np.arange(len(at)), self.cls[target]] + self.share[target] - np.log(np.exp(z).sum(1))
-            sums += np.bincount(row[lo : lo + batch][own], p, len(sums))
+            hit = z[np.arange(len(at)), self.cls[target]]
+            p = hit + self.share[target] - np.log((np.exp(z, out=z) @ _ONES[:CLASSES])[:, 0])
+            sums += np.bincount(row[lo : lo + batch][at // WINDOW], p, len(sums))
         return sums / np.log(10)
 
 
@@ -220,11 +276,11 @@ def id_type(size: int) -> np.dtype:
 
 def encode(batches: Iterator[pa.RecordBatch], bpe: Bpe) -> Iterator[pa.RecordBatch]:
     """(doc_id, held_out, text, ids): the subword ids of whole texts, two bytes each if the vocabulary allows, or four."""
-    kind = id_type(bpe.size)
+    kind, coder = id_type(bpe.size), Subwords(bpe)
     for batch in batches:
         data, offsets = utf8(batch.column(2))
         for a, b in slices(offsets, SLICE):
-            _, _, flat, bounds = subwords(bpe, LOWER[data[offsets[a] : offsets[b]]], offsets[a : b + 1] - offsets[a])
+            flat, bounds = coder(LOWER[data[offsets[a] : offsets[b]]], offsets[a : b + 1] - offsets[a])
             ids = pa.Array.from_buffers(pa.binary(), b - a, [None, pa.py_buffer((bounds * kind.itemsize).astype(np.int32)), pa.py_buffer(flat.astype(kind))])
             yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a).cast(pa.int64()), *(c.slice(a, b - a) for c in batch.columns[1:]), ids], names=["doc_id", "held_out", "text", "ids"])
 
