@@ -1,8 +1,10 @@
 """Language identification: multinomial naive Bayes over hashed character n-grams.
 
-Counts of n-grams (1 to 3 code points, hashed to a fixed number of bins) are gathered from every training document;
-the log-probability matrix (languages x bins, a fixed size for each language) is sent to the executors once, and
-batches are scored as sparse rows: one gather of matrix rows and one sum for each document.
+Counts of n-grams (1 to 3 code points, hashed to a fixed number of bins) and of documents are gathered from every
+training document; the log-probability matrix (bins x languages) and the log of each language's share of the training
+documents are sent to the executors, and batches are scored as sparse rows: one gather of matrix rows and one sum for
+each document. More languages than `GROUP` go out as several matrices of at most that many languages, each scored in a
+pass of its own, so that no broadcast grows with their number; the best of all is taken, and the posterior is over all.
 
 Edge cases: a null text, one without a letter, or a model without any language gives `und` with score 0. Ties go to
 the language that sorts first. An empty table gives an empty result; other columns are ignored.
@@ -18,10 +20,10 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import fold, table
+from .common import fold, materialise, table
 
 BINS = 1 << 15
-MAX_LANGUAGES = 512
+GROUP = 128  # languages of one matrix: 16 MiB
 _LETTER = re.compile(r"[^\W\d_]")
 _MULT = (0x9E3779B1, 0x85EBCA77, 0xC2B2AE3D)
 
@@ -54,8 +56,8 @@ def _blocks(batch: pa.RecordBatch, limit: int = 400_000) -> Iterator[tuple[int,
         yield lo, batch.num_rows, run
 
 
-def train(docs: DataFrame, bins: int = BINS) -> tuple[list[str], np.ndarray]:
-    """Languages and their log-probabilities (bins x languages), from all rows with a language."""
+def train(docs: DataFrame, bins: int = BINS) -> list[tuple[list[str], np.ndarray, np.ndarray]]:
+    """Groups of languages with the logs of their shares and of their n-grams (bins x languages), from all rows with a language."""
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: dict[str, np.ndarray] = {}
@@ -64,8 +66,9 @@ def train(docs: DataFrame, bins: int = BINS) -> tuple[list[str], np.ndarray]:
             for lo, hi, texts in _blocks(batch):
                 flat, bounds = grams(texts, bins)
                 for lang in sorted(set(langs[lo:hi])):
-                    mine = np.repeat([x == lang for x in langs[lo:hi]], np.diff(bounds))
-                    got = np.bincount(flat[mine], minlength=bins)
+                    own = [x == lang for x in langs[lo:hi]]
+                    got = np.bincount(flat[np.repeat(own, np.diff(bounds))], minlength=bins + 1)
+                    got[bins] = sum(own)  # the last entry counts documents
                     seen[lang] = seen[lang] + got if lang in seen else got
             while len(seen) > 64:  # memory of a task stays bounded however many languages there are
                 yield _rows(*seen.popitem())
@@ -77,46 +80,63 @@ def train(docs: DataFrame, bins: int = BINS) -> tuple[list[str], np.ndarray]:
         return pa.RecordBatch.from_arrays([pa.array([lang] * len(at), pa.string()), pa.array(at, pa.int64()), pa.array(got[at], pa.int64())], names=["lang", "bin", "n"])
 
     known = docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull()).select("text", "lang")
-    sums = known.mapInArrow(count, "lang string, bin long, n long").groupBy("lang", "bin").agg(F.sum("n").alias("n"))
-    got = sums.groupBy("lang").agg(F.collect_list("bin").alias("bins"), F.collect_list("n").alias("counts")).limit(MAX_LANGUAGES + 1).collect()
-    if len(got) > MAX_LANGUAGES:
-        raise ValueError(f"more than {MAX_LANGUAGES} languages: the model's size has no bound")
-    langs = sorted(r.lang for r in got)
-    table_ = np.ones((bins, len(langs)))
-    for r in got:
-        table_[np.asarray(r.bins, np.intp), langs.index(r.lang)] += np.asarray(r["counts"], float)
-    return langs, np.log(table_ / table_.sum(0)).astype(np.float32)
-
-
-def classify(docs: DataFrame, langs: list[str], logs: np.ndarray) -> DataFrame:
-    """doc_id, held_out (if given), predicted language and its posterior probability under equal priors."""
-    model = docs.sparkSession.sparkContext.broadcast((langs, logs))
-    bins = len(logs)
-
-    def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        names, matrix = model.value
-        for batch in batches:
-            preds, scores = [], []
-            for _, _, texts in _blocks(batch):
-                flat, bounds = grams(texts, bins)
-                k = len(names)
-                sums = np.zeros((len(texts), max(1, k)))
-                size = np.diff(bounds)
-                some = np.flatnonzero(size)
-                if k and len(some):
-                    sums[some] = np.add.reduceat(matrix[flat], bounds[:-1][some], axis=0, dtype=np.float64)
-                best = sums.argmax(1)
-                top = 1.0 / np.exp(sums - sums.max(1, keepdims=True)).sum(1)
-                for i, text in enumerate(texts):
-                    ok = k and text is not None and _LETTER.search(text)
-                    preds.append(names[best[i]] if ok else "und")
-                    scores.append(float(top[i]) if ok else 0.0)
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id").cast(pa.int64()), batch.column("held_out"), pa.array(preds, pa.string()), pa.array(scores, pa.float64())], names=["doc_id", "held_out", "lang_pred", "score"])
-
-    return docs.select("doc_id", "held_out", "text").mapInArrow(score, "doc_id long, held_out boolean, lang_pred string, score double")
+    sums = materialise(known.mapInArrow(count, "lang string, bin long, n long").groupBy("lang", "bin").agg(F.sum("n").alias("n")), "language-counts")
+    shares = [(r.lang, r.n) for r in sums.where(F.col("bin") == bins).orderBy("lang").select("lang", "n").toLocalIterator()]
+    total, out = sum(n for _, n in shares), []
+    for lo in range(0, len(shares), GROUP):
+        own = shares[lo : lo + GROUP]
+        langs = [k for k, _ in own]
+        got = sums.where(F.col("lang").between(langs[0], langs[-1]) & (F.col("bin") < bins)).groupBy("lang").agg(F.collect_list("bin").alias("bins"), F.collect_list("n").alias("counts")).collect()  # GROUP rows of BINS counts at most
+        matrix = np.ones((bins, len(langs)))
+        for r in got:
+            matrix[np.asarray(r.bins, np.intp), langs.index(r.lang)] += np.asarray(r["counts"], float)
+        out.append((langs, np.log([n / total for _, n in own]), np.log(matrix / matrix.sum(0)).astype(np.float32)))
+    return out
+
+
+def posteriors(texts: list[str | None], prior: np.ndarray, matrix: np.ndarray) -> np.ndarray:
+    """(texts x languages): log of the joint probability of each text and language."""
+    flat, bounds = grams(texts, len(matrix))
+    sums = np.tile(prior, (len(texts), 1))
+    some = np.flatnonzero(np.diff(bounds))
+    if len(some):
+        sums[some] += np.add.reduceat(matrix[flat], bounds[:-1][some], axis=0, dtype=np.float64)
+    return sums
+
+
+_RESULT = "doc_id long, held_out boolean, text string, lang_pred string, best double, log_total double"
+
+
+def classify(docs: DataFrame, model: list[tuple[list[str], np.ndarray, np.ndarray]]) -> DataFrame:
+    """doc_id, held_out, predicted language and its posterior probability; one pass over the texts for each matrix."""
+    context = docs.sparkSession.sparkContext
+    rows = docs.select("doc_id", "held_out", "text", F.lit(None).cast("string").alias("lang_pred"), F.lit(None).cast("double").alias("best"), F.lit(None).cast("double").alias("log_total"))
+    for k, part in enumerate(model):
+        shared, last = context.broadcast(part), k == len(model) - 1
+
+        def score(batches: Iterator[pa.RecordBatch], shared=shared, last=last) -> Iterator[pa.RecordBatch]:
+            langs, prior, matrix = shared.value
+            for batch in batches:
+                pred, best, total = (batch.column(i).to_pylist() for i in (3, 4, 5))
+                for lo, hi, texts in _blocks(batch):
+                    sums = posteriors(texts, prior, matrix)
+                    top = sums.argmax(1)
+                    high = sums[np.arange(hi - lo), top]
+                    logs = high + np.log(np.exp(sums - high[:, None]).sum(1))
+                    for i, text in enumerate(texts):
+                        at = lo + i
+                        if text is None or not _LETTER.search(text):
+                            continue
+                        if pred[at] is None or high[i] > best[at]:
+                            pred[at], best[at] = langs[top[i]], float(high[i])
+                        total[at] = float(logs[i]) if total[at] is None else float(np.logaddexp(total[at], logs[i]))
+                text = pa.nulls(batch.num_rows, pa.string()) if last else batch.column(2)
+                yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), batch.column(1), text, pa.array(pred, pa.string()), pa.array(best, pa.float64()), pa.array(total, pa.float64())], names=[x.split()[0] for x in _RESULT.split(", ")])
+
+        rows = rows.mapInArrow(score, _RESULT)
+    return rows.select(F.col("doc_id").cast("long").alias("doc_id"), "held_out", F.coalesce("lang_pred", F.lit("und")).alias("lang_pred"), F.coalesce(F.exp(F.col("best") - F.col("log_total")), F.lit(0.0)).alias("score"))
 
 
 def op8_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = fold(table(spark, sf_dir, "documents"), 4).withColumn("held_out", F.col("_fold") == 2)
-    langs, logs = train(docs.where(~F.col("held_out")))
-    return classify(docs, langs, logs)
+    return classify(docs, train(docs.where(~F.col("held_out"))))

@@ -4,8 +4,10 @@ Bytes are embedded, learned filters of 8 bytes slide over the whole text in step
 max-pooled over overlapping chunks of 512 bytes (step 256), and the chunk features are combined (mean, maximum
 and minimum over all chunks) into one probability. Nothing but the bytes of the text is an input.
 
-The network is fitted on the driver on a bounded sample: at most `per_class` labelled rows of each class, in the
-order of a hash of doc_id, each cut to `train_chars` characters. Scoring covers all bytes of every text.
+The network is fitted on the driver on a bounded sample of the labelled documents that are there: at most `per_class`
+rows of each class, in the order of a hash of doc_id. A text of more than `train_chars` characters is learned from by
+`PIECES` pieces of equal length spread evenly over the whole text, ends included, so that memory stays bounded. Scoring
+covers all bytes of every text.
 
 Edge cases: a null text counts as empty, and an empty text gets a score like any other; labels that are null are
 ignored and the least label counts where a doc_id has several; with labels of one class or none the score is that
@@ -18,7 +20,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import fold, in_sample, one_blas_thread, slices, table, utf8
@@ -28,6 +30,7 @@ GROUP = STEP * DIM
 BLOCK = 64  # conv positions of half a chunk
 PAD = 256
 THRESHOLD = 0.3
+PIECES = 16
 
 
 def padded(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -159,24 +162,29 @@ def joined(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
     return np.frombuffer(b"".join(texts), np.uint8), np.concatenate([[0], np.cumsum([len(t) for t in texts])]).astype(np.int64)
 
 
+def spread(text: str, train_chars: int) -> Column:
+    """A text of at most train_chars characters, or that many in PIECES pieces spread over all of it."""
+    size, length = F.length(text), train_chars // PIECES
+    starts = [F.floor((size - length) * k / (PIECES - 1)).cast("int") + 1 for k in range(PIECES)]
+    return F.when(size <= train_chars, F.col(text)).otherwise(F.concat(*(F.substring(text, at, length) for at in starts)))
+
+
 def sample(docs: DataFrame, labels: DataFrame, per_class: int, train_chars: int) -> list:
     """At most per_class rows of each class, by a hash of doc_id: a bounded number of bounded texts."""
     known = labels.where(F.col("quality").isin(0, 1)).groupBy("doc_id").agg(F.min("quality").cast("int").alias("quality"))
     known = fold(known, 5).where("_fold <> 0").select("doc_id", "quality", F.xxhash64("doc_id").alias("_order"))
+    known = known.join(docs.select("doc_id").hint("merge"), "doc_id", "left_semi")
     sizes = {r.quality: r["count"] for r in known.groupBy("quality").count().collect()}
     picked = None
     for q in (0, 1):
-        one = known.where(F.col("quality") == q).where(in_sample("doc_id", sizes.get(q, 0), 2 * per_class)).orderBy("_order", "doc_id").limit(2 * per_class)
+        one = known.where(F.col("quality") == q).where(in_sample("doc_id", sizes.get(q, 0), per_class)).orderBy("_order", "doc_id").limit(per_class)
         picked = one if picked is None else picked.union(one)
-    texts = docs.select("doc_id", F.substring(F.coalesce("text", F.lit("")), 1, train_chars).alias("text"))
-    got = texts.join(F.broadcast(picked), "doc_id").select("doc_id", "quality", "_order", "text")
-    rows = []
-    for q in (0, 1):  # labels may name documents that are not there: twice as many ids are looked up
-        rows += got.where(F.col("quality") == q).orderBy("_order", "doc_id").limit(per_class).collect()
-    return rows
+    texts = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).select("doc_id", spread("text", train_chars).alias("text"))
+    got = texts.join(F.broadcast(picked), "doc_id").groupBy("doc_id", "quality", "_order").agg(F.min("text").alias("text"))  # 2 * per_class rows
+    return got.orderBy("_order", "doc_id").collect()
 
 
-def train(docs: DataFrame, labels: DataFrame, per_class: int = 1500, train_chars: int = 16_384) -> ByteNet:
+def train(docs: DataFrame, labels: DataFrame, per_class: int = 1500, train_chars: int = 32_768) -> ByteNet:
     rows = sample(docs, labels, per_class, train_chars)
     return ByteNet().fit([r.text.encode() for r in rows], np.array([r.quality for r in rows], float))
 
