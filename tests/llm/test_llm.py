@@ -382,6 +382,25 @@ def test_proximity(spark):
     docs = spark.createDataFrame([(1, "zebra x x quagga common common"), (2, "zebra " + "common " * 30 + "quagga"), (3, None)], "doc_id long, text string")
     bench = spark.createDataFrame([(7, "common common zebra quagga")], "item_id long, text string")
     assert [tuple(r) for r in contamination.proximity(docs, bench, 5).select("item_id", "doc_id", "gap").collect()] == [(7, 1, 3)]
+    absent = spark.createDataFrame([(8, "common nowhere zebra quagga")], "item_id long, text string")  # a term that never occurs is none of the two
+    assert [tuple(r) for r in contamination.proximity(docs, absent, 5).select("item_id", "doc_id", "gap").collect()] == [(8, 1, 3)]
+
+
+def test_oracles_agree(spark):
+    """Each operator with SQL against DuckDB on whole tables."""
+    import duckdb
+
+    d = "/root/testdata/sf0.001"
+    con = duckdb.connect()
+    for name in ("documents", "benchmark"):
+        con.execute(f"CREATE VIEW {name} AS SELECT * FROM '{d}/{name}.parquet'")
+    for name, sql in ORACLES.items():
+        want = con.execute(sql).df()
+        got = QUERIES[name](spark, d).toPandas()
+        assert sorted(got.columns) == sorted(want.columns), name
+        key = ["doc_id"]
+        got, want = (x[sorted(x.columns)].sort_values(key).reset_index(drop=True) for x in (got, want))
+        pd.testing.assert_frame_equal(got, want, check_dtype=False)
 
 
 # ---------------------------------------------------------------- 7
