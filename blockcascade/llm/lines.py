@@ -199,3 +199,28 @@ def stage_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     if "n_chars" in docs.columns:
         new["n_chars"] = F.when(F.col(removed) > 0, F.length(kept)).otherwise(F.col("n_chars")).cast(docs.schema["n_chars"].dataType).alias("n_chars")
     return out.select(*(new.get(c, F.col(f"`{c}`")) for c in docs.columns))
+
+
+ORACLE = r"""
+WITH ls AS (
+  SELECT doc_id, unnest(string_split(text, chr(10))) AS x, unnest(range(0, len(string_split(text, chr(10))))) AS line FROM documents WHERE text IS NOT NULL
+), cut AS (
+  SELECT doc_id, line, x, list_filter(regexp_split_to_array(x, '[\x20\x09-\x0D]+'), lambda y: y <> '') AS w FROM ls
+), seq AS (
+  SELECT doc_id, line, w, array_to_string(w, ' ') AS s, row_number() OVER (ORDER BY doc_id, line) AS o FROM cut WHERE len(w) > 0
+), early AS (SELECT s, any_value(w) AS w, min(o) AS o FROM seq GROUP BY s),
+part AS (SELECT s, o, i, array_to_string(list_concat(w[:i - 1], w[i + 1:]), ' ') AS g FROM (SELECT s, w, o, unnest(range(1, len(w) + 1)) AS i FROM early WHERE len(w) > 1)),
+shorter AS (SELECT g, min(o) AS m FROM part GROUP BY g),
+placed AS (SELECT g, i, min(o) AS m FROM part GROUP BY g, i),
+near AS (
+  SELECT e.o FROM early e JOIN shorter ON g = s WHERE m < e.o AND len(w) > 1
+  UNION SELECT p.o FROM part p JOIN early e ON e.s = p.g WHERE e.o < p.o AND len(e.w) > 1
+  UNION SELECT p.o FROM part p JOIN placed q ON q.g = p.g AND q.i = p.i WHERE m < p.o
+), gone AS (
+  SELECT doc_id, line FROM seq JOIN early USING (s) WHERE early.o < seq.o
+  UNION SELECT doc_id, line FROM seq JOIN near USING (o)
+), n AS (SELECT doc_id, count(*) AS n FROM gone GROUP BY doc_id),
+kept AS (SELECT doc_id, string_agg(x, chr(10) ORDER BY line) AS t FROM ls ANTI JOIN gone USING (doc_id, line) GROUP BY doc_id)
+SELECT doc_id, CAST(coalesce(len(string_split(text, chr(10))), 0) AS BIGINT) AS n_lines, coalesce(n, 0) AS n_removed, sha256(coalesce(t, '')) AS kept_sha256
+FROM documents LEFT JOIN n USING (doc_id) LEFT JOIN kept USING (doc_id)
+"""

@@ -19,5 +19,7 @@ QUERIES = {
 ORACLES: dict[str, str] = {
     "op3_minhash_near_dedup": neardup.ORACLE,
     "op4_quality_rules": rules.ORACLE,
+    "op5_substring_dedup": windows.ORACLE,
     "op6_benchmark_decontamination": contamination.ORACLE,
+    "op7_line_dedup": lines.ORACLE,
 }

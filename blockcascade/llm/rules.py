@@ -2,18 +2,22 @@
 
 A document's histogram of character classes and its histogram of common words are compared with the same histograms
 of each language, summed over all documents of that language in the corpus, by Jensen-Shannon distance (base 2, 0 to
-1). A document passes if one language is near enough in both. Documents of fewer than `MIN_DIVERGENCE_WORDS` words
-are too short to judge by divergence and pass on the base rules alone.
+1). A document passes if a language with a word list, or its own language whichever that is, is near enough in both.
+Documents of fewer than `MIN_DIVERGENCE_WORDS` words are too short to judge by divergence and pass on the base rules
+alone.
 
-Texts are read once: the counts are written to the scratch folder, and references and verdicts come from there.
+Texts are read once: the counts are written to the scratch folder, and references and verdicts come from there. The
+references of languages without a word list stay in a table that documents meet by their language.
 
-Edge cases: a null text has no words and fails the base rules; without any reference (no language of the list in the
-corpus) nobody fails by divergence; a null language is in no reference; equal rows repeated give equal results; an
-empty table gives an empty result; other columns are ignored.
+Edge cases: a null text has no words and fails the base rules; a document that has no reference to be held against
+doesn't fail by divergence; a null language is in no reference, and such documents are held against the listed
+languages alone; equal rows repeated give equal results; an empty table gives an empty result; other columns are ignored.
 """
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -94,49 +98,54 @@ def features(docs: DataFrame) -> DataFrame:
     return out.select("doc_id", "lang", "w.*", "n_symbols", "n_dup_lines", F.concat("classes", F.array(F.col("n_chars") - F.aggregate("classes", F.lit(0).cast("long"), lambda a, x: a + x))).alias("classes"))
 
 
-def references(counts: DataFrame) -> dict[str, tuple[list[float], list[float]]]:
-    """For each language of the list that the corpus has: shares of character classes and of common words (last: all others)."""
+def references(counts: DataFrame) -> DataFrame:
+    """(lang, c, w): for each language of the corpus the shares of character classes and of common words (last: all others)."""
     sums = [F.sum(F.col("classes")[i]).alias(f"c{i}") for i in range(len(CLASSES) + 1)] + [F.sum(F.col("common")[i]).alias(f"w{i}") for i in range(len(WORDS))]
-    rows = counts.where(F.col("lang").isin(list(COMMON))).groupBy("lang").agg(F.sum("n_words").alias("n"), *sums).collect()  # a row for each language of the list
-    out = {}
-    for r in rows:
-        c, w = [r[f"c{i}"] for i in range(len(CLASSES) + 1)], [r[f"w{i}"] for i in range(len(WORDS))]
-        if r.n and sum(c):
-            out[r.lang] = [x / sum(c) for x in c], [x / r.n for x in [*w, r.n - sum(w)]]
-    return out
+    rows = counts.where("lang is not null").groupBy("lang").agg(F.sum("n_words").alias("n"), *sums)
+    c, w = F.array(*(f"c{i}" for i in range(len(CLASSES) + 1))), F.array(*(f"w{i}" for i in range(len(WORDS))))
+    zero = F.lit(0).cast("long")
+    rows = rows.select("lang", "n", c.alias("c"), w.alias("w"), F.aggregate(c, zero, lambda a, x: a + x).alias("t"), F.aggregate(w, zero, lambda a, x: a + x).alias("u")).where("n > 0 and t > 0")
+    return rows.select("lang", F.transform("c", lambda x: x / F.col("t")).alias("c"), F.transform(F.concat("w", F.array(F.col("n") - F.col("u"))), lambda x: x / F.col("n")).alias("w"))
 
 
-def js_distance(p: Column, q: list[float]) -> Column:
-    """Jensen-Shannon distance of a histogram of shares and a fixed one."""
+def js_distance(p: Column, q: list[float] | Column) -> Column:
+    """Jensen-Shannon distance of two histograms of shares."""
     zero = F.lit(0.0)
 
     def part(x: Column, m: Column) -> Column:
         return F.when(x > 0, x * F.log2(x / m)).otherwise(zero)
 
-    terms = F.zip_with(p, F.array(*map(F.lit, q)), lambda x, y: part(x, (x + y) / 2) + part(y, (x + y) / 2))
+    other = q if isinstance(q, Column) else F.array(*map(F.lit, q))
+    terms = F.zip_with(p, other, lambda x, y: part(x, (x + y) / 2) + part(y, (x + y) / 2))
     return F.sqrt(F.greatest(zero, F.aggregate(terms, zero, lambda a, x: a + x) / 2))
 
 
-def distances(counts: DataFrame, refs: dict[str, tuple[list[float], list[float]]]) -> DataFrame:
-    """Adds `near`: for each reference language the distances (by classes, by common words)."""
-    total = F.aggregate("classes", F.lit(0).cast("long"), lambda a, x: a + x)
-    p = counts.withColumn("_t", F.greatest(total, F.lit(1))).withColumn("_p", F.transform("classes", lambda x: x / F.col("_t")))
-    rest = F.col("n_words") - F.aggregate("common", F.lit(0).cast("long"), lambda a, x: a + x)
-    p = p.withColumn("_q", F.transform(F.concat("common", F.array(rest)), lambda x: x / F.greatest(F.col("n_words"), F.lit(1))))
-    near = [F.struct(F.lit(k).alias("lang"), js_distance(F.col("_p"), c).alias("classes"), js_distance(F.col("_q"), w).alias("common")) for k, (c, w) in sorted(refs.items())]
-    return p.withColumn("near", F.array(*near)).drop("_t", "_p", "_q")
+def shares(counts: DataFrame) -> DataFrame:
+    """Adds p and q: a document's shares of character classes and of common words (last: all others)."""
+    zero = F.lit(0).cast("long")
+    total = F.greatest(F.aggregate("classes", zero, lambda a, x: a + x), F.lit(1))
+    rest = F.col("n_words") - F.aggregate("common", zero, lambda a, x: a + x)
+    p = counts.withColumn("_t", total).withColumn("p", F.transform("classes", lambda x: x / F.col("_t")))
+    return p.withColumn("q", F.transform(F.concat("common", F.array(rest)), lambda x: x / F.greatest(F.col("n_words"), F.lit(1)))).drop("_t")
+
+
+def near(c: list[float] | Column, w: list[float] | Column) -> Column:
+    return (js_distance(F.col("p"), c) <= MAX_CLASS) & (js_distance(F.col("q"), w) <= MAX_COMMON)
 
 
 def judge(docs: DataFrame) -> DataFrame:
     """Base counts, base verdict and final verdict of every document."""
     counts = materialise(features(docs), "rules-features")
     refs = references(counts)
+    listed = refs.where(F.col("lang").isin(list(COMMON))).orderBy("lang").collect()  # a row for each language of the list
+    own = refs.where(~F.col("lang").isin(list(COMMON)))
     base = (F.col("n_words") < MIN_WORDS) | (100 * F.col("n_repeat_words") > MAX_REPEATED * F.col("n_words"))
-    fits = F.lit(True)
-    if refs:
-        counts = distances(counts, refs)
-        fits = (F.col("n_words") < MIN_DIVERGENCE_WORDS) | F.exists("near", lambda x: (x["classes"] <= MAX_CLASS) & (x["common"] <= MAX_COMMON))
-    return counts.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", base.alias("base_failed"), (~base & fits).alias("kept"))
+    rows = shares(counts).join(own.withColumnsRenamed({"c": "own_c", "w": "own_w"}), "lang", "left")
+    fits = [F.col("n_words") < MIN_DIVERGENCE_WORDS, F.col("own_c").isNotNull() & near(F.col("own_c"), F.col("own_w")), *(near(list(r.c), list(r.w)) for r in listed)]
+    if not listed:
+        fits.append(F.col("own_c").isNull())
+    passed = reduce(lambda x, y: x | y, fits)
+    return rows.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", base.alias("base_failed"), (~base & passed).alias("kept"))
 
 
 def op4_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -174,10 +183,10 @@ com AS (
   UNION ALL SELECT doc_id, lang, 'w', '', n_words - sum(x), n_words FROM com GROUP BY doc_id, lang, n_words
 ), ref AS (
   SELECT lang AS ref, kind, k, sum(x) / (SELECT sum(total) FROM (SELECT DISTINCT doc_id, total FROM hist h2 WHERE h2.lang = h.lang AND h2.kind = h.kind)) AS q
-  FROM hist h WHERE lang IN ({langs}) GROUP BY lang, kind, k
+  FROM hist h WHERE lang IS NOT NULL GROUP BY lang, kind, k
 ), js AS (
   SELECT doc_id, ref, kind, sqrt(greatest(0, sum({term('p')} + {term('q')}) / 2)) AS js
-  FROM (SELECT doc_id, kind, k, x / greatest(total, 1) AS p FROM hist) JOIN ref USING (kind, k) GROUP BY doc_id, ref, kind
+  FROM (SELECT doc_id, lang, kind, k, x / greatest(total, 1) AS p FROM hist) JOIN ref USING (kind, k) WHERE ref IN ({langs}) OR ref = lang GROUP BY doc_id, ref, kind
 ), fit AS (
   SELECT doc_id, bool_or(ok) AS ok FROM (
     SELECT doc_id, ref, bool_and(CASE kind WHEN 'c' THEN js <= {MAX_CLASS} ELSE js <= {MAX_COMMON} END) AS ok FROM js GROUP BY doc_id, ref
