@@ -34,6 +34,7 @@ WORDS = sorted({w for ws in COMMON.values() for w in ws})
 CLASSES = ("[^a-z]+", "[^A-Z]+", "[^0-9]+", r"[^\x20\x09-\x0D]+", r"[^.,;:!?'\"()-]+", r"[\x00-\x7F]+")  # what is taken away
 MIN_WORDS, MAX_REPEATED = 10, 20  # base rules: fewest words, largest percentage of repeated words
 MIN_DIVERGENCE_WORDS, MAX_CLASS, MAX_COMMON = 50, 0.28, 0.40
+MOST, SALTS = 4096, 64  # references of a broadcast, about 600 bytes each; tasks that one language is dealt to beyond that
 _SPACE = r"[\x20\x09-\x0D]+"
 
 
@@ -133,14 +134,22 @@ def near(c: list[float] | Column, w: list[float] | Column) -> Column:
     return (js_distance(F.col("p"), c) <= MAX_CLASS) & (js_distance(F.col("q"), w) <= MAX_COMMON)
 
 
+def met(rows: DataFrame, own: DataFrame) -> DataFrame:
+    """Rows with the reference of their language: broadcast up to MOST languages, beyond that joined with each language dealt to SALTS tasks."""
+    if own.limit(MOST + 1).count() <= MOST:
+        return rows.join(F.broadcast(own), "lang", "left")
+    dealt = own.withColumn("_salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    return rows.withColumn("_salt", F.pmod(F.xxhash64("doc_id"), F.lit(SALTS)).cast("int")).join(dealt, ["lang", "_salt"], "left")
+
+
 def judge(docs: DataFrame) -> DataFrame:
     """Base counts, base verdict and final verdict of every document."""
     counts = materialise(features(docs), "rules-features")
     refs = references(counts)
     listed = refs.where(F.col("lang").isin(list(COMMON))).orderBy("lang").collect()  # a row for each language of the list
-    own = refs.where(~F.col("lang").isin(list(COMMON)))
+    own = materialise(refs.where(~F.col("lang").isin(list(COMMON))), "rules-references").withColumnsRenamed({"c": "own_c", "w": "own_w"})
     base = (F.col("n_words") < MIN_WORDS) | (100 * F.col("n_repeat_words") > MAX_REPEATED * F.col("n_words"))
-    rows = shares(counts).join(own.withColumnsRenamed({"c": "own_c", "w": "own_w"}), "lang", "left")
+    rows = met(shares(counts), own)
     fits = [F.col("n_words") < MIN_DIVERGENCE_WORDS, F.col("own_c").isNotNull() & near(F.col("own_c"), F.col("own_w")), *(near(list(r.c), list(r.w)) for r in listed)]
     if not listed:
         fits.append(F.col("own_c").isNull())
