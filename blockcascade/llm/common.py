@@ -31,6 +31,8 @@ def scratch_dir(spark: SparkSession) -> str:
     place = spark.conf.get("spark.checkpoint.dir", None)
     if not place:
         if spark.sparkContext._jsc.sc().getCheckpointDir().isEmpty():
+            if not spark.sparkContext.master.startswith("local[") and spark.sparkContext.master != "local":
+                raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
             spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="blockcascade-"))
         place = spark.sparkContext._jsc.sc().getCheckpointDir().get()
     return place.rstrip("/")
@@ -73,6 +75,18 @@ def in_sample(key: str, n: int, want: int) -> Column:
     return F.pmod(F.xxhash64(F.lit(17), key), F.lit(1 << 30)) < F.lit(int(cut * (1 << 30)))
 
 
+def head_bound(counts: DataFrame, most: int) -> int:
+    """The least power of two that at most `most` rows reach in column n."""
+    rows = counts.groupBy(F.floor(F.log2("n")).cast("int").alias("k")).agg(F.count("*").alias("m")).collect()  # 64 rows at most
+    bound, above = 1 << 62, 0
+    for k, m in sorted(((r.k, r.m) for r in rows), reverse=True):
+        above += m
+        if above > most:
+            break
+        bound = 1 << k
+    return bound
+
+
 # ---------------------------------------------------------------- bytes of an Arrow column
 
 

@@ -34,7 +34,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .bpe import Bpe, default_file
-from .common import LOWER, U64, fold, materialise, one_blas_thread, ragged, release, slices, span_bytes_hashes, table, utf8, word_hashes, words
+from .common import LOWER, U64, fold, head_bound, materialise, one_blas_thread, ragged, release, slices, span_bytes_hashes, table, utf8, word_hashes, words
 
 HEAD = 1 << 17
 END_WORD = np.int64(-0x5EED5EED5EED5EED)
@@ -356,18 +356,6 @@ def fit(ids: DataFrame, size: int, end: int) -> Attention:
     return model
 
 
-def head_bound(counts: DataFrame) -> int:
-    """The least power of two that at most HEAD words reach in number."""
-    rows = counts.groupBy(F.floor(F.log2("n")).cast("int").alias("k")).agg(F.count("*").alias("m")).collect()  # 64 rows at most
-    bound, above = 1 << 62, 0
-    for k, m in sorted(((r.k, r.m) for r in rows), reverse=True):
-        above += m
-        if above > HEAD:
-            break
-        bound = 1 << k
-    return bound
-
-
 def count_words(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         data, offsets = utf8(batch.column(0))
@@ -391,7 +379,7 @@ def score(docs: DataFrame, file: str | None = None) -> DataFrame:
     model = fit(training.select("ids"), bpe.size, bpe.added.get("<|endoftext|>", 0))
     counts = materialise(training.select("text").mapInArrow(count_words, "word long, n long").groupBy("word").agg(F.sum("n").alias("n")), "scoring-counts")
     total = counts.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n"), F.count("*").alias("v")).first()
-    top = counts.where(F.col("n") >= F.lit(head_bound(counts))).toArrow()  # at most HEAD rows
+    top = counts.where(F.col("n") >= F.lit(head_bound(counts, HEAD))).toArrow()  # at most HEAD rows
     head_word, head_n = (np.asarray(top.column(c), np.int64) for c in ("word", "n"))
     order = np.argsort(head_word)
     shared = spark.sparkContext.broadcast((model, head_word[order], np.log10(head_n[order] + 1.0)))

@@ -3,8 +3,8 @@
 The guess count of a value that stands in a credential context is the least over all ways to cut the value into
 known words, dates, repeats, keyboard walks and brute-force spans (dynamic programming over positions, cost in
 log10 guesses). Known words are the fixed ones, whole words of the public byte-level vocabulary by rank, and the words
-of the corpus by the number of documents that hold them outside of credential values (two documents at least; only the
-`HEAD` most frequent go to the executors). Any name that ends in a key word opens a context (DB_PASSWORD, dbPassword,
+of the corpus by the number of documents that hold them outside of credential values (two documents at least; at most the
+`HEAD` most frequent ones, by a bound on their number, go to the driver and the executors). Any name that ends in a key word opens a context (DB_PASSWORD, dbPassword,
 my-token). Values that take more than `min_log10` guesses are reported; guessable ones ("password123") are not.
 Time and memory are linear in the length of a value.
 
@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .bpe import Bpe, default_file
-from .common import table
+from .common import head_bound, materialise, release, table
 
 KINDS = ("assign", "access", "hex", "guess")
 MIN_LOG10 = 8.0
@@ -252,7 +252,9 @@ def known_words(docs: DataFrame) -> Known:
     tokens = (raw[a:b] for a, b in zip(cuts, cuts[1:], strict=False))
     whole = [t[1:].decode() for t in tokens if re.fullmatch(rb" [A-Za-z]{4,24}", t)]
     counts = docs.select("text").mapInArrow(_words_of, "word string, n long").groupBy("word").agg(F.sum("n").alias("n")).where("n > 1")
-    top = [r.word for r in counts.orderBy(F.desc("n"), "word").limit(HEAD).select("word").collect()]
+    counts = materialise(counts, "secrets-words")
+    top = [r.word for r in counts.where(F.col("n") >= F.lit(head_bound(counts, HEAD))).orderBy(F.desc("n"), "word").select("word").collect()]  # at most HEAD rows
+    release(counts)
     known = dict(_RANK)
     for ranked in (whole, top):
         for rank, word in enumerate(ranked):
