@@ -28,6 +28,32 @@ POOLS = {
 }
 
 
+@dataclass(frozen=True)
+class Scheme:
+    """A scheme of one's own: a code from 64 to 255, the kinds it serves, its filter on statistics, and both directions.
+
+    encode(encoder, values, kind, depth, path) gives the body; children go through `encoder.encode`. decode(decoder,
+    buffer, position, kind, n) gives the values and the position after them.
+    """
+
+    name: str
+    code: int
+    kinds: frozenset[str]
+    viable: Callable[[Stats, Options], bool]
+    encode: Callable[[Encoder, Values, str, int, str], bytes]
+    decode: Callable[[Decoder, np.ndarray, int, str, int], tuple[Values, int]]
+
+
+EXTRA: dict[str, Scheme] = {}
+
+
+def register(scheme: Scheme) -> None:
+    """Make a scheme known to this process; pools take it by `Options.adding`. Executors register it in the module that they import."""
+    if scheme.name in SCHEMES or not 64 <= scheme.code < 256 or any(x.code == scheme.code and x.name != scheme.name for x in EXTRA.values()):
+        raise ValueError(f"name or code of {scheme.name} is taken")
+    EXTRA[scheme.name] = scheme
+
+
 @dataclass(frozen=True)
 class Options:
     """Thresholds and defaults; each can be varied."""
@@ -45,6 +71,9 @@ class Options:
     def only(self, *names: str) -> Options:
         return replace(self, pools={k: (v & {*names}) | {"raw"} for k, v in POOLS.items()})
 
+    def adding(self, *names: str) -> Options:
+        return replace(self, pools={k: v | {n for n in names if k in EXTRA[n].kinds} for k, v in self.pools.items()})
+
     def without(self, *names: str) -> Options:
         return replace(self, pools={k: v - {*names} for k, v in self.pools.items()})
 
@@ -102,6 +131,7 @@ def viable(kind: str, s: Stats, o: Options) -> list[str]:
         }.get(name, True)
         if ok and s.n:
             keep.append(name)
+    keep += [x.name for x in EXTRA.values() if x.name in o.pools[kind] and s.n and x.viable(s, o)]
     return keep or ["raw"]
 
 
@@ -128,8 +158,9 @@ class Encoder:
         return out
 
     def encode_as(self, scheme: str, v: Values, kind: str, depth: int, path: str = "") -> bytes:
-        head = bytes([SCHEMES.index(scheme), KINDS.index(kind)]) + len(v).to_bytes(4, "little") + b"\0\0"
-        return head + getattr(self, "_" + scheme)(v, kind, depth - 1, path)
+        own = EXTRA.get(scheme)
+        head = bytes([own.code if own else SCHEMES.index(scheme), KINDS.index(kind)]) + len(v).to_bytes(4, "little") + b"\0\0"
+        return head + (own.encode(self, v, kind, depth - 1, path) if own else getattr(self, "_" + scheme)(v, kind, depth - 1, path))
 
     def _raw(self, v: Values, kind: str, depth: int, path: str) -> bytes:
         if kind == STRING:
@@ -296,18 +327,26 @@ class FixedSelector:
 
 
 class Decoder:
-    """Decodes nodes. mode: `vector`, `scalar` (value by value), `nofuse` (vector without the fused run dictionary)."""
+    """Decodes nodes.
+
+    mode: `vector`, `scalar` (value by value), or `vector` without one of its techniques: `nofuse` (no fused run
+    dictionary), `copy` (dictionary strings are copied one by one), `per_string` (symbol tables decode string by
+    string).
+    """
 
-    def __init__(self, mode: str = "vector", views: bool = True, options: Options = Options()):
-        self.scalar, self.fuse, self.views, self.o = mode == "scalar", mode == "vector", views, options
+    def __init__(self, mode: str = "vector", options: Options = Options()):
+        self.scalar, self.fuse, self.copy, self.per_string, self.o = mode == "scalar", mode not in ("scalar", "nofuse"), mode in ("scalar", "copy"), mode == "per_string", options
 
     def decode(self, buf: np.ndarray, at: int = 0) -> tuple[Values, int]:
         scheme, kind, n = self.head(buf, at)
-        return getattr(self, "_" + scheme)(buf, at + HEADER, kind, n)
+        own = EXTRA.get(scheme)
+        return own.decode(self, buf, at + HEADER, kind, n) if own else getattr(self, "_" + scheme)(buf, at + HEADER, kind, n)
 
     @staticmethod
     def head(buf: np.ndarray, at: int) -> tuple[str, str, int]:
-        return SCHEMES[buf[at]], KINDS[buf[at + 1]], int.from_bytes(buf[at + 2 : at + 6].tobytes(), "little")
+        code = int(buf[at])
+        name = SCHEMES[code] if code < len(SCHEMES) else next(x.name for x in EXTRA.values() if x.code == code)
+        return name, KINDS[buf[at + 1]], int.from_bytes(buf[at + 2 : at + 6].tobytes(), "little")
 
     def _raw(self, buf: np.ndarray, at: int, kind: str, n: int) -> tuple[Values, int]:
         if kind == STRING:
@@ -345,7 +384,7 @@ class Decoder:
         else:
             c, mid = self.decode(buf, at)
             entries, end = self.decode(buf, mid)
-        if self.scalar:
+        if self.copy if kind == STRING else self.scalar:
             items = entries.to_pylist() if kind == STRING else entries.tolist()
             out = [items[i] for i in c.tolist()]
             return (pa.array(out, pa.binary()) if kind == STRING else np.array(out, entries.dtype)), end
@@ -389,9 +428,9 @@ class Decoder:
     def _fsst(self, buf: np.ndarray, at: int, kind: str, n: int) -> tuple[Values, int]:
         table, at = symbols.SymbolTable.from_bytes(buf, at)
         long = int.from_bytes(buf[at : at + 4].tobytes(), "little")
-        pool = table.decode(buf[at + 4 : at + 4 + long], self.scalar)
+        code = buf[at + 4 : at + 4 + long]
         lengths, end = self.decode(buf, at + 4 + long)
-        return strings(lengths, pool), end
+        return strings(lengths, table.decode_each(code, lengths) if self.per_string else table.decode(code, self.scalar)), end
 
 
 def strings(lengths: np.ndarray, pool: np.ndarray) -> pa.Array:

@@ -30,24 +30,45 @@ class SymbolTable:
             if own:
                 own.sort()
                 self.by_length[k] = np.array([x for x, _ in own], U64), np.array([i for _, i in own], np.int64)
+        self.one, self.two = np.full(256, ESCAPE, np.int64), np.full(1 << 16, ESCAPE, np.int64)
+        self.longer = np.zeros(1 << 16, np.int64)  # for each pair of first bytes, a bit for each length of 3 and more that some symbol has
+        for i, x in enumerate(symbols):
+            if len(x) == 1:
+                self.one[x[0]] = i
+            elif len(x) == 2:
+                self.two[x[0] | x[1] << 8] = i
+            else:
+                self.longer[x[0] | x[1] << 8] |= 1 << len(x)
 
     def matches(self, data: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Code and length of the longest symbol at every byte (ESCAPE and 1 where none fits)."""
+        """Code and length of the longest symbol at every byte (ESCAPE and 1 where none fits).
+
+        Symbols of one and two bytes come from tables; longer ones are searched only where their first two bytes stand.
+        """
         n = len(data)
-        ahead = np.zeros(n, U64)
+        code, length = self.one[data], np.ones(n, np.int64)
+        if n < 2:
+            return code, length
         padded = np.concatenate([data, np.zeros(LONGEST, np.uint8)])
-        for k in range(LONGEST):
-            ahead |= padded[k : n + k].astype(U64) << U64(8 * k)
-        code, length = np.full(n, ESCAPE, np.int64), np.ones(n, np.int64)
-        left = np.arange(n)
-        for k in sorted(self.by_length, reverse=True):
+        pair = data[:-1].astype(np.int64) | data[1:].astype(np.int64) << 8
+        two = self.two[pair]
+        hit = two != ESCAPE
+        code[:-1][hit], length[:-1][hit] = two[hit], 2
+        lengths = self.longer[pair]
+        left = np.flatnonzero(lengths)
+        if not len(left):
+            return code, length
+        ahead = np.ndarray((n,), np.dtype("<u8"), padded, strides=(1,))[left]
+        lengths = lengths[left]
+        for k in sorted((k for k in self.by_length if k > 2), reverse=True):
+            some = np.flatnonzero((lengths & (1 << k) != 0) & (left <= n - k))
             keys, ids = self.by_length[k]
-            fits = left[left <= n - k]
-            word = ahead[fits] & _MASK[k]
+            word = ahead[some] & _MASK[k]
             at = np.minimum(np.searchsorted(keys, word), len(keys) - 1)
             hit = keys[at] == word
-            code[fits[hit]], length[fits[hit]] = ids[at[hit]], k
-            left = left[code[left] == ESCAPE]
+            found = some[hit]
+            code[left[found]], length[left[found]] = ids[at[hit]], k
+            lengths[found] = 0
         return code, length
 
     def parse(self, data: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -109,6 +130,22 @@ class SymbolTable:
         out[is_lit] = raw[literal]
         return out
 
+    def decode_each(self, raw: np.ndarray, lengths: np.ndarray) -> np.ndarray:
+        """The same bytes, string by string: the form that whole-block decoding is compared with."""
+        flat, i, out = raw.tolist(), 0, []
+        for size in lengths.tolist():
+            own, got = [], 0
+            while got < size:
+                if flat[i] == ESCAPE:
+                    own.append(bytes([flat[i + 1]]))
+                    i += 2
+                else:
+                    own.append(self.symbols[flat[i]])
+                    i += 1
+                got += len(own[-1])
+            out.append(b"".join(own))
+        return np.frombuffer(b"".join(out), np.uint8)
+
     def to_bytes(self) -> bytes:
         return bytes([len(self.symbols)]) + bytes(map(len, self.symbols)) + b"".join(self.symbols)
 

@@ -39,9 +39,14 @@ def run_starts(df: DataFrame, columns: list[str]) -> DataFrame:
 def block_stats(df: DataFrame, columns: list[str], rows: int = 64_000, approx: bool = False) -> DataFrame:
     """(column_name, file_key, block_id, n, n_null, n_unique, n_runs, min_num, max_num) for each column of each block."""
     blocks = run_starts(assign_blocks(df, rows), columns)
-    distinct = F.approx_count_distinct if approx else F.count_distinct
     kinds = dict(df.dtypes)
 
+    def distinct(c: str) -> Column:
+        """Sets of a block's values are bounded by its rows; several count(DISTINCT) would copy each row once for each of them."""
+        if approx:
+            return F.approx_count_distinct(c)
+        return F.size(F.collect_set(F.col(c) + F.lit(0.0) if kinds[c] in ("double", "float") else F.col(c))).cast("long")
+
     def number(c: str) -> Column:
         t = kinds[c]
         if t.startswith("timestamp"):

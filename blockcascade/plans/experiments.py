@@ -1,7 +1,7 @@
-"""Experiments over column blocks: each block of each column is one row, and a task measures what it holds.
+"""Experiments over column blocks of all tables, long texts included.
 
-`cells` brings the blocks of many tables into one long table (raw cells), `measure` applies a function to each, and
-the workloads add up what comes back. Nothing is gathered but sums.
+`measure` reads each column alone (Parquet fetches no other), cuts it into blocks inside the task and applies a function
+to every block there: nothing is shuffled but sums. Times are taken inside the tasks.
 """
 
 from __future__ import annotations
@@ -14,55 +14,54 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.pandas.types import to_arrow_schema
 
 from blockcascade import catalog
 from blockcascade.functions import cascade, decimals, xor
 from blockcascade.functions.cascade import Options, SampleSpec
-from blockcascade.functions.codec import decode_cell, kind_of, to_physical
+from blockcascade.functions.codec import kind_of, to_physical
 from blockcascade.functions.values import DOUBLE, INT, LONG, STRING, Values, raw_bytes
 from blockcascade.plans import measures
 from blockcascade.sources import formats, store
 from blockcascade.sources.scratch import scratch
 
-TEXTS = {"text", "html"}  # long strings: encoders in Python take seconds a block, so sweeps leave them to the table-level workloads
 Result = tuple[str, str, float]  # config, metric, value
+_MEASURED = "table_name string, column_name string, block_id long, kind string, raw_bytes long, config string, metric string, value double"
 
 
-def cells(spark: SparkSession, sf_dir: str, tables: tuple[str, ...], rows: int = 64_000, first_only: bool = False, texts: bool = False) -> DataFrame:
-    """(table_name, column_name, block_id, arrow_type, cell) of all flat columns, cells raw."""
-    out = None
+def columns_of(spark: SparkSession, sf_dir: str, tables: tuple[str, ...]) -> list[tuple[str, str, DataFrame]]:
+    """(table, column, one-column frame) of all flat columns."""
+    out = []
     for name in tables:
         df = catalog.load(spark, sf_dir, name) if name in catalog.TABLES else catalog.derived(spark, sf_dir, name)
-        columns = [c for c, t in df.dtypes if not t.startswith(("array", "struct", "map")) and (texts or c not in TEXTS) and c not in ("file_key", "pos")]
-        blocks = store.encode_blocks(df.select(*columns), store.BlockSpec(rows), options=Options().only("raw"))
-        if first_only:
-            blocks = blocks.where("block_id = 0")  # of each task
-        kinds = {f.name: str(f.type) for f in store.to_arrow_schema(df.select(*columns).schema)}
-        long = blocks.select("block_id", F.inline(F.array(*(F.struct(F.lit(name).alias("table_name"), F.lit(c).alias("column_name"), F.lit(kinds[c]).alias("arrow_type"), F.col(f"cols.`{c}`").alias("cell")) for c in columns))))
-        out = long if out is None else out.unionByName(long)
+        out += [(name, c, df.select(c)) for c, t in df.dtypes if not t.startswith(("array", "struct", "map")) and c not in ("file_key", "pos")]
     return out
 
 
-_TYPES = {str(t): t for t in (pa.int8(), pa.int16(), pa.int32(), pa.int64(), pa.float32(), pa.float64(), pa.string(), pa.bool_(), pa.date32(), pa.timestamp("us"), pa.timestamp("us", "UTC"))}
-
-
-def measure(blocks: DataFrame, f: Callable[[Values, str, int], list[Result]], partitions: int | None = None) -> DataFrame:
-    """(table_name, column_name, block_id, kind, raw_bytes, config, metric, value): f over each block's values (NULLs left out)."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            rows = []
-            for b, t, c, a, cell in zip(*(col.to_pylist() for col in batch.columns), strict=True):
-                arrow = _TYPES[a]
-                v, kind = to_physical(decode_cell(cell, arrow).drop_null()), kind_of(arrow)
-                rows += [(t, c, b, kind, raw_bytes(v, kind), *r) for r in f(v, kind, b)]
-            cols = list(zip(*rows, strict=True)) or [()] * 8
-            types = [pa.string(), pa.string(), pa.int64(), pa.string(), pa.int64(), pa.string(), pa.string(), pa.float64()]
-            yield pa.RecordBatch.from_arrays([pa.array(x, y) for x, y in zip(cols, types, strict=True)], names=["table_name", "column_name", "block_id", "kind", "raw_bytes", "config", "metric", "value"])
+def measure(spark: SparkSession, sf_dir: str, tables: tuple[str, ...], f: Callable[[Values, str, int], list[Result]], rows: int = 64_000, first_only: bool = False, only: set[str] | None = None, kinds: set[str] | None = None) -> DataFrame:
+    """(table_name, column_name, block_id, kind, raw_bytes, config, metric, value): f over each block's values (NULLs left out).
 
-    spread = blocks.select("block_id", "table_name", "column_name", "arrow_type", "cell")
-    spread = spread.repartition(partitions or max(2, spread.sparkSession.sparkContext.defaultParallelism), "table_name", "column_name", "block_id")
-    return spread.mapInArrow(run, "table_name string, column_name string, block_id long, kind string, raw_bytes long, config string, metric string, value double")
+    first_only takes the first block of each task, where the published experiment takes first blocks.
+    """
+    out = None
+    for table, column, df in columns_of(spark, sf_dir, tables):
+        arrow = to_arrow_schema(df.schema)[0].type
+        if only is not None and column not in only or kinds is not None and kind_of(arrow) not in kinds:
+            continue
+
+        def run(batches: Iterator[pa.RecordBatch], table=table, column=column, arrow=arrow) -> Iterator[pa.RecordBatch]:
+            for block, part in enumerate(store.rechunk(batches, store.BlockSpec(rows))):
+                if first_only and block:
+                    continue
+                v, kind = to_physical(part.column(0).combine_chunks().drop_null()), kind_of(arrow)
+                got = [(table, column, block, kind, raw_bytes(v, kind), *r) for r in f(v, kind, block)]
+                cols = list(zip(*got, strict=True)) or [()] * 8
+                types = [pa.string(), pa.string(), pa.int64(), pa.string(), pa.int64(), pa.string(), pa.string(), pa.float64()]
+                yield pa.RecordBatch.from_arrays([pa.array(x, y) for x, y in zip(cols, types, strict=True)], names=[x.split()[0] for x in _MEASURED.split(", ")])
+
+        one = df.mapInArrow(run, _MEASURED)
+        out = one if out is None else out.unionByName(one)
+    return out
 
 
 def encoded(v: Values, kind: str, block: int, selector=None, options: Options = Options()) -> bytes:
@@ -75,7 +74,7 @@ def timed(f: Callable[[], object]) -> float:
     return time.perf_counter() - began
 
 
-FEW = ("lineitem", "orders", "events", "conversations", "labels", "part")
+EVERY = catalog.TABLES
 
 # ---------------------------------------------------------------- selection
 
@@ -89,7 +88,7 @@ def w_sampling_strategies(spark: SparkSession, sf_dir: str) -> DataFrame:
         best = len(encoded(v, kind, block, cascade.ExhaustiveSelector()))
         return [(k, "right", float(len(encoded(v, kind, block, cascade.SamplingSelector(s))) <= 1.02 * best)) for k, s in specs.items()]
 
-    got = measure(cells(spark, sf_dir, FEW, first_only=True), f)
+    got = measure(spark, sf_dir, EVERY, f, first_only=True)
     return got.groupBy("config").agg(F.count("*").alias("n_blocks"), F.round(F.avg("value"), 4).alias("share_right"))
 
 
@@ -106,7 +105,7 @@ def w_sample_size(spark: SparkSession, sf_dir: str) -> DataFrame:
             out += [(f"10x{s}", "select_s", took[0]), (f"10x{s}", "encode_s", took[1])]
         return out
 
-    g = measure(cells(spark, sf_dir, FEW, first_only=True), f).groupBy("config").pivot("metric", ["bytes", "select_s", "encode_s"]).agg(F.sum("value"))
+    g = measure(spark, sf_dir, EVERY, f).groupBy("config").pivot("metric", ["bytes", "select_s", "encode_s"]).agg(F.sum("value"))
     best = g.where("config = 'optimum'").select(F.col("bytes").alias("best"))
     return g.join(F.broadcast(best), F.lit(True)).select("config", F.col("bytes").cast("long").alias("bytes"), F.round(F.col("bytes") / F.col("best") - 1, 5).alias("loss"), F.round(F.col("select_s") / F.col("encode_s"), 4).alias("select_share"))
 
@@ -128,7 +127,7 @@ def w_default_sampling(spark: SparkSession, sf_dir: str) -> DataFrame:
         best = len(encoded(v, kind, block, cascade.ExhaustiveSelector()))
         return [("10x64", "right", float(got <= 1.02 * best)), ("10x64", "bytes", float(got)), ("10x64", "best", float(best)), ("10x64", "select_s", took[0]), ("10x64", "encode_s", took[1])]
 
-    g = measure(cells(spark, sf_dir, FEW, first_only=True), f).groupBy("config").pivot("metric", ["right", "bytes", "best", "select_s", "encode_s"]).agg(F.sum("value"), F.count("value"))
+    g = measure(spark, sf_dir, EVERY, f).groupBy("config").pivot("metric", ["right", "bytes", "best", "select_s", "encode_s"]).agg(F.sum("value"), F.count("value"))
     cols = {c.split("_sum(")[0]: c for c in g.columns if "_sum(" in c}
     n = F.col([c for c in g.columns if c.startswith("right_count(")][0])
     return g.select("config", n.alias("n_blocks"), F.round(F.col(f"`{cols['right']}`") / n, 4).alias("share_right"), F.round(F.col(f"`{cols['bytes']}`") / F.col(f"`{cols['best']}`") - 1, 5).alias("loss"), F.round(F.col(f"`{cols['select_s']}`") / F.col(f"`{cols['encode_s']}`"), 4).alias("select_share"))
@@ -146,7 +145,7 @@ def w_selectors(spark: SparkSession, sf_dir: str) -> DataFrame:
             out += [(name, "bytes", float(size)), (name, "seconds", time.perf_counter() - began)]
         return out
 
-    g = measure(cells(spark, sf_dir, FEW), f)
+    g = measure(spark, sf_dir, EVERY, f)
     return _ratios(g, "bytes", "seconds")
 
 
@@ -157,14 +156,14 @@ def _ratios(g: DataFrame, size: str, *more: str, by: tuple[str, ...] = ()) -> Da
 
 def w_depth_sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Ratio by cascade depth 0 to 4."""
-    return _ratios(measure(cells(spark, sf_dir, FEW), lambda v, k, b: [(str(d), "bytes", float(len(encoded(v, k, b, options=Options(max_depth=d))))) for d in range(5)]), "bytes")
+    return _ratios(measure(spark, sf_dir, EVERY, lambda v, k, b: [(str(d), "bytes", float(len(encoded(v, k, b, options=Options(max_depth=d))))) for d in range(5)]), "bytes")
 
 
 def w_block_size(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Ratio by rows of a block."""
     out = None
     for rows in (1_000, 4_000, 16_000, 64_000):
-        g = _ratios(measure(cells(spark, sf_dir, ("orders", "events", "conversations"), rows), lambda v, k, b, r=rows: [(str(r), "bytes", float(len(encoded(v, k, b))))]), "bytes")
+        g = _ratios(measure(spark, sf_dir, EVERY, lambda v, k, b, r=rows: [(str(r), "bytes", float(len(encoded(v, k, b))))], rows), "bytes")
         out = g if out is None else out.unionByName(g)
     return out
 
@@ -182,7 +181,7 @@ def w_pool_ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
             out += [(f"{len(have) - 1}+{name}", "bytes", float(len(raw))), (f"{len(have) - 1}+{name}", "decode_s", timed(lambda: cascade.decode(raw)))]
         return out
 
-    g = measure(cells(spark, sf_dir, FEW), f).withColumn("kind", F.when(F.col("kind") == LONG, INT).otherwise(F.col("kind")))
+    g = measure(spark, sf_dir, EVERY, f).withColumn("kind", F.when(F.col("kind") == LONG, INT).otherwise(F.col("kind")))
     out = _ratios(g, "bytes", "decode_s", by=("kind",))
     return out.withColumn("gb_per_s", F.round(F.col("raw_bytes") / 1e9 / F.col("decode_s"), 4))
 
@@ -194,7 +193,7 @@ def w_pool_audit(spark: SparkSession, sf_dir: str) -> DataFrame:
         plain = cascade.encode(v, kind, options=Options().only("raw"))
         return [("ours", "bytes", float(len(encoded(v, kind, block)))), ("bz2", "bytes", float(len(bz2.compress(plain))))]
 
-    g = measure(cells(spark, sf_dir, FEW, first_only=True), f).groupBy("table_name", "column_name").pivot("config", ["ours", "bz2"]).agg(F.sum("value"))
+    g = measure(spark, sf_dir, EVERY, f).groupBy("table_name", "column_name").pivot("config", ["ours", "bz2"]).agg(F.sum("value"))
     return g.select("table_name", "column_name", F.round(F.col("ours") / F.col("bz2"), 4).alias("heavy_gain")).orderBy(F.desc("heavy_gain"))
 
 
@@ -204,19 +203,20 @@ def w_pool_audit(spark: SparkSession, sf_dir: str) -> DataFrame:
 DOUBLES = ("lineitem", "orders", "customer", "supplier", "part", "events", "net_price", "sparse_charge", "emb_values")
 
 
-def _doubles(spark: SparkSession, sf_dir: str, rows: int = 4_096) -> DataFrame:
-    return cells(spark, sf_dir, DOUBLES, rows, first_only=True).where("arrow_type = 'double'")
+def _doubles(spark: SparkSession, sf_dir: str, f: Callable[[Values, str, int], list[Result]]) -> DataFrame:
+    """f over all blocks of all double columns."""
+    return measure(spark, sf_dir, DOUBLES, f, kinds={DOUBLE})
 
 
 def w_double_codecs(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Ratio of the XOR codecs and of decimals with bit-packing, on the first block of each double column."""
+    """Ratio of the XOR codecs and of decimals with bit-packing, over all blocks of each double column."""
     fixed = Options(max_depth=2, pde_max_patches=1.0)
 
     def f(v: Values, kind: str, block: int) -> list[Result]:
         out = [(name, "bytes", float(len(enc(v)))) for name, (enc, _) in xor.CODECS.items()]
         return [*out, ("pde", "bytes", float(len(encoded(v, kind, block, cascade.FixedSelector("pde"), fixed))))]
 
-    return _ratios(measure(_doubles(spark, sf_dir), f), "bytes", by=("table_name", "column_name"))
+    return _ratios(_doubles(spark, sf_dir, f), "bytes", by=("table_name", "column_name"))
 
 
 def w_fixed_two_level(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -226,13 +226,14 @@ def w_fixed_two_level(spark: SparkSession, sf_dir: str) -> DataFrame:
         out = [(n, "bytes", float(len(encoded(v, kind, block, cascade.FixedSelector(n), Options(max_depth=2))))) for n in ("pde", "dict", "rle")]
         return [*out, ("bp", "bytes", float(len(encoded(v.view(np.int64), LONG, block, cascade.FixedSelector("bp"), Options(max_depth=1)))))]
 
-    return _ratios(measure(_doubles(spark, sf_dir), f), "bytes", by=("table_name", "column_name"))
+    return _ratios(_doubles(spark, sf_dir, f), "bytes", by=("table_name", "column_name"))
 
 
 def w_reconstruct(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Patch share by the direction of reconstruction."""
     f = lambda v, k, b: [(h, "patches", float((decimals.search(v, h)[1] == decimals.PATCH).mean())) for h in ("multiply", "divide")]
-    return measure(_doubles(spark, sf_dir), f).select("table_name", "column_name", "config", F.round("value", 5).alias("patch_share"))
+    weighted = F.sum(F.col("value") * F.col("raw_bytes")) / F.sum("raw_bytes")
+    return _doubles(spark, sf_dir, f).groupBy("table_name", "column_name", "config").agg(F.round(weighted, 5).alias("patch_share"))
 
 
 # ---------------------------------------------------------------- decoding
@@ -245,21 +246,26 @@ def w_scalar_vs_vector(spark: SparkSession, sf_dir: str) -> DataFrame:
         raw = encoded(v, kind, block)
         return [(m, "decode_s", timed(lambda: cascade.decode(raw, m))) for m in ("vector", "nofuse", "scalar")] + [("vector", "bytes", float(len(raw)))]
 
-    g = measure(cells(spark, sf_dir, FEW), f)
+    g = measure(spark, sf_dir, EVERY, f)
     return g.where("metric = 'decode_s'").groupBy("config").agg(F.round(F.sum("value"), 5).alias("seconds"), F.round(F.sum("raw_bytes") / 1e9 / F.sum("value"), 4).alias("gb_per_s"))
 
 
 def w_decode_tricks(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Whole-cascade decoding time with vector and scalar decoders, by the schemes a block's cascade holds."""
+    """What each decoding technique gains, by kind and by the schemes that a block's cascade holds.
+
+    Against the vector decoder: all values one by one, no fused run dictionary, copied strings, symbols string by string.
+    """
+    modes = ("vector", "nofuse", "copy", "per_string", "scalar")
 
     def f(v: Values, kind: str, block: int) -> list[Result]:
         raw = encoded(v, kind, block)
         held = sorted({x["scheme"] for x in cascade.describe(raw)})
-        times = {m: timed(lambda: cascade.decode(raw, m)) for m in ("vector", "nofuse", "scalar")}
-        return [(s, m, t) for s in held for m, t in times.items()]
+        times = {m: timed(lambda: cascade.decode(raw, m)) for m in modes}
+        return [(f"{kind}/{s}", m, t) for s in held for m, t in times.items()]
 
-    g = measure(cells(spark, sf_dir, FEW), f).groupBy("config").pivot("metric", ["vector", "nofuse", "scalar"]).agg(F.sum("value"))
-    return g.select(F.col("config").alias("scheme"), F.round(F.col("scalar") / F.col("vector") - 1, 4).alias("vector_gain"), F.round(F.col("nofuse") / F.col("vector") - 1, 4).alias("fusion_gain"))
+    g = measure(spark, sf_dir, EVERY, f).groupBy("config").pivot("metric", list(modes)).agg(F.sum("value"))
+    gain = lambda m: F.round(F.col(m) / F.col("vector") - 1, 4)
+    return g.select(F.col("config").alias("scheme"), gain("scalar").alias("vector_gain"), gain("nofuse").alias("fusion_gain"), gain("copy").alias("no_copy_gain"), gain("per_string").alias("whole_block_gain"))
 
 
 # ---------------------------------------------------------------- whole tables and formats
@@ -292,7 +298,7 @@ def tidy(spark: SparkSession, rows: list[tuple]) -> DataFrame:
     return spark.createDataFrame([(a, b, c, float(d)) for a, b, c, d in rows], "dataset string, config string, metric string, value double")
 
 
-def w_format_ratio(spark: SparkSession, sf_dir: str, tables: tuple[str, ...] = ("orders", "events", "labels", "part")) -> DataFrame:
+def w_format_ratio(spark: SparkSession, sf_dir: str, tables: tuple[str, ...] = catalog.TABLES) -> DataFrame:
     """Ratio by format and table; closed stores and missing codecs are listed as not available (NaN)."""
     rows = []
     for t in tables:
@@ -303,7 +309,7 @@ def w_format_ratio(spark: SparkSession, sf_dir: str, tables: tuple[str, ...] = (
     return tidy(spark, rows)
 
 
-def w_full_scan(spark: SparkSession, sf_dir: str, tables: tuple[str, ...] = ("lineitem", "orders", "events"), variants: tuple[str, ...] = ("parquet_none", "parquet_snappy", "parquet_zstd"), repeats: int = 2) -> DataFrame:
+def w_full_scan(spark: SparkSession, sf_dir: str, tables: tuple[str, ...] = catalog.TOP5, variants: tuple[str, ...] = ("parquet_none", "parquet_snappy", "parquet_zstd"), repeats: int = 2) -> DataFrame:
     """Whole-table reads: throughput by raw and by compressed size, dollars, and dollars against ours."""
     total: dict[str, list[float]] = {}
     for t in tables:
@@ -320,52 +326,70 @@ def w_full_scan(spark: SparkSession, sf_dir: str, tables: tuple[str, ...] = ("li
     for name, (raw, size, s) in total.items():
         cost = measures.scan_cost(s, measures.requests_for(size))
         own = own or cost
-        rows += [("top", name, "t_u_gb_s", measures.throughput_u(raw, s)), ("top", name, "t_c_gbit_s", measures.throughput_c(size, s)), ("top", name, "dollars", cost), ("top", name, "normalised", cost / own), ("top", name, "ratio", raw / size)]
+        rows += [("top", name, "t_u_gb_s", measures.throughput_u(raw, s)), ("top", name, "t_c_gbit_s", measures.throughput_c(size, s)), ("top", name, "network_bound", float(measures.is_network_bound(measures.throughput_c(size, s)))), ("top", name, "dollars", cost), ("top", name, "normalised", cost / own), ("top", name, "ratio", raw / size)]
     return tidy(spark, rows)
 
 
 def w_decode_bandwidth(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Ratio against decoding bandwidth by group and format, ORC included."""
-    star = w_full_scan(spark, sf_dir, ("orders", "part"), ("parquet_none", "parquet_snappy", "parquet_zstd", "orc_none", "orc_snappy", "orc_zstd"), 1).withColumn("dataset", F.lit("star"))
-    real = w_full_scan(spark, sf_dir, ("events", "labels"), ("parquet_none", "parquet_snappy", "parquet_zstd", "orc_none", "orc_snappy", "orc_zstd"), 1).withColumn("dataset", F.lit("real"))
+    variants = ("parquet_none", "parquet_snappy", "parquet_lz4", "parquet_zstd", "parquet_gzip", "orc_none", "orc_snappy", "orc_lz4", "orc_zstd")
+    star = w_full_scan(spark, sf_dir, catalog.STAR, variants, 1).withColumn("dataset", F.lit("star"))
+    real = w_full_scan(spark, sf_dir, catalog.REAL, variants, 1).withColumn("dataset", F.lit("real"))
     return star.unionByName(real).where("metric in ('t_u_gb_s', 'ratio')")
 
 
 def w_full_load(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Repeated loads of whole tables: the means behind the published table's columns."""
-    return w_full_scan(spark, sf_dir, ("lineitem", "events"), repeats=5).where("metric <> 'ratio'")
+    return w_full_scan(spark, sf_dir, repeats=5).where("metric <> 'ratio'")
+
+
+def _column_sizes(spark: SparkSession, sf_dir: str, table: str, variants: tuple[str, ...]) -> list[tuple[str, str, str, int, int, dict[str, int]]]:
+    """(table, column, kind, raw, ours, sizes by format) of each flat column, written alone in each of the formats."""
+    df = catalog.load(spark, sf_dir, table)
+    facts = {r.column: r for r in store.manifest(spark, _ours(spark, sf_dir, table)).groupBy("column").agg(F.sum("raw_bytes").alias("raw"), F.sum("enc_bytes").alias("enc")).collect()}
+    out = []
+    for c, t in df.dtypes:
+        if t.startswith(("array", "struct", "map")):
+            continue
+        sizes = {}
+        for v in variants:
+            path = scratch(spark, f"{table}-{c}-{v}")
+            formats.write(df.select(c), "parquet", formats.VARIANTS[v][1], path)
+            sizes[v] = formats.size(spark, path)
+        out.append((table, c, t if t in ("string", "double") else "integer", facts[c].raw, facts[c].enc, sizes))
+    return out
 
 
 def w_type_table(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Share of bytes and ratio by kind and group, ours against each column written alone as Parquet."""
-    groups = {"star": ("orders", "part"), "real": ("events", "conversations")}
+    """Share of bytes and ratio by kind and group, all kinds together and the mean of the formats, ours against each column written alone as Parquet."""
+    variants = ("parquet_none", "parquet_lz4", "parquet_snappy", "parquet_zstd")
     rows = []
-    for group, tables in groups.items():
+    for group, tables in (("star", catalog.STAR), ("real", catalog.REAL)):
         for t in tables:
-            df = catalog.load(spark, sf_dir, t)
-            facts = {r.column: r for r in store.manifest(spark, _ours(spark, sf_dir, t)).groupBy("column").agg(F.sum("raw_bytes").alias("raw"), F.sum("enc_bytes").alias("enc")).collect()}
-            for c, kind in df.dtypes:
-                k = "string" if kind == "string" else "double" if kind == "double" else "integer"
-                rows += [(group, "raw", k, facts[c].raw), (group, "ours", k, facts[c].enc)]
-                for v in ("parquet_none", "parquet_snappy", "parquet_zstd"):
-                    path = scratch(spark, f"{t}-{c}-{v}")
-                    formats.write(df.select(c), "parquet", formats.VARIANTS[v][1], path)
-                    rows.append((group, v, k, formats.size(spark, path)))
+            for _, _, kind, raw, ours, sizes in _column_sizes(spark, sf_dir, t, variants):
+                rows += [(group, v, kind, float(size)) for v, size in {"raw": raw, "ours": ours, **sizes}.items()]
     df = tidy(spark, rows).groupBy("dataset", "config", F.col("metric").alias("kind")).agg(F.sum("value").alias("bytes"))
-    shares = measures.type_share(df, ["dataset", "config"])
-    raw = df.where("config = 'raw'").select("dataset", "kind", F.col("bytes").alias("raw"))
-    return shares.join(raw, ["dataset", "kind"]).select("dataset", "config", "kind", F.col("bytes").cast("long").alias("bytes"), F.round("share", 2).alias("share"), F.round(F.col("raw") / F.col("bytes"), 3).alias("ratio"))
+    whole = df.groupBy("dataset", "config").agg(F.sum("bytes").alias("bytes")).withColumn("kind", F.lit("combined"))
+    shares = measures.type_share(df, ["dataset", "config"]).unionByName(whole.withColumn("share", F.lit(100.0)))
+    raw = shares.where("config = 'raw'").select("dataset", "kind", F.col("bytes").alias("raw"))
+    out = shares.join(raw, ["dataset", "kind"]).select("dataset", "config", "kind", F.col("bytes").cast("long").alias("bytes"), F.round("share", 2).alias("share"), (F.col("raw") / F.col("bytes")).alias("ratio"))
+    mean = out.groupBy("dataset", "kind").agg(F.avg("ratio").alias("ratio")).select("dataset", F.lit("average").alias("config"), "kind", F.lit(None).cast("long").alias("bytes"), F.lit(None).cast("double").alias("share"), "ratio")
+    return out.unionByName(mean).withColumn("ratio", F.round("ratio", 3))
 
 
 def w_encode_speed(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Megabytes a second of encoding, from CSV and from rows in memory, ours and Parquet with two codecs."""
-    df = catalog.load(spark, sf_dir, "lineitem")
+    """Megabytes a second of encoding on one thread, from CSV and from rows in memory, and the factor; ours and Parquet with two codecs."""
+    df = catalog.load(spark, sf_dir, "lineitem").coalesce(1)  # one task: one thread
     csv = scratch(spark, "lineitem-csv")
     df.coalesce(1).write.csv(csv)
     held = df.persist()
-    mb = held.count() and _facts(spark, _ours(spark, sf_dir, "lineitem"))[0] / 1e6
-    rows = []
-    for source, frame in (("csv", spark.read.schema(df.schema).csv(csv)), ("memory", held)):
+    raw, enc = _facts(spark, _ours(spark, sf_dir, "lineitem"))
+    mb = held.count() and raw / 1e6
+    rows = [("memory", "ours", "factor", raw / enc)]
+    for v in ("parquet_snappy", "parquet_zstd"):
+        formats.write(df, *formats.VARIANTS[v], path := scratch(spark, f"factor-{v}"))
+        rows.append(("memory", v, "factor", raw / formats.size(spark, path)))
+    for source, frame in (("csv", spark.read.schema(df.schema).csv(csv).coalesce(1)), ("memory", held)):
         rows.append((source, "ours", "mb_s", mb / measures.seconds_of(lambda f=frame: measures.drain(store.encode_blocks(f)), 1)))
         for v in ("parquet_snappy", "parquet_zstd"):
             rows.append((source, v, "mb_s", mb / measures.seconds_of(lambda f=frame, v=v: formats.write(f, *formats.VARIANTS[v], scratch(spark, v)), 1)))
@@ -374,43 +398,72 @@ def w_encode_speed(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def w_column_table(spark: SparkSession, sf_dir: str, n: int = 19, seed: int = 42) -> DataFrame:
-    """Size, ratio, speed, root scheme and first values of columns drawn by a seeded hash."""
+    """Size, ratio, speed, root scheme and first values of columns drawn by a seeded hash, beside Parquet with Zstd."""
 
     def f(v: Values, kind: str, block: int) -> list[Result]:
         raw = encoded(v, kind, block)
-        root = cascade.describe(raw)[0]["scheme"]
+        root = cascade.describe(raw)[0]["scheme"] if not block else ""  # the scheme of the first block, as published
         head = str((v.slice(0, 20) if isinstance(v, pa.Array) else v[:20]).tolist())
-        return [(root, "bytes", float(len(raw))), (root, "decode_s", timed(lambda: cascade.decode(raw))), (head[:160], "head", float(block))]
+        return [(root, "bytes", float(len(raw))), (root, "decode_s", timed(lambda: cascade.decode(raw))), (head[:160] if not block else "", "head", float(block))]
+
+    r = np.random.default_rng(seed)
+    every = [(t, c) for t, c, _ in columns_of(spark, sf_dir, catalog.TABLES)]
+    drawn = [every[i] for i in sorted(r.choice(len(every), min(n, len(every)), replace=False).tolist())]
+    got = zstd = None
+    for t in dict.fromkeys(t for t, _ in drawn):
+        one = measure(spark, sf_dir, (t,), f, only={c for x, c in drawn if x == t})
+        got = one if got is None else got.unionByName(one)
+    rows = []
+    for t, c in drawn:
+        formats.write(catalog.load(spark, sf_dir, t).select(c), "parquet", "zstd", path := scratch(spark, f"{t}-{c}"))
+        rows.append((t, c, formats.size(spark, path), measures.seconds_of(lambda p=path: measures.drain(spark.read.parquet(p)), 1)))
+    zstd = spark.createDataFrame(rows, "table_name string, column_name string, zstd_bytes long, zstd_s double")
+    at = lambda m: F.when(F.col("metric") == m, F.col("value"))
+    g = got.groupBy("table_name", "column_name", "kind").agg(F.max(F.when(F.col("metric") == "bytes", F.col("config"))).alias("root_scheme"), F.sum(F.when(F.col("metric") == "bytes", F.col("raw_bytes"))).alias("raw_bytes"), F.sum(at("bytes")).alias("b"), F.sum(at("decode_s")).alias("s"), F.max(F.when(F.col("metric") == "head", F.col("config"))).alias("first_values"))
+    both = g.join(F.broadcast(zstd), ["table_name", "column_name"])
+    return both.select("table_name", "column_name", "kind", "raw_bytes", "root_scheme", F.round(F.col("raw_bytes") / F.col("b"), 3).alias("ratio"), F.round(F.col("raw_bytes") / 1e9 / F.col("s"), 4).alias("gb_per_s"), F.round(F.col("raw_bytes") / F.col("zstd_bytes"), 3).alias("zstd_ratio"), F.round(F.col("raw_bytes") / 1e9 / F.col("zstd_s"), 4).alias("zstd_gb_per_s"), "first_values")
 
-    blocks = cells(spark, sf_dir, catalog.STAR + ("events", "conversations", "labels"), first_only=True)
-    names = blocks.select("table_name", "column_name").distinct().orderBy(F.xxhash64("table_name", "column_name", F.lit(seed))).limit(n)
-    got = measure(blocks.join(F.broadcast(names), ["table_name", "column_name"]), f)
-    g = got.groupBy("table_name", "column_name", "kind", "raw_bytes").agg(F.max(F.when(F.col("metric") == "bytes", F.col("config"))).alias("root_scheme"), F.sum(F.when(F.col("metric") == "bytes", F.col("value"))).alias("b"), F.sum(F.when(F.col("metric") == "decode_s", F.col("value"))).alias("s"), F.max(F.when(F.col("metric") == "head", F.col("config"))).alias("first_values"))
-    return g.select("table_name", "column_name", "kind", "raw_bytes", "root_scheme", F.round(F.col("raw_bytes") / F.col("b"), 3).alias("ratio"), F.round(F.col("raw_bytes") / 1e9 / F.col("s"), 4).alias("gb_per_s"), "first_values")
+
+_VARIANTS = ("parquet_none", "parquet_snappy", "parquet_zstd")
 
 
 def _projections(spark: SparkSession, sf_dir: str, wanted: dict[str, list[tuple[str, list[str]]]]) -> DataFrame:
-    """Bytes, requests and request dollars of reading only some columns, ours against a Parquet file's column chunks."""
+    """Bytes, requests, seconds and dollars of reading only some columns, ours against Parquet's column chunks.
+
+    A Parquet column costs three dependent requests and its chunks; ours one for the manifest and 16 MB chunks of each
+    column. Seconds are those of the reads run here; a column that is asked for often is written once.
+    """
+    tables = sorted({t for v in wanted.values() for t, _ in v})
+    ours = {t: _ours(spark, sf_dir, t) for t in tables}
+    files = {t: _written(spark, sf_dir, t, _VARIANTS) for t in tables}
+    sizes = {(t, c): {"ours": enc} | own for t in tables for _, c, _, _, enc, own in _column_sizes(spark, sf_dir, t, _VARIANTS)}
     rows = []
-    facts = {t: {r.column: r.enc for r in store.manifest(spark, _ours(spark, sf_dir, t)).groupBy("column").agg(F.sum("enc_bytes").alias("enc")).collect()} for t in {t for v in wanted.values() for t, _ in v}}
     for name, parts in wanted.items():
-        size = sum(facts[t][c] for t, cs in parts for c in cs if c in facts[t])
-        columns = sum(len(cs) for _, cs in parts)
-        requests = sum(-(-facts[t][c] // int(measures.CHUNK_BYTES)) for t, cs in parts for c in cs if c in facts[t]) + len(parts)
-        rows += [(name, "ours", "bytes", size), (name, "ours", "requests", requests), (name, "parquet", "requests", 3 * columns), (name, "ours", "request_dollars", requests * measures.DOLLARS_PER_1000 / 1000), (name, "parquet", "request_dollars", 3 * columns * measures.DOLLARS_PER_1000 / 1000)]
+        held = [(t, [c for c in cs if (t, c) in sizes]) for t, cs in parts]
+        held = [(t, cs) for t, cs in held if cs]
+        for config in ("ours", *_VARIANTS):
+            size = sum(sizes[t, c][config] for t, cs in held for c in cs)
+            chunks = sum(measures.requests_for(sizes[t, c][config]) for t, cs in held for c in cs)
+            requests = chunks + len(held) if config == "ours" else chunks + 2 * sum(len(cs) for _, cs in held)
+            read = (lambda t, cs: store.decode_table(spark, ours[t], cs)) if config == "ours" else (lambda t, cs, v=config: formats.read(spark, *files[t][v], cs))
+            seconds = sum(measures.seconds_of(lambda t=t, cs=cs, read=read: measures.drain(read(t, cs)), 1, 0) for t, cs in held)
+            rows += [(name, config, "bytes", size), (name, config, "requests", requests), (name, config, "request_dollars", requests * measures.DOLLARS_PER_1000 / 1000), (name, config, "seconds", seconds), (name, config, "dollars", measures.scan_cost(seconds, requests))]
     return tidy(spark, rows)
 
 
-def w_random_projection(spark: SparkSession, sf_dir: str, n: int = 20, seed: int = 42) -> DataFrame:
-    """Seeded column subsets of the larger tables."""
+def random_projections(spark: SparkSession, sf_dir: str, n: int = 20, seed: int = 42) -> dict[str, list[tuple[str, list[str]]]]:
     r = np.random.default_rng(seed)
-    tables = ("lineitem", "orders", "events")
-    columns = {t: catalog.load(spark, sf_dir, t).columns for t in tables}
+    columns = {t: catalog.load(spark, sf_dir, t).columns for t in catalog.TOP5}
     wanted = {}
     for i in range(n):
-        t = tables[int(r.integers(len(tables)))]
+        t = catalog.TOP5[int(r.integers(len(columns)))]
         wanted[f"r{i}"] = [(t, sorted(r.choice(columns[t], int(r.integers(1, len(columns[t]))), replace=False).tolist()))]
-    return _projections(spark, sf_dir, wanted)
+    return wanted
+
+
+def w_random_projection(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Seeded column subsets of the five largest tables."""
+    return _projections(spark, sf_dir, random_projections(spark, sf_dir))
 
 
 #: Columns that the public queries fetch; columns and tables that don't exist here are left out.
@@ -439,8 +492,15 @@ def w_tpch_projection(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def w_request_model(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Dependent requests to read columns of one table: three each in a single file, one each and one for the manifest here."""
-    return tidy(spark, [("table", layout, f"requests_{k}", n) for k in (1, 2, 5, 10) for layout, n in (("single_file", 3 * k), ("block_store", k + 1))])
+    """Requests to read the first columns of each of the five largest tables: length, metadata and chunks of each column in a
+    single file, against the manifest and 16 MB chunks of each column here, from the sizes as written."""
+    rows = []
+    for t in catalog.TOP5:
+        sizes = _column_sizes(spark, sf_dir, t, ("parquet_zstd",))
+        for k in range(1, len(sizes) + 1):
+            rows.append((t, "single_file", f"requests_{k}", sum(2 + measures.requests_for(x[5]["parquet_zstd"]) for x in sizes[:k])))
+            rows.append((t, "block_store", f"requests_{k}", 1 + sum(measures.requests_for(x[4]) for x in sizes[:k])))
+    return tidy(spark, rows)
 
 
 def w_denormalised(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -455,4 +515,18 @@ def w_denormalised(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out
 
 
+def w_pool_tuning(spark: SparkSession, sf_dir: str, least: float = 0.001) -> DataFrame:
+    """Schemes that earn their place: bytes of all columns by kind with the whole pool and without each scheme in turn; a scheme
+    whose absence costs less than `least` may go, and the audit's heavy gains show where one is missing."""
+
+    def f(v: Values, kind: str, block: int) -> list[Result]:
+        whole = float(len(encoded(v, kind, block)))
+        return [("all", "bytes", whole), *((n, "bytes", float(len(encoded(v, kind, block, options=Options().without(n))))) for n in cascade.SCHEMES if n in Options().pools[kind] and n != "raw")]
+
+    g = measure(spark, sf_dir, EVERY, f).groupBy("kind", "config").agg(F.sum("value").cast("long").alias("bytes"))
+    whole = g.where("config = 'all'").select("kind", F.col("bytes").alias("whole"))
+    cost = F.col("bytes") / F.col("whole") - 1
+    return g.where("config <> 'all'").join(F.broadcast(whole), "kind").select("kind", F.col("config").alias("scheme"), F.round(cost, 5).alias("cost_of_absence"), (cost >= least).alias("keep"))
+
+
 WORKLOADS = {name: f for name, f in list(globals().items()) if name.startswith("w_")}

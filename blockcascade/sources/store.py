@@ -1,15 +1,18 @@
-"""The block store: one Parquet row for each block, one binary cell for each column, statistics in a table of their own.
+"""The block store: one Parquet row group for each block, one binary cell for each column, statistics in a table of their own.
 
 Blocks are cut from the rows of each task in order: at most `BlockSpec.rows` rows, fewer where a block would pass
 `max_bytes`. No shuffle is needed to encode or decode. The manifest holds each column block's least and largest
-value, so that a read decides which blocks to fetch before it touches any cell.
+value, so that a read decides which blocks to fetch before it touches any cell: the ranges of kept blocks become
+filters on (file_key, block_id), by which Parquet leaves out the row groups of all others.
 """
 
 from __future__ import annotations
 
 import json
+import re
 from collections.abc import Iterator
 from dataclasses import dataclass
+from functools import reduce
 
 import pyarrow as pa
 from pyspark import TaskContext
@@ -103,23 +106,22 @@ def _arrow(ddl: str) -> pa.Schema:
 def encode_table(df: DataFrame, path: str, spec: BlockSpec = BlockSpec(), selector=None, options: Options = Options(), layout: str = "block_row", cluster_by: list[str] | None = None) -> None:
     """Write df as blocks (path/blocks) with manifest (path/manifest) and schema (path/schema).
 
-    layout `per_column` writes (column, file_key, block_id, n_rows, payload) partitioned by column instead: one
+    layout `per_column` writes (column, file_key, block_id, n_rows, payload, fact) partitioned by column instead: one
     folder a column, so that a column is read alone.
     """
     if cluster_by:
         df = df.repartitionByRange(*cluster_by).sortWithinPartitions(*cluster_by)
     spark = df.sparkSession
     blocks = encode_blocks(df, spec, selector, options)
-    plain = {"compression": "uncompressed", "parquet.enable.dictionary": "false"}
+    plain = {"compression": "uncompressed", "parquet.enable.dictionary": "false", "parquet.block.row.count.limit": "1"}
     if layout == "per_column":
-        blocks.write.options(**plain).parquet(f"{path}/raw")
-        kept = spark.read.parquet(f"{path}/raw")
-        each = F.explode(F.array(*(F.struct(F.lit(c).alias("column"), F.col(f"cols.{_quoted(c)}").alias("payload")) for c in df.columns)))
-        kept.select("file_key", "block_id", "n_rows", each.alias("c")).select("file_key", "block_id", "n_rows", "c.*").write.partitionBy("column").options(**plain).parquet(f"{path}/columns")
+        each = F.inline(F.array(*(F.struct(F.lit(c).alias("column"), F.col(f"cols.{_quoted(c)}").alias("payload"), F.get("stats", F.lit(i)).alias("fact")) for i, c in enumerate(df.columns))))
+        blocks.select("file_key", "block_id", "n_rows", each).write.partitionBy("column").options(**plain).parquet(f"{path}/columns")
+        facts = spark.read.parquet(f"{path}/columns").select("file_key", "block_id", "n_rows", "fact.*")
     else:
         blocks.write.options(**plain).parquet(f"{path}/blocks")
-        kept = spark.read.parquet(f"{path}/blocks")
-    kept.select("file_key", "block_id", "n_rows", F.inline("stats")).write.parquet(f"{path}/manifest")
+        facts = spark.read.parquet(f"{path}/blocks").select("file_key", "block_id", "n_rows", F.inline("stats"))
+    facts.write.parquet(f"{path}/manifest")
     spark.createDataFrame([(df.schema.json(), layout)], "schema string, layout string").coalesce(1).write.parquet(f"{path}/schema")
 
 
@@ -133,20 +135,55 @@ def table_schema(spark: SparkSession, path: str) -> tuple[T.StructType, str]:
 
 
 _NEVER = {"=": ("<=", ">="), "<": ("<", None), "<=": ("<=", None), ">": (None, ">"), ">=": (None, ">=")}
-
-
-def pruned_blocks(facts: DataFrame, where: list[tuple[str, str, object]]) -> DataFrame:
-    """(file_key, block_id) of blocks that can hold a row for which all of (column, operator, value) are true."""
+FETCHED, RANGES = 4096, 64  # kept blocks whose ids go into filters, and ranges of them; beyond that a semi-join alone decides
+Predicate = tuple[str, str, object]  # column, operator, value
+
+
+def _can_hold(op: str, value: object) -> Column:
+    """Whether a block with these statistics can hold a row for which the predicate is true."""
+    some = F.col("n") > F.col("n_null")
+    if op == "is null" or op == "<=>" and value is None:
+        return F.col("n_null") > 0
+    if op == "is not null":
+        return some
+    if op == "in":
+        return reduce(lambda x, y: x | y, (_can_hold("=", v) for v in value), F.lit(False))
+    if op == "between":
+        return _can_hold(">=", value[0]) & _can_hold("<=", value[1])
+    if op == "like":
+        prefix = re.split(r"[%_\\]", value, maxsplit=1)[0]
+        low = F.coalesce(F.substring("min_str", 1, len(prefix)) <= prefix, F.lit(True))
+        return some & low & F.coalesce(F.col("max_str") >= prefix, F.lit(True)) if prefix else some
+    kind = "str" if isinstance(value, str) else "num"
+    low, high = _NEVER["=" if op == "<=>" else op]
+    ok = some
+    if low:
+        ok = ok & F.coalesce(F.expr(f"min_{kind} {low} {_literal(value)}"), F.lit(True))
+    if high:
+        ok = ok & F.coalesce(F.expr(f"max_{kind} {high} {_literal(value)}"), F.lit(True))
+    return ok
+
+
+def _holds(own: Column, op: str, value: object) -> Column:
+    if op in ("is null", "is not null"):
+        return own.isNull() if op == "is null" else own.isNotNull()
+    if op == "in":
+        return own.isin(list(value))
+    if op == "between":
+        return own.between(*value)
+    if op == "like":
+        return own.like(value)
+    return {"=": own == value, "<": own < value, "<=": own <= value, ">": own > value, ">=": own >= value}[op] if op != "<=>" else own.eqNullSafe(F.lit(value))
+
+
+def pruned_blocks(facts: DataFrame, where: list[Predicate]) -> DataFrame:
+    """(file_key, block_id) of blocks that can hold a row for which all of (column, operator, value) are true.
+
+    Operators: = < <= > >= <=> in between like, is null, is not null.
+    """
     out = None
     for column, op, value in where:
-        kind = "str" if isinstance(value, str) else "num"
-        low, high = _NEVER[op]
-        ok: Column = F.lit(True)
-        if low:
-            ok = ok & F.coalesce(F.expr(f"min_{kind} {low} {_literal(value)}"), F.lit(True))
-        if high:
-            ok = ok & F.coalesce(F.expr(f"max_{kind} {high} {_literal(value)}"), F.lit(True))
-        some = facts.where((F.col("column") == column) & ok & (F.col("n") > F.col("n_null"))).select("file_key", "block_id")
+        some = facts.where((F.col("column") == column) & _can_hold(op, value)).select("file_key", "block_id")
         out = some if out is None else out.join(some, ["file_key", "block_id"], "left_semi")
     return out if out is not None else facts.select("file_key", "block_id").distinct()
 
@@ -155,10 +192,28 @@ def _literal(value: object) -> str:
     return "'" + value.replace("\\", "\\\\").replace("'", "\\'") + "'" if isinstance(value, str) else f"{float(value)!r}D"
 
 
-def decode_table(spark: SparkSession, path: str, columns: list[str] | None = None, where: list[tuple[str, str, object]] | None = None, mode: str = "vector", options: Options = Options()) -> DataFrame:
+def _only(cells: DataFrame, kept: DataFrame) -> DataFrame:
+    """The cells of kept blocks: by ranges of ids that reach the Parquet scan while they are few, and a semi-join."""
+    rows = sorted((r.file_key, r.block_id) for r in kept.limit(FETCHED + 1).collect())  # bounded
+    if len(rows) > FETCHED:
+        return cells.join(kept, ["file_key", "block_id"], "left_semi")
+    ranges: list[list[int]] = []
+    for key, block in rows:
+        if ranges and ranges[-1][0] == key and ranges[-1][2] == block - 1:
+            ranges[-1][2] = block
+        else:
+            ranges.append([key, block, block])
+    if len(ranges) > RANGES:
+        cells = cells.where(F.col("file_key").between(rows[0][0], rows[-1][0]))
+        return cells.join(F.broadcast(kept), ["file_key", "block_id"], "left_semi")
+    return cells.where(reduce(lambda x, y: x | y, ((F.col("file_key") == k) & (F.col("block_id") >= a) & (F.col("block_id") <= b) for k, a, b in ranges), F.lit(False)))
+
+
+def decode_table(spark: SparkSession, path: str, columns: list[str] | None = None, where: list[Predicate] | None = None, mode: str = "vector", options: Options = Options()) -> DataFrame:
     """The table's rows, or those columns of them; blocks that `where` rules out are not fetched, and its rows are filtered.
 
-    Timestamps in `where` are given in microseconds.
+    Timestamps in `where` are given in microseconds. In the per_column layout a single column is read without a
+    shuffle; several meet by block, so that their compressed cells are shuffled.
     """
     schema, layout = table_schema(spark, path)
     columns = columns or schema.names
@@ -166,12 +221,17 @@ def decode_table(spark: SparkSession, path: str, columns: list[str] | None = Non
     part = T.StructType([schema[c] for c in needed])
     arrow = to_arrow_schema(part)
     if layout == "per_column":
-        long = spark.read.parquet(f"{path}/columns").where(F.col("column").isin(needed))
-        cells = long.groupBy("file_key", "block_id").agg(*(F.first(F.when(F.col("column") == c, F.col("payload")), ignorenulls=True).alias(f"c{i}") for i, c in enumerate(needed)))
+        stored = spark.read.parquet(f"{path}/columns").where(F.col("column").isin(needed)).select("column", "file_key", "block_id", "payload")
     else:
-        cells = spark.read.parquet(f"{path}/blocks").select("file_key", "block_id", *(F.col(f"cols.{_quoted(c)}").alias(f"c{i}") for i, c in enumerate(needed)))
+        stored = spark.read.parquet(f"{path}/blocks")
     if where:
-        cells = cells.join(pruned_blocks(manifest(spark, path), where), ["file_key", "block_id"], "left_semi")
+        stored = _only(stored, pruned_blocks(manifest(spark, path), where))
+    if layout != "per_column":
+        cells = stored.select(*(F.col(f"cols.{_quoted(c)}").alias(f"c{i}") for i, c in enumerate(needed)))
+    elif len(needed) == 1:
+        cells = stored.select(F.col("payload").alias("c0"))
+    else:
+        cells = stored.groupBy("file_key", "block_id").agg(*(F.first(F.when(F.col("column") == c, F.col("payload")), ignorenulls=True).alias(f"c{i}") for i, c in enumerate(needed)))
     cells = cells.select(*(f"c{i}" for i in range(len(needed))))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -182,7 +242,7 @@ def decode_table(spark: SparkSession, path: str, columns: list[str] | None = Non
     out = cells.mapInArrow(run, part)
     for column, op, value in where or []:
         own = F.unix_micros(_ltz(F.col(_quoted(column)), schema[column].dataType)) if isinstance(schema[column].dataType, T.TimestampType | T.TimestampNTZType) else F.col(_quoted(column))
-        out = out.where({"=": own == value, "<": own < value, "<=": own <= value, ">": own > value, ">=": own >= value}[op])
+        out = out.where(_holds(own, op, value))
     return out.select(*map(_quoted, columns))
 
 
