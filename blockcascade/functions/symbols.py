@@ -132,18 +132,17 @@ class SymbolTable:
 
     def decode_each(self, raw: np.ndarray, lengths: np.ndarray) -> np.ndarray:
         """The same bytes, string by string: the form that whole-block decoding is compared with."""
-        flat, i, out = raw.tolist(), 0, []
+        flat, i, out, held = raw.tolist(), 0, [], b""  # a symbol may cross the end of a string: the rest begins the next one
         for size in lengths.tolist():
-            own, got = [], 0
-            while got < size:
+            while len(held) < size:
                 if flat[i] == ESCAPE:
-                    own.append(bytes([flat[i + 1]]))
+                    held += bytes([flat[i + 1]])
                     i += 2
                 else:
-                    own.append(self.symbols[flat[i]])
+                    held += self.symbols[flat[i]]
                     i += 1
-                got += len(own[-1])
-            out.append(b"".join(own))
+            out.append(held[:size])
+            held = held[size:]
         return np.frombuffer(b"".join(out), np.uint8)
 
     def to_bytes(self) -> bytes:

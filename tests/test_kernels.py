@@ -6,7 +6,7 @@ import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
 
-from blockcascade.functions import bitmap, bitpack, cascade, decimals, symbols, xor
+from blockcascade.functions import bitmap, bitpack, cascade, decimals, multilength, symbols, xor
 from blockcascade.functions.cascade import Options, SampleSpec, decode, describe, encode, same
 from blockcascade.functions.codec import decode_cell, encode_cell
 from blockcascade.functions.values import DOUBLE, HEADER, INT, LONG, STRING, Stats, raw_bytes
@@ -185,3 +185,57 @@ def test_fused_decoding_threshold():
 def test_same_seed_same_bytes():
     v = np.random.default_rng(5).integers(0, 10**6, 20000)
     assert encode(v, INT) == encode(v, INT)
+
+
+def test_symbols_find_the_longest_match():
+    r = np.random.default_rng(5)
+    data = r.integers(97, 101, 3000).astype(np.uint8)
+    table = symbols.train(data)
+    code, length = table.matches(data)
+    raw = data.tobytes()
+    for i in range(0, len(raw) - symbols.LONGEST, 7):
+        best = max((len(s) for s in table.symbols if raw.startswith(s, i)), default=1)
+        assert length[i] == best and (code[i] == symbols.ESCAPE or table.symbols[code[i]] == raw[i : i + best])
+
+
+@pytest.mark.parametrize("mode", ["vector", "nofuse", "copy", "per_string", "scalar"])
+def test_modes_decode_alike(mode):
+    v = texts(*(["red", "green", "blue", "blue"] * 60), "é漢", "", *(f"path/to/file-{i}.txt" for i in range(200)))
+    for root in ("dict", "fsst", "rle", "frequency"):
+        assert same(decode(encode(v, STRING, cascade.FixedSelector(root, {INT: "bp", STRING: "fsst"})), mode), v)
+
+
+@given(st.lists(st.integers(0, 400), max_size=400))
+@settings(max_examples=60, deadline=None)
+def test_frequency_code_of_several_lengths(xs):
+    v = np.array(xs, np.int64)
+    rank, entries = multilength.ranks(v)
+    raw = multilength.encode(rank)
+    bits = sum(2 + (1 if k < 2 else 3 if k < 10 else 6 if k < 74 else 16) for k in rank.tolist())
+    assert len(raw) == -(-bits // 8) and entries[multilength.decode(raw, len(v))].tolist() == xs
+
+
+def test_registered_scheme_joins_the_pool():
+    """A scheme from outside: an arithmetic row kept as first value and step."""
+
+    def fits(s, o):
+        return s.n > 1 and s.n_unique == s.n and not isinstance(s.low, bytes)
+
+    def enc(e, v, kind, depth, path):
+        assert len(set((v[1:] - v[:-1]).tolist())) == 1
+        return int(v[0]).to_bytes(8, "little", signed=True) + int(v[1] - v[0]).to_bytes(8, "little", signed=True)
+
+    def dec(d, buf, at, kind, n):
+        first, step = (int.from_bytes(buf[at + k : at + k + 8].tobytes(), "little", signed=True) for k in (0, 8))
+        return first + step * np.arange(n), at + 16
+
+    cascade.register(cascade.Scheme("steps", 64, frozenset({LONG}), fits, enc, dec))
+    try:
+        v = np.arange(5, 5 + 3 * 4000, 3)
+        raw = encode(v, LONG, cascade.ExhaustiveSelector(), Options().adding("steps"))
+        assert describe(raw)[0]["scheme"] == "steps" and len(raw) == HEADER + 16 and decode(raw).tolist() == v.tolist()
+        assert describe(encode(v, LONG))[0]["scheme"] != "steps"
+        with pytest.raises(ValueError):
+            cascade.register(cascade.Scheme("other", 64, frozenset({LONG}), fits, enc, dec))
+    finally:
+        cascade.EXTRA.clear()
