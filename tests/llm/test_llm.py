@@ -209,6 +209,77 @@ def test_language(spark, world):
     assert bounds.tolist() == [0, 6, 6, 7] and len(flat) == 7
 
 
+def test_quality_network_against_plain_loops():
+    """The forward pass, value by value: embeddings, filters at every fourth byte, half chunks, chunks, three poolings."""
+    r = np.random.default_rng(1)
+    net = quality.ByteNet()
+    net.bias[:] = r.normal(0, 0.1, quality.FILTERS)
+    net.shift[:] = 0.3
+    texts = [bytes(r.integers(32, 127, n).astype(np.uint8)) for n in (0, 1, 3, 255, 256, 257, 700, 1500)]
+    got = net.predict(*quality.joined(texts))
+    for text, p in zip(texts, got, strict=True):
+        span = quality.BLOCK * quality.STEP
+        halves = len(text) // span + 1
+        codes = list(text) + [quality.PAD] * (halves * span + quality.STEP - len(text))
+        peaks = []
+        for h in range(halves):
+            rows = []
+            for i in range(h * quality.BLOCK, (h + 1) * quality.BLOCK):
+                x = np.concatenate([net.embed[c] for c in codes[i * 4 : i * 4 + 8]])
+                rows.append(x.astype(float) @ net.filters)
+            peaks.append(np.max(rows, axis=0))
+        chunks = [np.maximum(np.maximum(peaks[k], peaks[min(k + 1, halves - 1)]) + net.bias, 0) for k in range(max(1, halves - 1))]
+        logit = np.concatenate([np.mean(chunks, 0), np.max(chunks, 0), np.min(chunks, 0)]) @ net.out + net.shift[0]
+        assert math.isclose(p, 1 / (1 + math.exp(-logit)), abs_tol=1e-4), len(text)
+
+
+def test_language_against_plain_bayes(spark):
+    """Posteriors from counts by hand, shares of the languages included, also when languages are scored in groups."""
+    r = np.random.default_rng(2)
+    letters = {"aa": "abcde", "bb": "cdefg", "cc": "efghi"}
+    rows = [(i, k, " ".join("".join(r.choice(list(letters[k]), 4)) for _ in range(5))) for i, k in enumerate(["aa"] * 9 + ["bb"] * 5 + ["cc"] * 2)]
+    docs = spark.createDataFrame(rows, "doc_id long, lang string, text string").withColumn("held_out", F.lit(False))
+    counts = {k: Counter() for k in letters}
+    for _, k, t in rows:
+        counts[k].update(language.grams([t])[0].tolist())
+    share = Counter(k for _, k, _ in rows)
+
+    def by_hand(t):
+        logs = {k: math.log(share[k] / len(rows)) + sum(math.log((counts[k][g] + 1) / (sum(counts[k].values()) + language.BINS)) for g in language.grams([t])[0].tolist()) for k in letters}
+        top = max(logs, key=logs.get)
+        return top, 1 / sum(math.exp(x - logs[top]) for x in logs.values())
+
+    for group in (128, 2, 1):
+        old, language.GROUP = language.GROUP, group
+        try:
+            got = language.classify(docs, language.train(docs)).collect()
+        finally:
+            language.GROUP = old
+        for row in got:
+            want = by_hand(rows[row.doc_id][2])
+            assert row.lang_pred == want[0] and math.isclose(row.score, want[1], rel_tol=1e-3)
+
+
+def test_odd_rows_in_every_operator(spark, world, tmp_path):
+    """Rows without doc_id, equal rows twice, and a text of megabytes: every query gives a row for each input row."""
+    d, df = world
+    docs = pq.read_table(f"{d}/documents.parquet")
+    long = " ".join(np.random.default_rng(3).choice([f"v{i}" for i in range(5000)], 250_000).tolist())
+    extra = docs.slice(0, 4).to_pylist()
+    extra += [{**extra[0], "doc_id": None, "text": "a row without a number " * 12}, {**extra[0], "doc_id": 100_000, "text": long}]
+    every = pa.concat_tables([docs, pa.Table.from_pylist(extra, docs.schema)])
+    pq.write_table(every, tmp_path / "documents.parquet")
+    for name in ("benchmark", "labels"):
+        pq.write_table(pq.read_table(f"{d}/{name}.parquet"), tmp_path / f"{name}.parquet")
+    for name, query in QUERIES.items():
+        got = query(spark, str(tmp_path)).toPandas()
+        ids = Counter(got.doc_id.dropna().astype(int))
+        assert set(ids) == {*df.doc_id, 100_000} and got.doc_id.isna().sum() == 1, name
+        plain = got.loc[got.doc_id.isin(df.doc_id[:4])].astype(str)
+        assert len(plain) == 8 and (plain.groupby("doc_id").nunique() == 1).all().all(), name
+    assert corpus_pipeline.run(spark, str(tmp_path)).count() > 0
+
+
 # ---------------------------------------------------------------- 3
 
 
@@ -547,6 +618,43 @@ def test_pipeline_stages(spark, world):
     assert first.columns == docs.columns and first.count() <= len(df)
 
 
+def test_pipeline_from_end_to_end(spark, tmp_path):
+    """All stages one after the other against brute force; the classifier's decisions are taken from its own query."""
+    d = "/root/testdata/sf0.001"
+    got = corpus_pipeline.run(spark, d).toPandas().sort_values("doc_id").reset_index(drop=True)
+    docs = pd.read_parquet(f"{d}/documents.parquet")
+    accepted = {r.doc_id for r in QUERIES["op2_quality_classifier"](spark, d).collect() if r.predicted == 1}
+    seen, texts = {}, {}
+    for r in docs[docs.doc_id.isin(accepted)].sort_values("doc_id").itertuples():
+        kept = []
+        for x in r.text.split("\n"):
+            w = tuple(x.encode().split())
+            forms = {("w", w), *(("d", w[:i] + w[i + 1 :]) for i in range(len(w))), *(("r", i, w[:i] + w[i + 1 :]) for i in range(len(w)))}
+            near = len(w) > 1 and (("d", w) in seen or any(f in seen for f in forms if f[0] == "r") or any(("w", f[1]) in seen for f in forms if f[0] == "d" and len(f[1]) > 1))
+            gone = bool(w) and (("w", w) in seen or near)
+            if w:
+                for f in forms if len(w) > 1 else {("w", w)}:
+                    seen.setdefault(f, 1)
+            if not gone:
+                kept.append(x)
+        if len(kept) == len(r.text.split("\n")) or words("\n".join(kept)):
+            texts[r.doc_id] = "\n".join(kept)
+    left = {i: texts[i] for i, _, c in grouped(pd.DataFrame({"doc_id": list(texts), "text": list(texts.values())})) if i == c}
+    bench = [low_words(t) for t in pd.read_parquet(f"{d}/benchmark.parquet").text]
+    windows_ = {tuple(v[s : s + 10]) for v in bench if v for s in range(max(1, len(v) - 9))}
+    sizes = {len(w) for w in windows_}
+
+    def dirty(t):
+        w = low_words(t)
+        return any(tuple(w[i : i + k]) in windows_ for k in sizes for i in range(len(w) - k + 1))
+
+    from tokenizers import Tokenizer
+
+    library = Tokenizer.from_file(bpe.default_file())
+    want = {i: len(library.encode(t, add_special_tokens=False).ids) for i, t in left.items() if not dirty(t)}
+    assert dict(zip(got.doc_id, got.n_tokens, strict=True)) == want
+
+
 def test_queries_and_sql_are_registered():
     assert [k.split("_")[0] for k in QUERIES] == [f"op{i}" for i in range(1, 11)]
     assert set(ORACLES) <= set(QUERIES)
