@@ -344,24 +344,16 @@ def w_full_load(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def _column_sizes(spark: SparkSession, sf_dir: str, table: str, variants: tuple[str, ...]) -> list[tuple[str, str, str, int, int, dict[str, int]]]:
-    """(table, column, kind, raw, ours, sizes by format) of each flat column, written alone in each of the formats."""
+    """(table, column, kind, raw, ours, sizes by format) of each flat column; Parquet's from the footers of the whole table's files."""
     df = catalog.load(spark, sf_dir, table)
     facts = {r.column: r for r in store.manifest(spark, _ours(spark, sf_dir, table)).groupBy("column").agg(F.sum("raw_bytes").alias("raw"), F.sum("enc_bytes").alias("enc")).collect()}
-    out = []
-    for c, t in df.dtypes:
-        if t.startswith(("array", "struct", "map")):
-            continue
-        sizes = {}
-        for v in variants:
-            path = scratch(spark, f"{table}-{c}-{v}")
-            formats.write(df.select(c), "parquet", formats.VARIANTS[v][1], path)
-            sizes[v] = formats.size(spark, path)
-        out.append((table, c, t if t in ("string", "double") else "integer", facts[c].raw, facts[c].enc, sizes))
-    return out
+    held = {v: formats.column_bytes(spark, path) for v, (_, path) in _written(spark, sf_dir, table, variants).items()}
+    flat = [(c, t) for c, t in df.dtypes if not t.startswith(("array", "struct", "map"))]
+    return [(table, c, t if t in ("string", "double") else "integer", facts[c].raw, facts[c].enc, {v: held[v][c] for v in variants}) for c, t in flat]
 
 
 def w_type_table(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Share of bytes and ratio by kind and group, all kinds together and the mean of the formats, ours against each column written alone as Parquet."""
+    """Share of bytes and ratio by kind and group, all kinds together and the mean of the formats, ours against Parquet's column chunks."""
     variants = ("parquet_none", "parquet_lz4", "parquet_snappy", "parquet_zstd")
     rows = []
     for group, tables in (("star", catalog.STAR), ("real", catalog.REAL)):
@@ -431,13 +423,21 @@ def _projections(spark: SparkSession, sf_dir: str, wanted: dict[str, list[tuple[
     """Bytes, requests, seconds and dollars of reading only some columns, ours against Parquet's column chunks.
 
     A Parquet column costs three dependent requests and its chunks; ours one for the manifest and 16 MB chunks of each
-    column. Seconds are those of the reads run here; a column that is asked for often is written once.
+    column. Seconds are those of the reads run here; the same columns of a table are read once.
     """
     tables = sorted({t for v in wanted.values() for t, _ in v})
     ours = {t: _ours(spark, sf_dir, t) for t in tables}
     files = {t: _written(spark, sf_dir, t, _VARIANTS) for t in tables}
     sizes = {(t, c): {"ours": enc} | own for t in tables for _, c, _, _, enc, own in _column_sizes(spark, sf_dir, t, _VARIANTS)}
-    rows = []
+    rows, known = [], {}
+
+    def seconds_of(config: str, t: str, cs: list[str]) -> float:
+        key = config, t, tuple(sorted(cs))
+        if key not in known:
+            run = (lambda: store.decode_table(spark, ours[t], cs)) if config == "ours" else (lambda: formats.read(spark, *files[t][config], cs))
+            known[key] = measures.seconds_of(lambda: measures.drain(run()), 1, 0)
+        return known[key]
+
     for name, parts in wanted.items():
         held = [(t, [c for c in cs if (t, c) in sizes]) for t, cs in parts]
         held = [(t, cs) for t, cs in held if cs]
@@ -445,8 +445,7 @@ def _projections(spark: SparkSession, sf_dir: str, wanted: dict[str, list[tuple[
             size = sum(sizes[t, c][config] for t, cs in held for c in cs)
             chunks = sum(measures.requests_for(sizes[t, c][config]) for t, cs in held for c in cs)
             requests = chunks + len(held) if config == "ours" else chunks + 2 * sum(len(cs) for _, cs in held)
-            read = (lambda t, cs: store.decode_table(spark, ours[t], cs)) if config == "ours" else (lambda t, cs, v=config: formats.read(spark, *files[t][v], cs))
-            seconds = sum(measures.seconds_of(lambda t=t, cs=cs, read=read: measures.drain(read(t, cs)), 1, 0) for t, cs in held)
+            seconds = sum(seconds_of(config, t, cs) for t, cs in held)
             rows += [(name, config, "bytes", size), (name, config, "requests", requests), (name, config, "request_dollars", requests * measures.DOLLARS_PER_1000 / 1000), (name, config, "seconds", seconds), (name, config, "dollars", measures.scan_cost(seconds, requests))]
     return tidy(spark, rows)
 

@@ -29,3 +29,15 @@ def size(spark: SparkSession, path: str) -> int:
 def read(spark: SparkSession, fmt: str, path: str, columns: list[str] | None = None) -> DataFrame:
     df = spark.read.format(fmt).load(path)
     return df.select(*columns) if columns else df
+
+
+def column_bytes(spark: SparkSession, path: str) -> dict[str, int]:
+    """Compressed bytes of each column's chunks in a Parquet folder, from the footers alone."""
+    jvm, conf, out = spark._jvm, spark._jsc.hadoopConfiguration(), {}
+    files = spark.read.format("binaryFile").option("recursiveFileLookup", "true").option("pathGlobFilter", "part-*").load(path).select("path").collect()
+    for r in files:
+        for group in jvm.org.apache.parquet.hadoop.ParquetFileReader.readFooter(conf, jvm.org.apache.hadoop.fs.Path(r.path)).getBlocks():
+            for chunk in group.getColumns():
+                name = chunk.getPath().toDotString().partition(".")[0]
+                out[name] = out.get(name, 0) + chunk.getTotalSize()
+    return out
