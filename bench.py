@@ -13,10 +13,11 @@ HERE = os.path.dirname(os.path.abspath(__file__))
 sys.path.insert(0, HERE)
 os.environ["PYTHONPATH"] = f"{HERE}:{os.environ.get('PYTHONPATH', '')}"
 
-#: One query of each kind: whole-table round trips, pruned scans, analytical queries on decoded tables, relational forms, selection.
+#: One query of each kind: whole-table round trips (long texts too), pruned scans, analytical queries on decoded tables, relational forms.
+#: The workloads run over all tables and take minutes each at this scale, so they are not among them.
 HEADLINE = (
     "q_roundtrip_lineitem", "q_roundtrip_orders", "q_roundtrip_events", "q_pruned_scan", "q_tpch_1", "q_tpch_6", "q_tpch_3", "q_block_stats_lineitem", "q_pde_split_lineitem", "q_rle_runs", "q_dict_codes",
-    "q_bp_bytes_l_orderkey", "q_pfor_plan", "w_default_sampling", "w_selectors", "w_scalar_vs_vector",
+    "q_bp_bytes_l_orderkey", "q_pfor_plan", "q_roundtrip_documents", "q_roundtrip_pages", "q_predicates",
 )
 
 
