@@ -89,10 +89,13 @@ def range_drift(stream: DataFrame, facts: DataFrame, column: str, window: str =
 
 
 class BlockFiller(StatefulProcessor):
-    """Holds the values of a key until a block is full, then emits it encoded; a timer empties what is left."""
+    """Holds the values of a key until a block is full, then emits it encoded; a timer empties what is left.
 
-    def __init__(self, rows: int = 64_000, wait_ms: int = 60_000):
-        self.rows, self.wait_ms = rows, wait_ms
+    The timer runs by the clock, or, with event_time, by the watermark: it is due wait_ms after the newest value held.
+    """
+
+    def __init__(self, rows: int = 64_000, wait_ms: int = 60_000, event_time: bool = False):
+        self.rows, self.wait_ms, self.event_time = rows, wait_ms, event_time
 
     def init(self, handle: StatefulProcessorHandle) -> None:
         self.handle = handle
@@ -105,9 +108,19 @@ class BlockFiller(StatefulProcessor):
 
         return pd.DataFrame({"key": [key[0]], "n": [len(values)], "cell": [encode_cell(pa.array(values, pa.float64()))]})
 
+    def _due(self, newest: int, until: int, timerValues) -> int:
+        """When the timer is due; a time that the watermark has passed already is due just after it."""
+        if not self.event_time:
+            return timerValues.getCurrentProcessingTimeInMs() + self.wait_ms
+        return max(newest + self.wait_ms, until, timerValues.getCurrentWatermarkInMs() + 1)
+
     def handleInputRows(self, key, rows, timerValues):
         """New values are appended; what is held is read and written anew only when a block is full."""
-        new = [v for pdf in rows for v in pdf["value"].tolist()]
+        new, newest = [], 0
+        for pdf in rows:
+            new += pdf["value"].tolist()
+            if self.event_time:
+                newest = max(newest, int(pdf["at"].max()))
         held, until = self.count.get() if self.count.exists() else (0, 0)
         if until:
             self.handle.deleteTimer(until)
@@ -120,10 +133,11 @@ class BlockFiller(StatefulProcessor):
             new, held = values, 0
         if new:
             self.held.appendList([(v,) for v in new])
-        until = 0
         if held + len(new):
-            until = timerValues.getCurrentProcessingTimeInMs() + self.wait_ms
+            until = self._due(newest, until, timerValues)
             self.handle.registerTimer(until)
+        else:
+            until = 0
         self.count.update((held + len(new), until))
 
     def handleExpiredTimer(self, key, timerValues, expiredTimerInfo):
@@ -137,6 +151,15 @@ class BlockFiller(StatefulProcessor):
         pass
 
 
-def block_filler(stream: DataFrame, key: str, rows: int = 64_000) -> DataFrame:
-    """(key, n, cell): full blocks of `value` by key, kept across batches (needs the RocksDB state store)."""
-    return stream.select(F.col(key).alias("key"), "value").groupBy("key").transformWithStateInPandas(BlockFiller(rows), outputStructType="key string, n long, cell binary", outputMode="Append", timeMode="ProcessingTime")
+def block_filler(stream: DataFrame, key: str, rows: int = 64_000, event_time: str | None = None, delay: str = "1 hour", wait_ms: int = 60_000) -> DataFrame:
+    """(key, n, cell): full blocks of `value` by key, kept across batches (needs the RocksDB state store).
+
+    By event_time, a key's rest comes out once the watermark is wait_ms past its newest value; this ends under availableNow,
+    and what is not due by then stays in the state for the next run on the same checkpoint. Without it the rest comes out by
+    the clock, and Spark always holds another batch to be due: such a stream needs a lasting trigger, as availableNow never
+    ends. Late rows are kept in both: the filler sees their times as plain numbers, which Spark does not filter by.
+    """
+    mode, timed = "ProcessingTime", stream.select(F.col(key).alias("key"), F.col("value").cast("double").alias("value"))
+    if event_time:
+        mode, timed = "EventTime", stream.withWatermark(event_time, delay).select(F.col(key).alias("key"), F.col("value").cast("double").alias("value"), F.coalesce(F.unix_millis(event_time), F.lit(0).cast("long")).alias("at"))
+    return timed.groupBy("key").transformWithStateInPandas(BlockFiller(rows, wait_ms, bool(event_time)), outputStructType="key string, n long, cell binary", outputMode="Append", timeMode=mode)
