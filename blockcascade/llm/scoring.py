@@ -4,8 +4,10 @@ Unigram part: counts of all words of all training texts are summed in Spark by a
 frequent words (a fixed number) go to the executors; the other words of each document meet their counts in a join.
 
 Attention part: words become subword ids of the public byte-level vocabulary. One attention layer and one dense layer
-give the probability of the next id's class, and the id's share of its class the rest; ids are dealt into classes by
-falling count over all training texts, so that classes weigh about the same. A text is cut into windows of `WINDOW`
+give the probability of the next id's class, and the id's share of its class the rest. Classes hold ids that follow
+alike ids: how often each id comes after each of `KINDS` kinds of ids (the most frequent ones, and groups of the others)
+is counted over all training texts, and ids move between classes as long as that tells more of the class from what
+comes before. A text is cut into windows of `WINDOW`
 ids that step by `STEP`: each id is scored once, in the first window that reaches it, under a causal mask; the text's
 score adds up log10 probabilities of all ids and of the end.
 
@@ -43,6 +45,7 @@ TOP = np.float32(60)  # activations are cut here, so that no exponential overflo
 SLICE = 3 << 19
 KEPT = 1 << 18  # words whose ids a task keeps
 ROUNDS, FEW, MOST_PASSES = 4, 1 << 22, 16
+KINDS, OWN_KIND, MOVES = 64, 48, 30  # kinds of ids before, those of one frequent id, and rounds of moves between classes
 _ONES = np.ones((64, 1), np.float32)  # row sums by a product: faster than sums over short rows
 CHUNK = 1 << 18  # bytes of ids whose windows are shuffled together
 UNIT = float(1 << 20)  # changes of weights are summed in steps of 1 / UNIT
@@ -103,13 +106,26 @@ class Attention:
         self.mask = np.tril(np.ones((WINDOW, WINDOW), np.float32))
         self.set_classes(np.zeros(vocabulary))
 
-    def set_classes(self, counts: np.ndarray) -> None:
-        """Ids into classes of about equal weight by falling count, and each id's log share of its class."""
+    def set_classes(self, counts: np.ndarray, after: np.ndarray | None = None) -> None:
+        """Ids into classes, and each id's log share of its class.
+
+        Classes are of about equal weight by falling count; with `after` (how often each id comes after each kind) each
+        id then moves to the class whose ids come after the likeliest kinds for it, until none does.
+        """
         weight = counts + 1.0
         order = np.argsort(-counts, kind="stable")
         before = np.cumsum(weight[order]) - weight[order]
         self.cls = np.empty(len(counts), np.int64)
         self.cls[order] = np.minimum(before / weight.sum() * CLASSES, CLASSES - 1).astype(np.int64)
+        if after is not None:
+            (met,) = np.nonzero(after.sum(1))
+            seen, prior = after[met], 20 * after.sum(0) / max(1, after.sum())
+            for _ in range(MOVES):
+                own = np.eye(CLASSES)[self.cls[met]].T @ seen + prior + 1e-9
+                new = np.argmax(seen @ np.log(own / own.sum(1, keepdims=True)).T, 1)
+                if (new == self.cls[met]).all():
+                    break
+                self.cls[met] = new
         self.share = np.log(weight / np.bincount(self.cls, weight, CLASSES)[self.cls])
 
     NAMES = ("place", "q", "k", "v", "o", "up", "up_b", "down", "out", "out_b")
@@ -306,6 +322,24 @@ def count_ids(batches: Iterator[pa.RecordBatch], size: int, end: int) -> Iterato
     yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(counts[ids])], names=["id", "n"])
 
 
+def kinds(counts: np.ndarray) -> np.ndarray:
+    """The kind of each id: one for each of the most frequent ids, and the others dealt into the rest by their numbers."""
+    kind = OWN_KIND + np.arange(len(counts)) % (KINDS - OWN_KIND)
+    kind[np.argsort(-counts, kind="stable")[:OWN_KIND]] = np.arange(min(OWN_KIND, len(counts)))
+    return kind
+
+
+def count_after(batches: Iterator[pa.RecordBatch], kind: np.ndarray, end: int) -> Iterator[pa.RecordBatch]:
+    """(pair, n) over all rows of a task: pair is id * KINDS + the kind of the id before; rows begin and close with an end."""
+    counts = np.zeros(len(kind) * KINDS, np.int64)
+    for batch in batches:
+        for _, _, flat, bounds in decode(batch.column(0), id_type(len(kind)), CHUNK):
+            seq = np.insert(flat, bounds, end)
+            np.add.at(counts, seq[1:] * KINDS + kind[seq[:-1]], 1)
+    (pair,) = np.nonzero(counts)
+    yield pa.RecordBatch.from_arrays([pa.array(pair), pa.array(counts[pair])], names=["pair", "n"])
+
+
 def learn(batches: Iterator[pa.RecordBatch], model: Attention, passes: int, rate: float, seed: int) -> Iterator[pa.RecordBatch]:
     """(key, uses, d0, d1, ...): what a task changes in each row of DIM weights, times its uses; ids first, then the rest."""
     trim()
@@ -334,7 +368,11 @@ def fit(ids: DataFrame, size: int, end: int) -> Attention:
     counts[np.asarray(rows.column("id"), np.int64)] = np.asarray(rows.column("n"))
     if not counts.sum():
         return model
-    model.set_classes(counts)
+    kind = kinds(counts)
+    rows = ids.mapInArrow(lambda it: count_after(it, kind, end), "pair long, n long").groupBy("pair").agg(F.sum("n").alias("n")).toArrow()  # at most size * KINDS rows
+    after = np.zeros(size * KINDS)
+    after[np.asarray(rows.column("pair"), np.int64)] = np.asarray(rows.column("n"))
+    model.set_classes(counts, after.reshape(size, KINDS))
     passes = int(min(MOST_PASSES, max(1, -(-FEW // counts.sum()))))
     for k in range(ROUNDS):
         shared, rate = context.broadcast(model), 8e-3 * (1 - k / ROUNDS)

@@ -574,6 +574,34 @@ def test_attention_scores_each_id_once_under_the_mask():
     assert np.allclose(shares[shares > 0], 1)
 
 
+def test_scoring_classes_hold_ids_that_follow_alike_ids():
+    """Counts of pairs against a plain loop; ids of one context end in one class; shares add up to 1 in each class."""
+    r = np.random.default_rng(6)
+    size, end = 400, 399
+    kind = scoring.kinds(np.arange(size)[::-1])
+    assert kind[: scoring.OWN_KIND].tolist() == list(range(scoring.OWN_KIND)) and kind.max() < scoring.KINDS
+    texts = [r.integers(0, end, n).tolist() for n in (7, 0, 1, 300)]
+    column = pa.array([np.array(x, np.uint16).tobytes() for x in texts], pa.binary())
+    (got,) = scoring.count_after(iter([pa.RecordBatch.from_arrays([column], names=["ids"])]), kind, end)
+    want = {}
+    for x in texts:
+        for before, now in zip([end, *x], [*x, end], strict=True):
+            key = now * scoring.KINDS + int(kind[before])
+            want[key] = want.get(key, 0) + 1
+    assert dict(zip(got["pair"].to_pylist(), got["n"].to_pylist(), strict=True)) == want
+
+    after = np.zeros((size, scoring.KINDS))
+    group = np.arange(size) % 2  # even ids follow the first kinds, odd ids the last ones; ids from 380 on never occur
+    for i in range(380):
+        after[i, group[i] * 32 : group[i] * 32 + 32] = r.integers(1, 5, 32)
+    model = scoring.Attention(size, end)
+    model.set_classes(after.sum(1), after)
+    even, odd = (set(model.cls[:380][group[:380] == g].tolist()) for g in (0, 1))
+    assert not even & odd
+    sums = np.bincount(model.cls, np.exp(model.share), scoring.CLASSES)
+    assert np.allclose(sums[np.unique(model.cls)], 1)
+
+
 def test_scoring_learns_from_all_of_every_training_text(spark, tmp_path):
     r = np.random.default_rng(3)
     n = 1600  # more documents than any fixed sample held, and one that goes on for long
