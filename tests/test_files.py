@@ -33,6 +33,7 @@ def cut(tmp_path_factory, sf):
 
 NAMES = (
     "q_block_stats_conversations",
+    "q_block_stats_labels",
 )
 
 
