@@ -34,6 +34,7 @@ def cut(tmp_path_factory, sf):
 NAMES = (
     "q_block_stats_conversations",
     "q_block_stats_labels",
+    "q_bp_bytes_n_chars",
 )
 
 
