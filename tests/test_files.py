@@ -35,6 +35,7 @@ NAMES = (
     "q_block_stats_conversations",
     "q_block_stats_labels",
     "q_bp_bytes_n_chars",
+    "q_bp_widths_n_chars",
 )
 
 
