@@ -36,6 +36,7 @@ NAMES = (
     "q_block_stats_labels",
     "q_bp_bytes_n_chars",
     "q_bp_widths_n_chars",
+    "q_freq_multi_bits_lang",
 )
 
 
