@@ -37,6 +37,7 @@ NAMES = (
     "q_bp_bytes_n_chars",
     "q_bp_widths_n_chars",
     "q_freq_multi_bits_lang",
+    "q_freq_multi_code_lang",
 )
 
 
