@@ -38,6 +38,7 @@ NAMES = (
     "q_bp_widths_n_chars",
     "q_freq_multi_bits_lang",
     "q_freq_multi_code_lang",
+    "q_frequency_split",
 )
 
 
