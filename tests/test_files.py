@@ -39,6 +39,7 @@ NAMES = (
     "q_freq_multi_bits_lang",
     "q_freq_multi_code_lang",
     "q_frequency_split",
+    "q_pfor_plan",
 )
 
 
