@@ -40,6 +40,7 @@ NAMES = (
     "q_freq_multi_code_lang",
     "q_frequency_split",
     "q_pfor_plan",
+    "q_rle_roundtrip",
 )
 
 
