@@ -41,6 +41,7 @@ NAMES = (
     "q_frequency_split",
     "q_pfor_plan",
     "q_rle_roundtrip",
+    "q_rle_runs",
 )
 
 
