@@ -9,12 +9,12 @@ import __spark_entry__ as entry
 from test_store import rows
 
 #: Rows of the files that a table is cut into, the last one takes the rest; names as in SQL order.
-CUTS = {"documents": (70, 90), "labels": (20, 33), "conversations": (11, 30)}
+CUTS = {"documents": (70, 90), "labels": (20, 33), "conversations": (11, 30), "orders": (400, 700)}
 
 
 @pytest.fixture(scope="module")
 def cut(tmp_path_factory, sf):
-    """The tables with documents, labels and conversations in three files each, and a connection over the same files."""
+    """The tables with documents, labels, conversations and orders in three files each, and a connection over the same files."""
     place, con = tmp_path_factory.mktemp("cut"), duckdb.connect()
     for f in os.listdir(sf):
         name, source = f[:-8], f"read_parquet('{sf}/{f}')"
@@ -42,6 +42,7 @@ NAMES = (
     "q_pfor_plan",
     "q_rle_roundtrip",
     "q_rle_runs",
+    "q_manifest",
 )
 
 
