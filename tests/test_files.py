@@ -50,3 +50,16 @@ NAMES = (
 def test_blocks_run_on_over_files(spark, cut, name):
     a, b = entry.queries()[name](spark, cut[0]).toPandas(), cut[1].execute(entry.oracle_sql()[name]).df()
     assert sorted(a.columns) == sorted(b.columns) and rows(a) == rows(b)
+
+
+def test_picks_of_blocks_that_span_files(spark, sf, tmp_path):
+    con = duckdb.connect()
+    (tmp_path / "labels.parquet").mkdir()
+    for i, (a, b) in enumerate(((0, 3000), (3000, 5000))):
+        con.execute(f"copy (select i::bigint as doc_id, (i % 2)::int as quality, (i // 4096)::int as toxic from range({a}, {b}) t(i)) to '{tmp_path}/labels.parquet/part-{i}.parquet'")
+    con.execute(f"create view labels as select * from read_parquet('{tmp_path}/labels.parquet/*.parquet')")
+    for f in ("lineitem", "conversations"):
+        os.symlink(f"{sf}/{f}.parquet", tmp_path / f"{f}.parquet")
+        con.execute(f"create view {f} as select * from read_parquet('{sf}/{f}.parquet')")
+    got, want = entry.queries()["q_pick_by_model"](spark, str(tmp_path)).toPandas(), con.execute(entry.oracle_sql()["q_pick_by_model"]).df()
+    assert (want.table_name == "labels").sum() == 6 and rows(got) == rows(want)
