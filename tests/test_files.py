@@ -52,6 +52,22 @@ def test_blocks_run_on_over_files(spark, cut, name):
     assert sorted(a.columns) == sorted(b.columns) and rows(a) == rows(b)
 
 
+def test_wide_runs_beyond_a_million_rows(spark, tmp_path):
+    con = duckdb.connect()
+    parts = {
+        "lineitem": "select (i * 7 % 10)::bigint as l_orderkey from range(1_100_000) t(i)",
+        "orders": "select i::bigint as o_orderkey, i::bigint as o_custkey, ['F', 'O', 'P'][i % 3 + 1] as o_orderstatus from range(10) t(i)",
+        "customer": "select i::bigint as c_custkey, (i % 4)::int as c_nationkey, ['A', 'B'][i % 2 + 1] as c_mktsegment from range(10) t(i)",
+        "nation": "select i::int as n_nationkey, 'n' || i as n_name, (i % 2)::int as n_regionkey from range(4) t(i)",
+        "region": "select i::int as r_regionkey, 'r' || i as r_name from range(2) t(i)",
+    }
+    for name, q in parts.items():
+        con.execute(f"copy ({q}) to '{tmp_path}/{name}.parquet'")
+        con.execute(f"create view {name} as select * from read_parquet('{tmp_path}/{name}.parquet')")
+    name = "q_wide_sales_runs"
+    assert rows(entry.queries()[name](spark, str(tmp_path)).toPandas()) == rows(con.execute(entry.oracle_sql()[name]).df())
+
+
 def test_picks_of_blocks_that_span_files(spark, sf, tmp_path):
     con = duckdb.connect()
     (tmp_path / "labels.parquet").mkdir()
