@@ -43,6 +43,7 @@ NAMES = (
     "q_rle_roundtrip",
     "q_rle_runs",
     "q_manifest",
+    "q_viability",
 )
 
 
