@@ -80,3 +80,9 @@ def test_picks_of_blocks_that_span_files(spark, sf, tmp_path):
         con.execute(f"create view {f} as select * from read_parquet('{sf}/{f}.parquet')")
     got, want = entry.queries()["q_pick_by_model"](spark, str(tmp_path)).toPandas(), con.execute(entry.oracle_sql()["q_pick_by_model"]).df()
     assert (want.table_name == "labels").sum() == 6 and rows(got) == rows(want)
+
+
+@pytest.mark.parametrize("name", ("q_pde_specials",))
+def test_reads_a_given_table(spark, sf, name):
+    df = entry.queries()[name](spark, sf)
+    assert df.inputFiles() and df.count() > 17
