@@ -82,7 +82,7 @@ def test_picks_of_blocks_that_span_files(spark, sf, tmp_path):
     assert (want.table_name == "labels").sum() == 6 and rows(got) == rows(want)
 
 
-@pytest.mark.parametrize("name", ("q_pde_specials",))
+@pytest.mark.parametrize("name", ("q_pde_specials", "q_scan_cost"))
 def test_reads_a_given_table(spark, sf, name):
     df = entry.queries()[name](spark, sf)
     assert df.inputFiles() and df.count() > 17
