@@ -29,3 +29,7 @@ def test_a_block_no_larger_than_its_sample_is_encoded_once(monkeypatch):
 def test_widths_are_exact():
     v = np.array([0, *(x for k in range(64) for x in ((1 << k) - 1, 1 << k, (1 << k) + 1)), (1 << 64) - 1], np.uint64)
     assert bit_width(v).tolist() == [int(x).bit_length() for x in v]
+
+
+def test_the_optimum_encodes_the_block_once(monkeypatch):
+    assert trained(monkeypatch, texts(3000), cascade.ExhaustiveSelector()) == 1
