@@ -2,10 +2,11 @@
 
 import numpy as np
 import pyarrow as pa
+import pytest
 
 from blockcascade.functions import cascade, symbols
 from blockcascade.functions.bitpack import bit_width
-from blockcascade.functions.values import STRING
+from blockcascade.functions.values import INT, STRING
 
 
 def texts(n: int) -> pa.Array:
@@ -33,3 +34,12 @@ def test_widths_are_exact():
 
 def test_the_optimum_encodes_the_block_once(monkeypatch):
     assert trained(monkeypatch, texts(3000), cascade.ExhaustiveSelector()) == 1
+
+
+@pytest.mark.parametrize("kind, v", [(INT, np.arange(5000) // 9 % 300), (INT, np.arange(3000) ** 2 % 1009), (STRING, texts(900)), (STRING, pa.array([b"ab", b"cde", b"ab"] * 700, pa.binary()))])
+def test_schemes_that_never_won_change_nothing_by_absence(kind, v):
+    e = cascade.Encoder(cascade.SamplingSelector())
+    e.won = set()
+    whole = e.encode(v, kind)
+    left = [n for n in cascade.SCHEMES if n in cascade.POOLS[kind] - e.won - {"raw"}]
+    assert left and all(cascade.encode(v, kind, options=cascade.Options().without(n)) == whole for n in left)
