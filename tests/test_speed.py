@@ -4,6 +4,7 @@ import numpy as np
 import pyarrow as pa
 import pytest
 
+import __spark_entry__ as entry
 from blockcascade.functions import cascade, symbols
 from blockcascade.functions.bitpack import bit_width
 from blockcascade.functions.values import INT, STRING
@@ -43,3 +44,8 @@ def test_schemes_that_never_won_change_nothing_by_absence(kind, v):
     whole = e.encode(v, kind)
     left = [n for n in cascade.SCHEMES if n in cascade.POOLS[kind] - e.won - {"raw"}]
     assert left and all(cascade.encode(v, kind, options=cascade.Options().without(n)) == whole for n in left)
+
+
+def test_denormalised_has_no_fixed_number_of_tasks(spark, sf):
+    plan = entry.queries()["w_denormalised"](spark, sf)._jdf.queryExecution().toString()
+    assert "Repartition" in plan and "REPARTITION_BY_NUM" not in plan
