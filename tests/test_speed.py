@@ -1,5 +1,7 @@
 """What the timed experiments save without leaving anything out."""
 
+import time
+
 import numpy as np
 import pyarrow as pa
 import pytest
@@ -8,6 +10,7 @@ import __spark_entry__ as entry
 from blockcascade.functions import cascade, symbols
 from blockcascade.functions.bitpack import bit_width
 from blockcascade.functions.values import INT, STRING
+from blockcascade.plans import measures
 
 
 def texts(n: int) -> pa.Array:
@@ -49,3 +52,12 @@ def test_schemes_that_never_won_change_nothing_by_absence(kind, v):
 def test_denormalised_has_no_fixed_number_of_tasks(spark, sf):
     plan = entry.queries()["w_denormalised"](spark, sf)._jdf.queryExecution().toString()
     assert "Repartition" in plan and "REPARTITION_BY_NUM" not in plan
+
+
+def test_task_seconds_add_up(spark):
+    def wait(batches):
+        time.sleep(0.5)
+        yield from batches
+
+    took = measures.task_seconds(spark, lambda: measures.drain(spark.range(0, 8, 1, 4).mapInArrow(wait, "id long")))
+    assert 2.0 <= took < 20
