@@ -574,6 +574,30 @@ def test_attention_scores_each_id_once_under_the_mask():
     assert np.allclose(shares[shares > 0], 1)
 
 
+def test_scoring_attends_only_where_it_scores(monkeypatch):
+    m, seen, own = scoring.Attention(500, 499), [], scoring.Attention.attend
+    monkeypatch.setattr(scoring.Attention, "attend", lambda self, t, *first: seen.append(len(t) * (scoring.WINDOW - sum(first))) or own(self, t, *first))
+    m.score(np.arange(400) % 499, np.array([0, 10, 400]))
+    assert sum(seen) == 2 * scoring.WINDOW + scoring.STEP * -(-(391 - scoring.WINDOW) // scoring.STEP)
+
+
+def test_attention_gradient():
+    m, r = scoring.Attention(50, 49), np.random.default_rng(4)
+    m.set_classes(r.integers(0, 9, 50).astype(float))
+    m.embed = m.embed.astype(float)
+    for name in m.NAMES:
+        setattr(m, name, getattr(m, name).astype(float))
+    t, nxt, real = r.integers(0, 49, (40, scoring.WINDOW)), r.integers(0, 49, (40, scoring.WINDOW)), r.random((40, scoring.WINDOW)) < 0.9
+    for name, g in zip(m.NAMES, m.gradient(t, nxt, real)[0], strict=True):
+        w, step = getattr(m, name), r.normal(0, 1, g.shape)
+        ends = []
+        for e in (1e-6, -1e-6):
+            setattr(m, name, w + e * step)
+            ends.append(m.gradient(t, nxt, real)[2])
+        setattr(m, name, w)
+        assert math.isclose((ends[0] - ends[1]) / 2e-6, float((g * step).sum()), rel_tol=3e-2)  # units at their bend differ
+
+
 def test_scoring_classes_hold_ids_that_follow_alike_ids():
     """Counts of pairs against a plain loop; ids of one context end in one class; shares add up to 1 in each class."""
     r = np.random.default_rng(6)
