@@ -2,6 +2,7 @@
 
 import hashlib
 import math
+import pickle
 import re
 import time
 import zlib
@@ -651,6 +652,59 @@ def test_scoring_learns_from_all_of_every_training_text(spark, tmp_path):
     assert model.score(flat, np.array([0, len(flat)]))[0] > start.score(flat, np.array([0, len(flat)]))[0]
 
 
+def test_scoring_tallies_words_as_it_encodes(monkeypatch):
+    """Words of training texts and their ends against a plain count, in one go and given out whenever a few are held."""
+    coder = bpe.Bpe(bpe.default_file())
+    texts, held = ["a b  a", None, "", "B b zebra a", "zebra only here", "x y"], [False, False, True, False, True, None]
+    batch = pa.RecordBatch.from_arrays([pa.array(range(6)), pa.array(held), pa.array(texts)], names=["doc_id", "held_out", "text"])
+    want = Counter()
+    for t, h in zip(texts, held, strict=True):
+        if h is False:
+            want.update([*(common.word_hashes(*common.utf8(pa.array([w])))[0].view(np.int64)[0] for w in (t or "").lower().split()), scoring.END_WORD])
+    for kept in (scoring.KEPT, 2):
+        monkeypatch.setattr(scoring, "KEPT", kept)
+        monkeypatch.setattr(scoring.Tally, "ROW", 3)
+        got, rows = Counter(), []
+        for out in scoring.encode(iter([batch, batch.slice(6), batch]), coder, True):
+            for r in out.to_pylist():
+                if r["tally"]:
+                    assert r["doc_id"] is r["text"] is r["ids"] is r["held_out"] is None and len(r["word"]) == len(r["n"]) <= 3
+                    got.update(dict(zip(r["word"], r["n"], strict=True)))
+                else:
+                    rows.append((r["doc_id"], r["held_out"], r["text"]))
+        assert rows == 2 * list(zip(range(6), held, texts, strict=True))
+        assert got == Counter({w: 2 * n for w, n in want.items()}) and min(got.values()) > 0
+        assert not any(r["tally"] for out in scoring.encode(iter([batch.slice(4)]), coder, True) for r in out.to_pylist())  # nothing to learn from
+
+
+def test_scoring_keeps_words_from_task_to_task(monkeypatch):
+    coder, merged, own = bpe.Bpe(bpe.default_file()), [], bpe.Bpe.merge
+    monkeypatch.setattr(bpe.Bpe, "merge", lambda self, w: merged.extend(w) or own(self, w))
+    batch = pa.RecordBatch.from_arrays([pa.array([1]), pa.array([False]), pa.array(["some words and some more words"])], names=["doc_id", "held_out", "text"])
+    first, again = ([x.to_pylist() for x in scoring.encode(iter([batch]), coder)] for _ in "ab")
+    assert first == again and sorted(merged) == [b" and", b" more", b" some", b" words"]
+    scoring.trim()
+    list(scoring.encode(iter([batch]), coder))
+    assert len(merged) == 8
+
+
+def test_places_equal_a_dictionary():
+    r = np.random.default_rng(2)
+    for n in (0, 1, 2, 300, 20000):
+        keys = r.permutation(np.unique(np.append(r.integers(-(1 << 62), 1 << 62, n), np.arange(n // 2))))  # 0 is a key from two on
+        at = {k: i for i, k in enumerate(keys.tolist())}
+        values = np.concatenate([keys, r.integers(-(1 << 62), 1 << 62, 500), np.arange(-9, 400)])
+        for places in (common.Places(keys), pickle.loads(pickle.dumps(common.Places(keys)))):
+            assert places(values).tolist() == [at.get(v, -1) for v in values.tolist()]
+
+
+def test_scoring_without_training_texts(spark, tmp_path):
+    held = [i for i in range(200) if zlib.crc32(str(i).encode()) % 7 == 2][:5]
+    pd.DataFrame({"doc_id": held, "text": ["a b", "", None, "c", "a a a"]}).to_parquet(tmp_path / "documents.parquet", index=False)
+    got = result(spark, "op10_lm_scoring", str(tmp_path))
+    assert got[["n_tokens", "n_known", "train_tokens", "base_score"]].values.tolist() == [[n, 0, 0, 0.0] for n in (3, 1, 1, 2, 4)]
+
+
 # ---------------------------------------------------------------- pipeline
 
 
