@@ -69,6 +69,33 @@ def test_wide_runs_beyond_a_million_rows(spark, tmp_path):
     assert rows(entry.queries()[name](spark, str(tmp_path)).toPandas()) == rows(con.execute(entry.oracle_sql()[name]).df())
 
 
+def test_wide_runs_of_the_whole_view_in_both_orders(spark, tmp_path):
+    """Runs go on over any bounds of keys and tasks; ties, NULLs and sparse keys count the same however rows are dealt out."""
+    con = duckdb.connect()
+    parts = {
+        "lineitem": "select ((i * 7 % 40) * 900 + 10)::bigint as l_orderkey from range(4000) t(i)",
+        "orders": "select (i % 40 * 900 + 10)::bigint as o_orderkey, (i % 10)::bigint as o_custkey, if(i % 40 < 10, null, ['F', 'O'][i // 41 + 1]) as o_orderstatus from range(45) t(i)",
+        "customer": "select i::bigint as c_custkey, (i % 4)::int as c_nationkey, if(i < 9, 'A', 'B') as c_mktsegment from range(10) t(i)",
+        "nation": "select i::int as n_nationkey, 'n' || i // 2 as n_name, 0 as n_regionkey from range(4) t(i)",
+        "region": "select 0 as r_regionkey, 'r' as r_name",
+    }
+    for name, q in parts.items():
+        con.execute(f"copy ({q}) to '{tmp_path}/{name}.parquet'")
+        con.execute(f"create view {name} as select * from read_parquet('{tmp_path}/{name}.parquet')")
+    name = "q_wide_sales_runs"
+    coalesce = "spark.sql.adaptive.coalescePartitions.enabled"
+    spark.conf.set(coalesce, "false")  # several ranges, so that runs go on from one task to the next
+    try:
+        got = entry.queries()[name](spark, str(tmp_path)).toPandas()
+    finally:
+        spark.conf.unset(coalesce)
+    assert rows(got) == rows(con.execute(entry.oracle_sql()[name]).df())
+    own = got.set_index("column_name")
+    assert own.n_runs["r_name"] == own.n_runs_unsorted["r_name"] == 1 and own.avg_run["r_name"] == own.n["r_name"] == 4500
+    joined = con.execute("select l_orderkey from (select *, row_number() over () as p from lineitem) join orders on l_orderkey = o_orderkey order by p").fetchall()
+    assert own.n_runs["l_orderkey"] == 40 and own.n_runs_unsorted["l_orderkey"] == 1 + sum(a != b for a, b in zip(joined, joined[1:]))
+
+
 def test_picks_of_blocks_that_span_files(spark, sf, tmp_path):
     con = duckdb.connect()
     (tmp_path / "labels.parquet").mkdir()
